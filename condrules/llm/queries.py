@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm import quality, sharding
+from condrules.llm import bpe_lexicon, quality, sharding, token_counts
 from condrules.llm.common import doc_text, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -74,8 +74,26 @@ FROM (SELECT doc_id, CAST(('0x' || substr(md5(CAST(doc_id AS VARCHAR)), 1, 8)) A
 """
 
 
+def tokenizer_path() -> str:
+    """The vocabulary file of the installed package of public tokenizers."""
+    from condrules import _tokenizer_assets
+
+    return _tokenizer_assets.path("byte_bpe_50k.json")
+
+
+def op2_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return bpe_lexicon.BpeCodec(docs, tokenizer_path()).round_trip(docs)
+
+
+def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer_path())
+
+
 def queries() -> dict[str, Query]:
     return {
+        "op2_bpe_lexicon": op2_bpe_lexicon,
+        "op7_token_counts": op7_token_counts,
         "op4_quality_ledger": op4_quality_ledger,
         "op9_lookup_sharding": op9_lookup_sharding,
     }
