@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm import bpe_lexicon, quality, sharding, token_counts
+from condrules.llm import bpe_lexicon, ngram_join, quality, sharding, token_counts
 from condrules.llm.common import doc_text, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -86,6 +86,10 @@ def op2_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe_lexicon.BpeCodec(docs, tokenizer_path()).round_trip(docs)
 
 
+def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ngram_join.components_of(table(spark, sf_dir, "documents"))
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer_path())
 
@@ -93,6 +97,7 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
 def queries() -> dict[str, Query]:
     return {
         "op2_bpe_lexicon": op2_bpe_lexicon,
+        "op3_ngram_jaccard": op3_ngram_jaccard,
         "op7_token_counts": op7_token_counts,
         "op4_quality_ledger": op4_quality_ledger,
         "op9_lookup_sharding": op9_lookup_sharding,
