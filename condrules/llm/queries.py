@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm import bpe_lexicon, ngram_join, quality, sharding, token_counts
+from condrules.llm import bpe_lexicon, decontam, line_dedup, ngram_join, quality, sharding, token_counts
 from condrules.llm.common import doc_text, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -81,6 +81,10 @@ def tokenizer_path() -> str:
     return _tokenizer_assets.path("byte_bpe_50k.json")
 
 
+def op1_spaced_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontam.overlaps(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op2_bpe_lexicon(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     return bpe_lexicon.BpeCodec(docs, tokenizer_path()).round_trip(docs)
@@ -94,8 +98,46 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op10_line_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.removals(table(spark, sf_dir, "documents"))
+
+
+OP10_SQL = r"""
+WITH RECURSIVE raw AS (
+  SELECT doc_id, unnest(string_split(text, chr(10))) AS line, generate_subscripts(string_split(text, chr(10)), 1) - 1 AS no
+  FROM documents),
+clean AS (
+  SELECT doc_id, no, list_filter(regexp_split_to_array(line, '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM raw),
+l AS (
+  SELECT doc_id, no, array_to_string(w, ' ') AS line, len(w) AS n,
+    row_number() OVER (PARTITION BY doc_id ORDER BY no) AS i
+  FROM clean WHERE len(w) > 0),
+c AS (SELECT *, sum(n) OVER (PARTITION BY doc_id ORDER BY i) AS upto FROM l),
+span AS (
+  SELECT a.doc_id, a.i AS i, min(b.i) AS j FROM c a JOIN c b ON a.doc_id = b.doc_id AND b.i >= a.i
+    AND b.upto - a.upto + a.n >= 50 GROUP BY a.doc_id, a.i
+  UNION
+  SELECT b.doc_id, max(a.i) AS i, b.i AS j FROM c a JOIN c b ON a.doc_id = b.doc_id AND b.i >= a.i
+    AND b.upto - a.upto + a.n >= 50 GROUP BY b.doc_id, b.i),
+win AS (
+  SELECT s.doc_id, s.i, s.j, string_agg(c.line, chr(10) ORDER BY c.i) AS body, min(c.no) AS first, max(c.no) AS last
+  FROM span s JOIN c ON c.doc_id = s.doc_id AND c.i BETWEEN s.i AND s.j GROUP BY s.doc_id, s.i, s.j),
+later AS (
+  SELECT doc_id, first, last FROM (
+    SELECT *, row_number() OVER (PARTITION BY body ORDER BY doc_id, first) AS r FROM win) WHERE r > 1),
+gone AS (SELECT DISTINCT raw.doc_id, raw.no FROM raw JOIN later ON raw.doc_id = later.doc_id AND raw.no BETWEEN first AND last),
+kept AS (
+  SELECT raw.doc_id, coalesce(string_agg(CASE WHEN gone.no IS NULL THEN line END, chr(10) ORDER BY raw.no), '') AS text,
+    CAST(count(gone.no) AS BIGINT) AS n_removed
+  FROM raw LEFT JOIN gone ON raw.doc_id = gone.doc_id AND raw.no = gone.no GROUP BY raw.doc_id)
+SELECT doc_id, text, n_removed FROM kept
+"""
+
+
 def queries() -> dict[str, Query]:
     return {
+        "op10_line_winnowing": op10_line_winnowing,
+        "op1_spaced_seeds": op1_spaced_seeds,
         "op2_bpe_lexicon": op2_bpe_lexicon,
         "op3_ngram_jaccard": op3_ngram_jaccard,
         "op7_token_counts": op7_token_counts,
@@ -106,6 +148,7 @@ def queries() -> dict[str, Query]:
 
 def oracle_sql() -> dict[str, str]:
     return {
+        "op10_line_winnowing": OP10_SQL,
         "op4_quality_ledger": OP4_SQL,
         "op9_lookup_sharding": _op9_sql(),
     }
