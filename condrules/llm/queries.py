@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm import bpe_lexicon, decontam, line_dedup, ngram_join, quality, sharding, token_counts
+from condrules.llm import bpe_lexicon, decontam, line_dedup, ngram_join, pii, quality, sharding, token_counts
 from condrules.llm.common import doc_text, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -98,6 +98,10 @@ def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer_path())
 
 
+def op8_pii_deobfuscation(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.digest(pii.find(table(spark, sf_dir, "documents")))
+
+
 def op10_line_winnowing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_dedup.removals(table(spark, sf_dir, "documents"))
 
@@ -142,6 +146,7 @@ def queries() -> dict[str, Query]:
         "op3_ngram_jaccard": op3_ngram_jaccard,
         "op7_token_counts": op7_token_counts,
         "op4_quality_ledger": op4_quality_ledger,
+        "op8_pii_deobfuscation": op8_pii_deobfuscation,
         "op9_lookup_sharding": op9_lookup_sharding,
     }
 
