@@ -293,12 +293,14 @@ def listed(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])), ",")
 
 
+def _of_kind(kind: str):
+    return lambda s: s["kind"] == kind
+
+
 def digest(found: DataFrame) -> DataFrame:
     """Counts and digest of the plain spans, and the list of all spans."""
     plain = F.filter("spans", lambda s: s["plain"])
-    counts = [
-        F.size(F.filter(plain, lambda s, k=k: s["kind"] == k)).cast("long").alias(f"n_{k}") for k in KINDS
-    ]
+    counts = [F.size(F.filter(plain, _of_kind(k))).cast("long").alias(f"n_{k}") for k in KINDS]
     return found.select("doc_id", *counts, F.sha2(listed(plain), 256).alias("base_sha256"), listed(F.col("spans")).alias("spans"))
 
 
