@@ -7,7 +7,18 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm import bpe_lexicon, decontam, line_dedup, ngram_join, pii, quality, sharding, token_counts
+from condrules.llm import (
+    bpe_lexicon,
+    decontam,
+    html_blocks,
+    line_dedup,
+    ngram_join,
+    pii,
+    quality,
+    sharding,
+    token_counts,
+    warc,
+)
 from condrules.llm.common import doc_text, table
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -94,6 +105,26 @@ def op3_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return ngram_join.components_of(table(spark, sf_dir, "documents"))
 
 
+def op5_line_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return html_blocks.extract(table(spark, sf_dir, "pages"))
+
+
+def op6_capture_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    captures = warc.Captures.write(table(spark, sf_dir, "pages")).read_all()
+    return captures.select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
+OP6_SQL = """
+WITH p AS (SELECT page_id, coalesce(html, '') AS html FROM pages),
+d AS (SELECT page_id, octet_length(encode(html)) AS n, sha1(html) AS digest FROM p),
+h AS (SELECT digest, max(page_id) AS head FROM d WHERE n >= 1000 GROUP BY digest)
+SELECT page_id, CAST(n AS BIGINT) AS payload_bytes, d.digest AS payload_digest,
+  CASE WHEN head > page_id THEN 'revisit' ELSE 'response' END AS record_type,
+  CASE WHEN head > page_id THEN head END AS refers_to
+FROM d LEFT JOIN h ON d.digest = h.digest AND n >= 1000
+"""
+
+
 def op7_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_counts.count_tokens(table(spark, sf_dir, "documents"), tokenizer_path())
 
@@ -144,6 +175,8 @@ def queries() -> dict[str, Query]:
         "op1_spaced_seeds": op1_spaced_seeds,
         "op2_bpe_lexicon": op2_bpe_lexicon,
         "op3_ngram_jaccard": op3_ngram_jaccard,
+        "op5_line_blocks": op5_line_blocks,
+        "op6_capture_index": op6_capture_index,
         "op7_token_counts": op7_token_counts,
         "op4_quality_ledger": op4_quality_ledger,
         "op8_pii_deobfuscation": op8_pii_deobfuscation,
@@ -155,5 +188,6 @@ def oracle_sql() -> dict[str, str]:
     return {
         "op10_line_winnowing": OP10_SQL,
         "op4_quality_ledger": OP4_SQL,
+        "op6_capture_index": OP6_SQL,
         "op9_lookup_sharding": _op9_sql(),
     }
