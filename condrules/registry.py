@@ -6,14 +6,22 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from condrules.params import PRESETS
+from condrules.plans.discover import discover
+from condrules.queries import core
+from condrules.schema import one_text, text_of
+from condrules.sources.workloads import flat12
+
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """Final rules of the twelve-attribute relation."""
+    rules = discover(flat12(spark, sf_dir).cache(), PRESETS["smoke"]).rules
+    return rules.select(text_of(rules["lhs"]).alias("lhs"), one_text(rules["rhs"]).alias("rhs"), "support", "confidence")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(core.QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(core.ORACLES)
