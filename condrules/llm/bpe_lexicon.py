@@ -29,19 +29,21 @@ from collections import Counter
 from collections.abc import Iterator
 from itertools import chain
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import SparkFiles
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from condrules.llm.bpe_rules import BpeRules, read_file
-from condrules.llm.common import doc_text, shared_path
+from condrules.llm.common import doc_text, materialise, shared_path, sliced
 
 LEXICON_WORDS = 60_000
 #: Words one task holds before it hands its counts on.
 COUNTED = 400_000
-#: Pre-tokens remembered by one worker before it starts anew.
-MEMO = 300_000
+#: Words remembered by one worker before it starts anew (pre-tokens: half of it).
+MEMO = 250_000
 #: Only pre-tokens up to this many bytes enter the lexicon or the memo.
 LONGEST = 64
 
@@ -157,33 +159,126 @@ def map_file(path: str) -> Lexicon:
         return Lexicon(mmap.mmap(f.fileno(), 0, prot=mmap.PROT_READ))
 
 
-class Codec(dict):
-    """Encoder and decoder of one worker; as a dict, the memo of pre-tokens."""
+class _Memo(dict):
+    """A word -> its ids, or None where its neighbours matter; bounded in size."""
 
-    def __init__(self, rules: BpeRules, lexicon: Lexicon):
+    def __init__(self, make, most: int):
         super().__init__()
+        self.make, self.most = make, most
+
+    def __missing__(self, word: str):
+        ids = self.make(word)
+        if len(word) <= LONGEST:
+            if len(self) >= self.most:
+                self.clear()
+            self[word] = ids
+        return ids
+
+
+class Codec:
+    """Encoder and decoder of one worker.
+
+    A word that follows a single space is cut into pre-tokens in the same way
+    wherever it stands, so whole words are remembered with their ids.  Words at
+    whose ends further white space stands depend on what is beside them; a text
+    with such a word is cut as a whole.
+    """
+
+    def __init__(self, rules: BpeRules, lexicon: Lexicon):
         self.rules, self.lexicon = rules, lexicon
         self.text_of = {i: str(i) for i in rules.token_bytes}
-        self.refill()
-
-    def refill(self) -> None:
-        self.clear()
-        self.update({s: (i,) for s, i in self.rules.special.items()})
+        self.of_piece = _Memo(self._piece, MEMO // 2)
+        self.of_word = _Memo(self._word, MEMO)
 
-    def __missing__(self, piece: str) -> tuple[int, ...]:
+    def _piece(self, piece: str) -> tuple[int, ...]:
         data = piece.encode()
-        if len(data) > LONGEST:
-            return self.rules.merge_ids(data)
-        ids = self.lexicon.get(data)
+        ids = self.lexicon.get(data) if len(data) <= LONGEST else None
         if ids is None:
             ids = self.rules.merge_ids(data)
-        if len(self) > MEMO:
-            self.refill()
-        self[piece] = ids
-        return ids
+        return (self.rules.special[piece],) if piece in self.rules.special else ids
+
+    def _pieces(self, text: str) -> list[int]:
+        return list(chain.from_iterable(map(self.of_piece.__getitem__, self.rules.pieces(text))))
+
+    def _word(self, word: str) -> tuple[int, ...] | None:
+        if not word or word[0].isspace() or word[-1].isspace():
+            return None
+        if word.isalpha():
+            return self.of_piece[" " + word]
+        if word[-1] in ".,!?:;" and word[:-1].isalpha():
+            return self.of_piece[" " + word[:-1]] + self.of_piece[word[-1]]
+        return tuple(self._pieces(" " + word))
+
+    def _told(self, ids) -> tuple[int, str, bytes]:
+        """Ids as their number, their decimal list, and what they decode to."""
+        return len(ids), ",".join(map(self.text_of.__getitem__, ids)), b"".join(map(self.rules.token_bytes.__getitem__, ids))
+
+    def _spelled(self, words: list[str]) -> list[tuple[int, str, bytes] | None]:
+        """Words that follow a space, each once: no memo, only the lexicon and merges."""
+        get, merge, spell, raw = self.lexicon.get, self.rules.merge_ids, self.text_of.__getitem__, self.rules.token_bytes.__getitem__
+        out: list[tuple[int, str, bytes] | None] = []
+        for word in words:
+            if word.isalpha():
+                data = b" " + word.encode()
+                ids = (get(data) if len(data) <= LONGEST else None) or merge(data)
+            else:
+                ids = self._word(word)
+                if ids is None:
+                    out.append(None)
+                    continue
+            out.append((len(ids), ",".join(map(spell, ids)), b"".join(map(raw, ids))))
+        return out
+
+    def digests(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
+        """For each text: number of ids, digest of the ids, digest of the decoded text.
+
+        Each distinct word of the batch is encoded and decoded once; what the
+        texts have of it is put together by Arrow.
+        """
+        words = pc.split_pattern(texts, " ")
+        offsets = words.offsets.to_numpy(zero_copy_only=False).astype(np.int64)
+        first, offsets = offsets[:-1], offsets - offsets[0]
+        coded = words.flatten().dictionary_encode()
+        codes = coded.indices.to_numpy(zero_copy_only=False).copy()
+        told = self._spelled(coded.dictionary.to_pylist())
+        # the first word of a text has no space before it
+        heads = words.values.take(pa.array(first)).dictionary_encode()
+        codes[offsets[:-1]] = len(told) + heads.indices.to_numpy(zero_copy_only=False)
+        for head in heads.dictionary.to_pylist():
+            told.append(None if not head or head[-1].isspace() else self._told(self._pieces(head)))
+        odd = np.array([t is None for t in told])
+        told = [(0, "", b"") if t is None else t for t in told]
+        whole = np.add.reduceat(odd[codes].astype(np.int64), offsets[:-1]) > 0
+        for special in self.rules.special:
+            whole |= pc.match_substring(texts, special).to_numpy(zero_copy_only=False)
+        counts = np.add.reduceat(np.array([t[0] for t in told])[codes], offsets[:-1])
+        taken = pa.array(codes)
+        ends = pa.array(offsets.astype(np.int32))
+        spelled = pc.binary_join(pa.ListArray.from_arrays(ends, pa.array([t[1] for t in told]).take(taken)), ",")
+        decoded = pc.binary_join(pa.ListArray.from_arrays(ends, pa.array([t[2] for t in told], pa.binary()).take(taken)), b"")
+        of_ids, of_text = [], []
+        for i, (alone, ids, text) in enumerate(zip(whole.tolist(), spelled, decoded)):
+            if alone:
+                counts[i], ids, text = self._told(self._pieces(texts[i].as_py()))
+                ids = ids.encode()
+            else:
+                ids, text = ids.as_buffer(), text.as_buffer()
+            of_ids.append(hashlib.sha256(ids).hexdigest())
+            # whole words were cut at code points, so what they decode to is valid
+            of_text.append(hashlib.sha256(bytes(text).decode("utf-8", "replace").encode()).hexdigest())
+        return pa.array(counts, pa.int64()), pa.array(of_ids), pa.array(of_text)
 
     def encode(self, text: str) -> list[int]:
-        return list(chain.from_iterable(map(self.__getitem__, self.rules.pieces(text))))
+        if any(s in text for s in self.rules.special):
+            return self._pieces(text)
+        head, *words = text.split(" ")
+        if head and head[-1].isspace():
+            return self._pieces(text)
+        try:
+            rest = list(chain.from_iterable(map(self.of_word.__getitem__, words)))
+        except TypeError:  # None: a word that cannot be taken by itself
+            return self._pieces(text)
+        return self._pieces(head) + rest if head else rest
 
     def decode(self, ids: list[int]) -> str:
         return b"".join(map(self.rules.token_bytes.__getitem__, ids)).decode("utf-8", "replace")
@@ -215,10 +310,28 @@ def word_counts(docs: DataFrame) -> DataFrame:
     )
 
 
+def _step(n):
+    """Counts within three per cent of each other, as one number; exact below 33."""
+    return F.floor(F.log(n.cast("double")) / F.log(F.lit(1.03)))
+
+
 def build_lexicon(docs: DataFrame, rules: BpeRules, n_words: int = LEXICON_WORDS) -> bytes:
-    """Compile the ``n_words`` most frequent words (ties: by code point)."""
+    """Compile the most frequent words, at most ``n_words`` of them.
+
+    Words are taken by steps of their count, the highest first, so what reaches
+    the driver is bounded by ``n_words`` and by the number of steps.
+    """
     short = F.octet_length("word") < LONGEST
-    top = word_counts(docs).where(short).orderBy(F.desc("n"), "word").limit(n_words).collect()
+    counts = materialise(word_counts(docs).where(short & (F.col("n") > 1)), "words")
+    # words of about the same count enter together, while there is room for all of them
+    steps = counts.groupBy(_step(F.col("n")).alias("step")).agg(F.count(F.lit(1)).alias("words"))
+    room, least = n_words, None
+    for row in sorted(steps.collect(), reverse=True):
+        room -= row["words"]
+        if room < 0:
+            break
+        least = row["step"]
+    top = [] if least is None else counts.where(_step(F.col("n")) >= least).select("word").collect()
     words: dict[bytes, tuple[int, ...]] = {}
     for row in top:
         for piece in rules.pieces(" " + row["word"]):
@@ -242,6 +355,17 @@ def publish(spark: SparkSession, block: bytes) -> str:
     return path.rpartition("/")[2]
 
 
+_open: dict[str, Codec] = {}
+
+
+def _codec(name: str, shipped) -> Codec:
+    """The codec of this worker process; it outlives a task."""
+    if name not in _open:
+        _open.clear()
+        _open[name] = Codec(BpeRules(shipped.value), map_file(SparkFiles.get(name)))
+    return _open[name]
+
+
 class BpeCodec:
     """Lexicon and rules, ready to be used on any number of DataFrames."""
 
@@ -253,7 +377,7 @@ class BpeCodec:
 
     def _opener(self):
         shipped, name = self.shipped, self.name
-        return lambda: Codec(BpeRules(shipped.value), map_file(SparkFiles.get(name)))
+        return lambda: _codec(name, shipped)
 
     def encode(self, docs: DataFrame) -> DataFrame:
         """``doc_id, n_tokens, ids`` of every row."""
@@ -270,6 +394,23 @@ class BpeCodec:
 
         return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>")
 
+    def encode_checked(self, docs: DataFrame) -> DataFrame:
+        """``encode`` with ``decodes``: whether decoding the ids gives the text back."""
+        opened = self._opener()
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            codec = opened()
+            for batch in batches:
+                texts = batch.column(1).to_pylist()
+                ids = [codec.encode(t) for t in texts]
+                same = [codec.decode(x) == t for x, t in zip(ids, texts)]
+                yield pa.RecordBatch.from_arrays(
+                    [batch.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)],
+                    names=["doc_id", "n_tokens", "ids", "decodes"],
+                )
+
+        return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, decodes boolean")
+
     def decode(self, encoded: DataFrame) -> DataFrame:
         """``doc_id, text`` from ``doc_id, ids``; null ids give an empty text."""
         opened = self._opener()
@@ -288,17 +429,11 @@ class BpeCodec:
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             codec = opened()
-            spelled = codec.text_of.__getitem__
             for batch in batches:
-                sizes, of_ids, of_text = [], [], []
-                for value in batch.column(1):
-                    ids = codec.encode(value.as_py())
-                    sizes.append(len(ids))
-                    of_ids.append(hashlib.sha256(",".join(map(spelled, ids)).encode()).hexdigest())
-                    of_text.append(hashlib.sha256(codec.decode(ids).encode()).hexdigest())
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), pa.array(sizes, pa.int64()), pa.array(of_ids, pa.string()), pa.array(of_text, pa.string())],
-                    names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
-                )
+                for part in sliced(batch, 1, 12 << 20):
+                    yield pa.RecordBatch.from_arrays(
+                        [part.column(0), *codec.digests(part.column(1))],
+                        names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
+                    )
 
         return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

@@ -17,6 +17,9 @@ import regex
 #: A vocabulary file beyond this is refused: it is sent to every worker.
 MAX_FILE = 64 << 20
 
+#: Pre-tokens up to this many bytes are merged without a heap where ids are made.
+SHORT = 48
+
 # The pre-token pattern of byte-level vocabularies.
 PRETOKEN = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
@@ -84,6 +87,9 @@ class BpeRules:
         for rank, pair in enumerate(model["merges"]):
             a, b = pair.split(" ") if isinstance(pair, str) else pair
             self.merges[vocab[a] * self.width + vocab[b]] = (rank, vocab[a + b])
+        #: the same pairs -> rank * width + merged id, so the least is the next merge
+        self.ranked = {pair: rank * self.width + new for pair, (rank, new) in self.merges.items()}
+        self.no_rank = len(self.merges) * self.width
         self.special = {t["content"]: t["id"] for t in spec.get("added_tokens", ())}
         for t in spec.get("added_tokens", ()):
             if t["lstrip"] or t["rstrip"] or t["single_word"] or t["normalized"]:
@@ -158,8 +164,28 @@ class BpeRules:
                     heapq.heappush(heap, (found[0], h, found[1]))
         return symbols, right, done
 
+    def merge_short(self, data: bytes) -> tuple[int, ...]:
+        """Ids of a short pre-token: scans of a small list cost less than a heap."""
+        width, get, none = self.width, self.ranked.get, self.no_rank
+        symbols = [self.of_byte[b] for b in data]
+        ranks = [get(a * width + b, none) for a, b in zip(symbols, symbols[1:])]
+        while ranks:
+            best = min(ranks)
+            if best == none:
+                break
+            i = ranks.index(best)
+            new = symbols[i] = best % width
+            del symbols[i + 1], ranks[i]
+            if i < len(ranks):
+                ranks[i] = get(new * width + symbols[i + 1], none)
+            if i:
+                ranks[i - 1] = get(symbols[i - 1] * width + new, none)
+        return tuple(symbols)
+
     def merge_ids(self, data: bytes) -> tuple[int, ...]:
         """Ids of one pre-token's bytes."""
+        if len(data) <= SHORT:
+            return self.merge_short(data)
         symbols, _, _ = self._linked_merge(data)
         return tuple(s for s in symbols if s >= 0)
 
