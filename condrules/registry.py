@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from condrules.params import PRESETS
 from condrules.plans.discover import discover
-from condrules.queries import core
+from condrules.queries import core, surface
 from condrules.schema import one_text, text_of
 from condrules.sources.workloads import flat12
 
@@ -20,7 +20,7 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(core.QUERIES)
+    return {**core.QUERIES, **surface.QUERIES}
 
 
 def oracle_sql() -> dict[str, str]:
