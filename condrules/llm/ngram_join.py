@@ -34,8 +34,8 @@ any share is spread over chunks, salted ranges and units.  The input must be a
 repeatable plan (a scan or a written table), as chunks are named by partition.
 
 Defined results: a null text, or one without words, is an empty set: 0 shingles,
-linked with nothing; fewer than five words are one shingle; repeated rows are
-exact copies; ties of cost take the shorter prefix; an empty table gives an
+linked with nothing; fewer than five words are one shingle; a null ``doc_id``
+links with nothing and has a null component; repeated rows are exact copies; ties of cost take the shorter prefix; an empty table gives an
 empty result; other columns are ignored by ``components_of``.
 """
 
@@ -53,7 +53,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text, materialise, plan_bytes
+from condrules.llm.common import doc_text, fresh, materialise, plan_bytes
 from condrules.llm.components import connected_components
 
 WORDS = 5
@@ -67,7 +67,7 @@ COMMON = 64
 RANGE_BYTES = 4 << 20
 MIN_RANGES = 256
 #: Members and tokens of one block of a cluster.
-BLOCK_DOCS = 1024
+BLOCK_DOCS = 384
 BLOCK_TOKENS = 2_000_000
 #: Longest extension of a prefix that is tried.
 MAX_MATCHES = 16
@@ -173,6 +173,10 @@ _TOKENS, _CHUNK = 0, 1
 _WIRE = "bucket int, chunk long, kind int, block binary"
 
 
+#: Stands for a null ``doc_id``; such a row links with nothing.
+_NO_ID = -(1 << 63)
+
+
 class _Chunk:
     def __init__(self):
         self.ids: list[int] = []
@@ -188,7 +192,7 @@ class _Chunk:
         self.ids.append(doc_id)
         self.sizes.append(len(tokens))
         self.digests.append(digest)
-        if len(tokens) and digest not in self.known:
+        if len(tokens) and doc_id != _NO_ID and digest not in self.known:
             self.known.add(digest)
             self.place.append(len(self.sets))
             self.sets.append(tokens)
@@ -338,7 +342,7 @@ def _survivors(group: pa.Table) -> pa.Table:
 
 def shingle_table(docs: DataFrame) -> DataFrame:
     """``doc_id, n, digest, tokens, dfs``; tokens only of possible partners."""
-    texts = doc_text(docs)
+    texts = doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID)))
     n_ranges = max(MIN_RANGES, plan_bytes(docs) // RANGE_BYTES)
     asked = texts.mapInArrow(_chunker(n_ranges), _WIRE)
     answered = asked.groupBy("bucket").applyInArrow(_frequencies, "chunk long, kind int, block binary")
@@ -470,22 +474,21 @@ def _units(members: DataFrame) -> DataFrame:
 
 def links_of(sets: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Classes of equal sets (``digest, node``), and links between their nodes."""
-    classes = sets.where("n > 0").groupBy("digest").agg(F.min("doc_id").alias("node"))
+    classes = sets.where((F.col("n") > 0) & (F.col("doc_id") != _NO_ID)).groupBy("digest").agg(F.min("doc_id").alias("node"))
     chosen = (
         sets.where("tokens is not null")
         .groupBy("digest").agg(F.min(F.struct("doc_id", "n", "tokens")).alias("s"))
         .select("digest", "s.n", "s.tokens")
     )
     nodes = materialise(chosen.join(classes, "digest").select("node", "n", "tokens"), "nodes")
-    posted = nodes.select("node", "n", "tokens").select("node", "n", "tokens").mapInArrow(
-        _postings, "token long, node long"
-    )
-    posted = materialise(posted, "postings")
+    posted = materialise(nodes.mapInArrow(_postings, "token long, node long"), "postings")
     hubs = posted.groupBy("token").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("k")).where("k > 1")
     ties = posted.join(hubs.select("token", "hub"), "token").select(F.col("node").alias("u"), F.col("hub").alias("v"))
     clusters = connected_components(ties, "clusters")
     members = nodes.join(clusters.select("node", F.col("component").alias("cluster")), "node")
-    links = _units(members).groupBy("cluster", "low", "high").applyInArrow(_join_unit, "u long, v long")
+    # dealt by unit: left to itself, the plan keeps all units of a cluster together
+    units = _units(members).repartition("cluster", "low", "high")
+    links = units.groupBy("cluster", "low", "high").applyInArrow(_join_unit, "u long, v long")
     return classes, links
 
 
@@ -499,9 +502,12 @@ def components_of(docs: DataFrame) -> DataFrame:
         sets.select("doc_id", "n", "digest")
         .join(labels, "digest", "left")
         .select(
-            "doc_id",
+            F.nullif("doc_id", F.lit(_NO_ID)).alias("doc_id"),
             F.col("n").alias("n_shingles"),
-            F.when(F.col("n") > 0, F.col("label")).otherwise(F.col("doc_id")).alias("component_id"),
+            F.when(F.col("doc_id") == _NO_ID, None)
+            .when(F.col("n") > 0, F.col("label"))
+            .otherwise(F.col("doc_id"))
+            .alias("component_id"),
         )
     )
 
@@ -509,8 +515,11 @@ def components_of(docs: DataFrame) -> DataFrame:
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` whose document is the first of its component.
 
-    Repeated rows of one ``doc_id`` are the same document, of which one stays.
+    Repeated rows of one ``doc_id`` are the same document, of which one stays;
+    rows without a ``doc_id`` stay.
     """
-    first = components_of(docs).where("doc_id = component_id").select(F.col("doc_id").alias("__first")).distinct()
-    kept = docs.join(first, docs["doc_id"] == F.col("__first"), "left_semi")
-    return kept.dropDuplicates(["doc_id"])
+    first = components_of(docs).where("doc_id = component_id").select(F.col("doc_id").alias("k")).distinct()
+    key = fresh(docs, "first")
+    named = docs.where("doc_id is not null")
+    kept = named.join(first.withColumnRenamed("k", key), named["doc_id"] == F.col(key), "left_semi")
+    return kept.dropDuplicates(["doc_id"]).unionByName(docs.where("doc_id is null"))
