@@ -164,4 +164,8 @@ def apply_policy(docs: DataFrame, policy: int = DEFAULT_POLICY) -> DataFrame:
     """
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
     book = _with_bits(_measured(docs.select(row.alias("k"), F.col("text"))))
-    return verdicts(book, policy).where("kept").select("k.*")
+    # A filter moves below a projection unless a column of it is not
+    # deterministic; below the measurements the test would spell them out once
+    # for each of their uses.  The partition number is such a column.
+    kept = F.when(F.spark_partition_id() >= 0, F.col("kept"))
+    return verdicts(book, policy).select("k", kept.alias("kept")).where("kept").select("k.*")
