@@ -104,6 +104,13 @@ def sliced(batch: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordB
         start = stop
 
 
-def plan_bytes(df: DataFrame) -> int:
-    """The optimiser's estimate of the input's size."""
-    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+#: Estimates from here on are the optimiser's way to say that it does not know.
+_UNKNOWN = 1 << 52
+
+
+def text_bytes(docs: DataFrame) -> int:
+    """The size of the input: the optimiser's estimate, or else counted."""
+    guess = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    if guess < _UNKNOWN:
+        return guess
+    return docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0

@@ -53,7 +53,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text, fresh, materialise, plan_bytes
+from condrules.llm.common import doc_text, fresh, materialise, text_bytes
 from condrules.llm.components import connected_components
 
 WORDS = 5
@@ -202,7 +202,7 @@ class _Chunk:
 
     def rows(self, number: int, n_ranges: int) -> pa.RecordBatch:
         flat = np.concatenate([_EMPTY, *self.sets])
-        owner = np.repeat(np.arange(len(self.sets), dtype=_U), [len(x) for x in self.sets])
+        owner = np.repeat(np.arange(len(self.sets), dtype=_U), np.array([len(x) for x in self.sets], np.int64))
         keys = np.sort((flat >> _U(16) << _U(16)) | owner)
         token, owner = keys >> _U(16), (keys & _U(0xFFFF)).astype(np.uint16)
         new = np.flatnonzero(np.diff(token, prepend=~_U(0)))
@@ -343,7 +343,7 @@ def _survivors(group: pa.Table) -> pa.Table:
 def shingle_table(docs: DataFrame) -> DataFrame:
     """``doc_id, n, digest, tokens, dfs``; tokens only of possible partners."""
     texts = doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID)))
-    n_ranges = max(MIN_RANGES, plan_bytes(docs) // RANGE_BYTES)
+    n_ranges = max(MIN_RANGES, text_bytes(docs) // RANGE_BYTES)
     asked = texts.mapInArrow(_chunker(n_ranges), _WIRE)
     answered = asked.groupBy("bucket").applyInArrow(_frequencies, "chunk long, kind int, block binary")
     return answered.groupBy("chunk").applyInArrow(
