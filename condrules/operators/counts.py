@@ -54,6 +54,14 @@ def pattern_counts(rel: DataFrame, combos: list[list[str]], frequent: dict[str,
     antecedent occurs and the whole pattern does not are included for every
     pattern that occurs in some batch.
     """
+    return join_patterns(*pattern_tables(rel, combos, frequent))
+
+
+def pattern_tables(rel: DataFrame, combos: list[list[str]], frequent: dict[str, list[str]]) -> tuple[DataFrame, DataFrame]:
+    """Counts of whole patterns, and of antecedents alone, in each batch.
+
+    Both are sums over rows, so tables of several sets of batches may be united.
+    """
     size = len(combos[0])
     cube = batch_cube(rel, combos, frequent)
     names = F.array(*[F.array(*[F.lit(a) for a in c]) for c in combos])
@@ -90,6 +98,11 @@ def pattern_counts(rel: DataFrame, combos: list[list[str]], frequent: dict[str,
         .groupBy("lhs", BATCH)
         .agg(F.max("n_x").alias("n_x"))
     )
+    return xy, x
+
+
+def join_patterns(xy: DataFrame, x: DataFrame) -> DataFrame:
+    """Each observed pattern in all batches that hold its antecedent."""
     ever = xy.select("rhs_attr", "rhs_value", "lhs").distinct()
     return ever.join(x, "lhs").join(xy, ["rhs_attr", "rhs_value", "lhs", BATCH], "left").select(
         "rhs_attr", "rhs_value", "lhs", BATCH, F.coalesce("n_xy", F.lit(0)).alias("n_xy"), "n_x"

@@ -89,7 +89,6 @@ class Group:
         self.seen: set[Pattern] = set()
         self.rules: list[Rule] = []
         self.done: list[Rule] = []
-        self.before: dict[Pattern, tuple[int, int]] = {}
         self.started = False
         self.numbers = 0
         self.candidates = self.refined = 0
@@ -116,8 +115,8 @@ class Group:
 
     # -- checkpoints
 
-    def advance(self, ctx: Context, n_xy: dict[Pattern, np.ndarray], n_x: dict[Pattern, np.ndarray]) -> None:
-        """Take all rules through the checkpoints of ``ctx``; counts are cumulative."""
+    def advance(self, ctx: Context, n_xy: dict[Pattern, np.ndarray], n_x: dict[Pattern, np.ndarray], start: int = 0) -> None:
+        """Take all rules through the checkpoints from ``start``; counts are cumulative."""
         p = ctx.params
         if not self.started:
             self.started = True
@@ -130,7 +129,8 @@ class Group:
         def counts(lhs: Pattern, t: int) -> tuple[int, int]:
             return int(n_xy.get(lhs, none)[t]), int(n_x.get(lhs, none)[t])
 
-        for t, n in enumerate(ctx.rows_seen):
+        for t in range(start, len(ctx.rows_seen)):
+            n = ctx.rows_seen[t]
             if not self.rules:
                 break
             active: list[Rule] = []
@@ -243,7 +243,7 @@ def _as_pattern(lhs) -> Pattern:
     return tuple((x["attr"], x["value"]) for x in lhs)
 
 
-def tables_of(rows: pd.DataFrame, batches: list[int], before: dict[Pattern, tuple[int, int]] | None = None):
+def tables_of(rows: pd.DataFrame, batches: list[int]):
     """Cumulative counts of each pattern at each checkpoint."""
     place = {b: i for i, b in enumerate(batches)}
     n_xy: dict[Pattern, np.ndarray] = {}
@@ -254,11 +254,6 @@ def tables_of(rows: pd.DataFrame, batches: list[int], before: dict[Pattern, tupl
             n_xy[key], n_x[key] = np.zeros(len(batches), np.int64), np.zeros(len(batches), np.int64)
         n_xy[key][place[batch]] += xy
         n_x[key][place[batch]] += x
-    for key, (xy, x) in (before or {}).items():
-        if key not in n_xy:
-            n_xy[key], n_x[key] = np.zeros(len(batches), np.int64), np.zeros(len(batches), np.int64)
-        n_xy[key][0] += xy
-        n_x[key][0] += x
     for table in (n_xy, n_x):
         for key in table:
             table[key] = np.cumsum(table[key])
@@ -287,14 +282,17 @@ def grouped_refine(ctx: Context):
 WAVE = "rhs_attr string, rhs_value string, n_active bigint, state binary"
 
 
-def grouped_wave(ctx: Context):
-    """Takes groups through the checkpoints of one wave; state in, state out."""
+def grouped_wave(ctx: Context, start: int):
+    """Takes groups through the checkpoints from ``start``; state in, state out.
+
+    The rows are the counts of all batches up to now.
+    """
 
     def run(key: tuple, states: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
         group: Group = pickle.loads(states["state"].iloc[0]) if len(states) else Group((key[0], key[1]))
-        n_xy, n_x = tables_of(rows, ctx.batches, group.before)
-        group.advance(ctx, n_xy, n_x)
-        group.before = {k: (int(n_xy[k][-1]), int(n_x[k][-1])) for k in n_xy}
+        n_xy, n_x = tables_of(rows, ctx.batches)
+        # a group whose condition was not seen before lives from the first checkpoint
+        group.advance(ctx, n_xy, n_x, start if group.started else 0)
         return pd.DataFrame(
             {"rhs_attr": [key[0]], "rhs_value": [key[1]], "n_active": [len(group.rules)], "state": [pickle.dumps(group)]}
         )
@@ -305,12 +303,11 @@ def grouped_wave(ctx: Context):
 def grouped_finish(ctx: Context):
     """Rules of all groups after the last wave."""
 
-    def run(key: tuple, states: pd.DataFrame) -> pd.DataFrame:
+    def run(key: tuple, states: pd.DataFrame, rows: pd.DataFrame) -> pd.DataFrame:
+        if not len(states):
+            return pd.DataFrame([], columns=_COLUMNS)
         group: Group = pickle.loads(states["state"].iloc[0])
-        last = Context(ctx.params, ctx.combos, ctx.frequent, ctx.batches[-1:], ctx.rows_seen[-1:], {}, {}, ctx.cross)
-        n_xy = {k: np.array([v[0]]) for k, v in group.before.items()}
-        n_x = {k: np.array([v[1]]) for k, v in group.before.items()}
-        group.finish(last, n_xy, n_x)
+        group.finish(ctx, *tables_of(rows, ctx.batches))
         return pd.DataFrame(group.rows(), columns=_COLUMNS)
 
     return run

@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from condrules.functions import checks
 from condrules.operators import combos as C
 from condrules.operators import filtering, generalize, refine, stats
-from condrules.operators.counts import pattern_counts
+from condrules.operators.counts import join_patterns, pattern_counts, pattern_tables
 from condrules.params import DiscoveryParams
 from condrules.schema import ITEM
 
@@ -19,6 +19,11 @@ from condrules.schema import ITEM
 MOST_KEPT = 200_000
 
 
+_DECIDED = (
+    "attrs array<string>, edges array<double>, total double, strength double, rank long, overlap double, decision string"
+)
+
+
 @dataclass
 class RuleSet:
     """What a discovery found, and what it passed on the way."""
@@ -34,6 +39,8 @@ class RuleSet:
 def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] | None = None) -> DataFrame:
     """Ranked strong combinations with overlap and decision."""
     attrs = attrs or eligible(rel, params)
+    if len(attrs) < params.combo_size:
+        return rel.sparkSession.createDataFrame([], _DECIDED)
     strength = stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs])).cache()
     listed = C.list_combinations(rel.sparkSession, attrs, params.combo_size)
     scored = C.score_combinations(listed, strength, params.combo_size)
@@ -184,23 +191,30 @@ def discover_waves(rel: DataFrame, params: DiscoveryParams, wave: int = 4, mater
         return _finish(rel, params, combos, context, refined_rules(batched, context), n_attrs)
     states = spark.createDataFrame([], refine.WAVE)
     keys = ["rhs_attr", "rhs_value"]
+    tables = None
+    every = [a for _, a in context.combos]
     for start in range(0, len(context.batches), wave):
-        part = slice(start, start + wave)
-        now = refine.Context(
-            params, context.combos, context.frequent, context.batches[part], context.rows_seen[part],
-            {k: v[part] for k, v in context.entropy.items()}, {k: v[part] for k, v in context.joint.items()}, context.cross,
-        )
-        rows = batched.where(F.col(stats.BATCH).isin(now.batches))
-        patterns = pattern_counts(rows, [a for _, a in context.combos], context.frequent)
+        now = _upto(context, start + wave)
+        rows = batched.where(F.col(stats.BATCH).isin(now.batches[start:]))
+        new = [keep(t) for t in pattern_tables(rows, every, context.frequent)]
+        tables = new if tables is None else [t.unionByName(n) for t, n in zip(tables, new)]
+        patterns = join_patterns(*tables)
         states = keep(
-            states.groupBy(*keys).cogroup(patterns.groupBy(*keys)).applyInPandas(refine.grouped_wave(now), refine.WAVE)
+            states.groupBy(*keys).cogroup(patterns.groupBy(*keys)).applyInPandas(refine.grouped_wave(now, start), refine.WAVE)
         )
-        context.batches_read = start + len(now.batches)
+        context.batches_read = len(now.batches)
         if not states.agg(F.sum("n_active")).first()[0]:
             break
-    last = refine.Context(
-        params, context.combos, context.frequent, context.batches[: context.batches_read],
-        context.rows_seen[: context.batches_read], {}, {}, context.cross,
-    )
-    refined = states.groupBy(*keys).applyInPandas(refine.grouped_finish(last), refine.REFINED).cache()
+    last = _upto(context, context.batches_read)
+    finished = states.groupBy(*keys).cogroup(join_patterns(*tables).groupBy(*keys))
+    refined = finished.applyInPandas(refine.grouped_finish(last), refine.REFINED).cache()
     return _finish(rel, params, combos, context, refined, n_attrs)
+
+
+def _upto(context: refine.Context, n: int) -> refine.Context:
+    """The context as it is after ``n`` checkpoints."""
+    part = slice(0, n)
+    return refine.Context(
+        context.params, context.combos, context.frequent, context.batches[part], context.rows_seen[part],
+        {k: v[part] for k, v in context.entropy.items()}, {k: v[part] for k, v in context.joint.items()}, context.cross,
+    )

@@ -447,7 +447,7 @@ def sql_functions(spark: SparkSession, d: str) -> DataFrame:
     table(spark, d, "nation").createOrReplaceTempView(view)
     return spark.sql(
         "SELECT n_nationkey, round(chi2_two_way(n_nationkey, 30 - n_nationkey, 0.2), 6) AS chi2, "
-        f"round(conviction(n_nationkey / 30.0, 0.2), 6) AS conviction FROM {view}"
+        f"round(conviction(n_nationkey / 30D, 0.2D), 6) AS conviction FROM {view}"
     )
 
 

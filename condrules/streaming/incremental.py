@@ -6,8 +6,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from condrules.operators import refine, stats
-from condrules.operators.counts import pattern_counts
+from condrules.operators.counts import join_patterns, pattern_tables
 from condrules.params import DiscoveryParams
+from condrules.schema import ITEM
+
+
+_KEYS = ["rhs_attr", "rhs_value"]
+_XY = f"rhs_attr string, rhs_value string, lhs array<{ITEM}>, batch_no int, n_xy long"
+_X = f"lhs array<{ITEM}>, batch_no int, n_x long"
 
 
 class IncrementalDiscovery:
@@ -23,6 +29,7 @@ class IncrementalDiscovery:
         self.spark, self.context, self.path = spark, context, path
         self.version = -1
         self.active: int | None = None
+        self.now: refine.Context | None = None
 
     def _read(self, what: str, ddl: str) -> DataFrame:
         if self.version < 0:
@@ -47,21 +54,33 @@ class IncrementalDiscovery:
         both.write.mode("overwrite").parquet(f"{self.path}/pairs/{batch_id}")
         values = self.spark.read.parquet(f"{self.path}/values/{batch_id}")
         both = self.spark.read.parquet(f"{self.path}/pairs/{batch_id}")
-        alone = {r["attr"]: [r["bits"]] for r in stats.attribute_entropy(values.groupBy("attr", "value").agg(F.sum("n").alias("n"))).collect()}
-        joint = {
-            (r["a"], r["b"]): [r["bits"]]
-            for r in stats.joint_entropy(both.groupBy("a", "b", "va", "vb").agg(F.sum("n").alias("n"))).collect()
-        }
-        seen = values.where(F.col("attr") == attrs[0]).agg(F.sum("n")).first()[0]
-        now = refine.Context(params, ctx.combos, ctx.frequent, [number], [seen], alone, joint, ctx.cross)
-        patterns = pattern_counts(batch, [a for _, a in ctx.combos], ctx.frequent)
+        entropy = {a: [0.0] * batch_id for a in attrs}
+        for r in stats.attribute_entropy(values.groupBy("attr", "value").agg(F.sum("n").alias("n"))).collect():
+            entropy[r["attr"]].append(r["bits"])
+        joint = {p: [0.0] * batch_id for p in pairs}
+        for r in stats.joint_entropy(both.groupBy("a", "b", "va", "vb").agg(F.sum("n").alias("n"))).collect():
+            joint[r["a"], r["b"]].append(r["bits"])
+        sizes = values.where(F.col("attr") == attrs[0]).groupBy(stats.BATCH).agg(F.sum("n").alias("n")).collect()
+        own = {r[stats.BATCH]: r["n"] for r in sizes}
+        numbers = list(range(1, number + 1))
+        seen = [sum(own.get(b, 0) for b in numbers[: i + 1]) for i in range(number)]
+        # only the new checkpoint is looked at, so earlier entropies are not needed
+        now = refine.Context(params, ctx.combos, ctx.frequent, numbers, seen, entropy, joint, ctx.cross)
+        xy, x = pattern_tables(batch, [a for _, a in ctx.combos], ctx.frequent)
+        for name, table, ddl in (("xy", xy, _XY), ("x", x, _X)):
+            self._read(name, ddl).unionByName(table).write.mode("overwrite").parquet(f"{self.path}/{name}/{batch_id}")
         states = self._read("states", refine.WAVE)
-        keys = ["rhs_attr", "rhs_value"]
-        out = states.groupBy(*keys).cogroup(patterns.groupBy(*keys)).applyInPandas(refine.grouped_wave(now), refine.WAVE)
+        self.now = now
+        patterns = self._patterns(batch_id)
+        out = states.groupBy(*_KEYS).cogroup(patterns.groupBy(*_KEYS)).applyInPandas(
+            refine.grouped_wave(now, batch_id), refine.WAVE
+        )
         out.write.mode("overwrite").parquet(f"{self.path}/states/{batch_id}")
         self.version = batch_id
         self.active = self._read("states", refine.WAVE).agg(F.sum("n_active")).first()[0]
-        ctx.batches, ctx.rows_seen = [number], [seen]
+
+    def _patterns(self, version: int) -> DataFrame:
+        return join_patterns(*(self.spark.read.parquet(f"{self.path}/{t}/{version}") for t in ("xy", "x")))
 
     @property
     def finished(self) -> bool:
@@ -70,8 +89,10 @@ class IncrementalDiscovery:
 
     def rules(self) -> DataFrame:
         """Rules as of the last batch."""
-        states = self._read("states", refine.WAVE)
-        return states.groupBy("rhs_attr", "rhs_value").applyInPandas(refine.grouped_finish(self.context), refine.REFINED)
+        states, patterns = self._read("states", refine.WAVE), self._patterns(self.version)
+        return states.groupBy(*_KEYS).cogroup(patterns.groupBy(*_KEYS)).applyInPandas(
+            refine.grouped_finish(self.now), refine.REFINED
+        )
 
 
 def start_context(sample: DataFrame, params: DiscoveryParams) -> refine.Context:
