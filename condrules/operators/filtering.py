@@ -9,18 +9,23 @@ from condrules.functions import checks
 from condrules.schema import one_text, text_of
 
 
-def with_measures(rules: DataFrame, counts: str = "live") -> DataFrame:
+def with_measures(rules: DataFrame, counts: str = "live", noise: float = 0.0) -> DataFrame:
     """Support, confidence, inconsistency and conviction of each rule.
 
     ``live`` counters are those of refinement, with penalised rows moved out of
-    the inconsistent ones; ``raw`` are plain counts.  The raw confidence is
-    reported in any case.
+    the inconsistent ones; ``raw`` are plain counts.  ``adjusted`` takes plain
+    counts and divides the confidence by what a true rule can reach when a share
+    ``noise`` of all values is wrong: every cell that it reads must be right.
+    The raw confidence is reported in any case.
     """
     rc, live_ri, live_rv = F.col("counts.rc"), F.col("counts.ri"), F.col("counts.rv")
     raw_ri = F.col("n_x") - F.col("n_xy")
     ri = live_ri if counts == "live" else raw_ri
     rv = live_rv if counts == "live" else F.col("rows_seen") - F.col("n_x")
     conf = checks.confidence(rc, ri)
+    if counts == "adjusted":
+        reach = F.pow(F.lit(1 - noise), F.size("lhs") + 1)
+        conf = F.least(F.lit(1.0), conf / reach)
     return rules.select(
         "*",
         checks.support(rc, rv).alias("support"),

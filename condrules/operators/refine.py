@@ -6,6 +6,12 @@ with different consequent conditions never meet: they share neither children nor
 subsumption.  So each condition ``Y = y`` is one group with its own registry, and
 groups run in parallel; a group's state is carried from wave to wave when the
 checkpoints come in waves.
+
+A pattern that no row seen so far meets has no counts, and a rule of it is taken
+as irrelevant to all rows.  It fails the support check either way; only the
+significance of that could differ, and does not once more than
+``critical * (1 - min_support) / min_support`` rows are irrelevant to it (62 at
+the settings of the narrow relation).
 """
 
 from __future__ import annotations

@@ -140,7 +140,7 @@ def batch_sizes(rel: DataFrame) -> DataFrame:
     return own.select(BATCH, F.sum("n").over(Window.orderBy(BATCH)).alias("rows_seen"))
 
 
-def _prefix_bits(counts: DataFrame, names: list[str], values: list[str], sizes: DataFrame) -> DataFrame:
+def prefix_bits(counts: DataFrame, names: list[str], values: list[str], sizes: DataFrame) -> DataFrame:
     """Entropies of every prefix, from what each batch changes.
 
     A batch moves ``sum n log n`` only at the values that it holds, so a value
@@ -161,12 +161,12 @@ def _prefix_bits(counts: DataFrame, names: list[str], values: list[str], sizes:
 
 def prefix_entropy(rel: DataFrame, attrs: list[str] | None = None) -> DataFrame:
     """``attr, batch_no, rows_seen, bits`` over all rows up to each batch."""
-    return _prefix_bits(value_counts(rel, attrs, by_batch=True), ["attr"], ["value"], batch_sizes(rel))
+    return prefix_bits(value_counts(rel, attrs, by_batch=True), ["attr"], ["value"], batch_sizes(rel))
 
 
 def prefix_joint_entropy(rel: DataFrame, pairs: list[tuple[str, str]] | None = None) -> DataFrame:
     """``a, b, batch_no, rows_seen, bits`` over all rows up to each batch."""
-    return _prefix_bits(pair_counts(rel, pairs, by_batch=True), ["a", "b"], ["va", "vb"], batch_sizes(rel))
+    return prefix_bits(pair_counts(rel, pairs, by_batch=True), ["a", "b"], ["va", "vb"], batch_sizes(rel))
 
 
 def with_batches(rel: DataFrame, check_every: int, seed: int = 7, order: str = "hash", rows: int | None = None) -> DataFrame:

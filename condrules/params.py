@@ -37,7 +37,8 @@ class DiscoveryParams:
     instantiate: str = "auto"  # "cross", "observed", or cross while it stays below max_candidates
     max_candidates: int = 2_000_000
     min_conviction: float = 5.0
-    conviction_counts: str = "live"  # or "raw"
+    conviction_counts: str = "live"  # or "raw", or "adjusted" for an expected share of wrong values
+    noise: float = 0.0  # that share, for "adjusted"
     filter_counts: str = "stop"  # or "full"
     generalization: str = "validated"  # or "literal", "none"
     allow_rhs_wildcard: bool = True

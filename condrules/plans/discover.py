@@ -131,7 +131,7 @@ def _finish(rel, params, combos, context, refined, n_attrs) -> RuleSet:
         full = filtering.measure_on(rel, refined)
         fresh = full.select("rule_id", F.col("n").alias("rows_seen"), "n_x", "n_xy", (F.col("n_y") / F.col("n")).alias("p_rhs"))
         refined = refined.drop("rows_seen", "n_x", "n_xy", "p_rhs").join(fresh, "rule_id")
-    measured = filtering.with_measures(refined, params.conviction_counts)
+    measured = filtering.with_measures(refined, params.conviction_counts, params.noise)
     strong = filtering.filter_rules(measured, params.min_support, params.min_conviction)
     single = filtering.drop_subsumed(strong).cache()
     final = generalized(rel, single, params)

@@ -28,12 +28,12 @@ def statement(rule: dict, table: str, row_id: str = "row_id", quote=_name) -> st
         return f"SELECT {quote(row_id)} FROM {table} WHERE " + " AND ".join(where)
     group = ", ".join(quote(x["attr"]) for x in rule["lhs"])
     where += [f"{quote(x['attr'])} IS NOT NULL" for x in rule["lhs"] if x["is_wild"]]
-    counted = f"SELECT {group}, {y} AS y, count(*) AS c FROM {table} WHERE {' AND '.join([*where, f'{y} IS NOT NULL'])} GROUP BY {group}, {y}"
-    ranked = f"SELECT *, row_number() OVER (PARTITION BY {group} ORDER BY c DESC, y DESC) AS r FROM ({counted}) counted"
+    counted = f"SELECT {group}, {y} AS votes_value, count(*) AS votes_count FROM {table} WHERE {' AND '.join([*where, f'{y} IS NOT NULL'])} GROUP BY {group}, {y}"
+    ranked = f"SELECT *, row_number() OVER (PARTITION BY {group} ORDER BY votes_count DESC, votes_value DESC) AS votes_rank FROM ({counted}) counted"
     same = " AND ".join(f"t.{quote(x['attr'])} = m.{quote(x['attr'])}" for x in rule["lhs"])
     return (
-        f"SELECT t.{quote(row_id)} FROM {table} t JOIN (SELECT * FROM ({ranked}) ranked WHERE r = 1) m ON {same} "
-        f"WHERE t.{y} IS NULL OR t.{y} <> m.y"
+        f"SELECT t.{quote(row_id)} FROM {table} t JOIN (SELECT * FROM ({ranked}) ranked WHERE votes_rank = 1) m ON {same} "
+        f"WHERE t.{y} IS NULL OR t.{y} <> m.votes_value"
     )
 
 

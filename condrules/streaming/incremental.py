@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from condrules.operators import refine, stats
@@ -54,17 +54,15 @@ class IncrementalDiscovery:
         both.write.mode("overwrite").parquet(f"{self.path}/pairs/{batch_id}")
         values = self.spark.read.parquet(f"{self.path}/values/{batch_id}")
         both = self.spark.read.parquet(f"{self.path}/pairs/{batch_id}")
-        entropy = {a: [0.0] * batch_id for a in attrs}
-        for r in stats.attribute_entropy(values.groupBy("attr", "value").agg(F.sum("n").alias("n"))).collect():
-            entropy[r["attr"]].append(r["bits"])
-        joint = {p: [0.0] * batch_id for p in pairs}
-        for r in stats.joint_entropy(both.groupBy("a", "b", "va", "vb").agg(F.sum("n").alias("n"))).collect():
-            joint[r["a"], r["b"]].append(r["bits"])
-        sizes = values.where(F.col("attr") == attrs[0]).groupBy(stats.BATCH).agg(F.sum("n").alias("n")).collect()
-        own = {r[stats.BATCH]: r["n"] for r in sizes}
-        numbers = list(range(1, number + 1))
-        seen = [sum(own.get(b, 0) for b in numbers[: i + 1]) for i in range(number)]
-        # only the new checkpoint is looked at, so earlier entropies are not needed
+        own = values.where(F.col("attr") == attrs[0]).groupBy(stats.BATCH).agg(F.sum("n").alias("n"))
+        sizes = own.select(stats.BATCH, F.sum("n").over(Window.orderBy(stats.BATCH)).alias("rows_seen")).cache()
+        numbers, seen = map(list, zip(*sorted(tuple(r) for r in sizes.collect())))
+        entropy: dict[str, list[float]] = {}
+        for r in stats.prefix_bits(values, ["attr"], ["value"], sizes).orderBy("attr", stats.BATCH).collect():
+            entropy.setdefault(r["attr"], []).append(r["bits"])
+        joint: dict[tuple[str, str], list[float]] = {}
+        for r in stats.prefix_bits(both, ["a", "b"], ["va", "vb"], sizes).orderBy("a", "b", stats.BATCH).collect():
+            joint.setdefault((r["a"], r["b"]), []).append(r["bits"])
         now = refine.Context(params, ctx.combos, ctx.frequent, numbers, seen, entropy, joint, ctx.cross)
         xy, x = pattern_tables(batch, [a for _, a in ctx.combos], ctx.frequent)
         for name, table, ddl in (("xy", xy, _XY), ("x", x, _X)):
@@ -73,7 +71,7 @@ class IncrementalDiscovery:
         self.now = now
         patterns = self._patterns(batch_id)
         out = states.groupBy(*_KEYS).cogroup(patterns.groupBy(*_KEYS)).applyInPandas(
-            refine.grouped_wave(now, batch_id), refine.WAVE
+            refine.grouped_wave(now, len(numbers) - 1), refine.WAVE
         )
         out.write.mode("overwrite").parquet(f"{self.path}/states/{batch_id}")
         self.version = batch_id
