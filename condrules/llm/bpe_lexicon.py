@@ -37,13 +37,15 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from condrules.llm.bpe_rules import BpeRules, read_file
-from condrules.llm.common import doc_text, materialise, shared_path, sliced
+from condrules.llm.common import doc_text, materialise, shared_path, sliced, trimmed
 
 LEXICON_WORDS = 60_000
 #: Words one task holds before it hands its counts on.
 COUNTED = 400_000
 #: Words remembered by one worker before it starts anew (pre-tokens: half of it).
-MEMO = 250_000
+MEMO = 120_000
+#: Bytes of text whose ids are held at once.
+SLICE = 4 << 20
 #: Only pre-tokens up to this many bytes enter the lexicon or the memo.
 LONGEST = 64
 
@@ -305,7 +307,7 @@ def word_counts(docs: DataFrame) -> DataFrame:
         yield flush()
 
     return (
-        doc_text(docs).select("text").mapInArrow(run, "word string, n long")
+        doc_text(docs).select("text").mapInArrow(trimmed(run), "word string, n long")
         .groupBy("word").agg(F.sum("n").alias("n"))
     )
 
@@ -363,6 +365,8 @@ def _codec(name: str, shipped) -> Codec:
     if name not in _open:
         _open.clear()
         _open[name] = Codec(BpeRules(shipped.value), map_file(SparkFiles.get(name)))
+    _open[name].of_word.clear()
+    _open[name].of_piece.clear()
     return _open[name]
 
 
@@ -386,13 +390,14 @@ class BpeCodec:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             codec = opened()
             for batch in batches:
-                ids = [codec.encode(t.as_py()) for t in batch.column(1)]
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32()))],
-                    names=["doc_id", "n_tokens", "ids"],
-                )
+                for part in sliced(batch, 1, SLICE):
+                    ids = [codec.encode(t) for t in part.column(1).to_pylist()]
+                    yield pa.RecordBatch.from_arrays(
+                        [part.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32()))],
+                        names=["doc_id", "n_tokens", "ids"],
+                    )
 
-        return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>")
+        return doc_text(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids array<int>")
 
     def encode_checked(self, docs: DataFrame) -> DataFrame:
         """``encode`` with ``decodes``: whether decoding the ids gives the text back."""
@@ -401,15 +406,16 @@ class BpeCodec:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             codec = opened()
             for batch in batches:
-                texts = batch.column(1).to_pylist()
-                ids = [codec.encode(t) for t in texts]
-                same = [codec.decode(x) == t for x, t in zip(ids, texts)]
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)],
-                    names=["doc_id", "n_tokens", "ids", "decodes"],
-                )
+                for part in sliced(batch, 1, SLICE):
+                    texts = part.column(1).to_pylist()
+                    ids = [codec.encode(t) for t in texts]
+                    same = [codec.decode(x) == t for x, t in zip(ids, texts)]
+                    yield pa.RecordBatch.from_arrays(
+                        [part.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)],
+                        names=["doc_id", "n_tokens", "ids", "decodes"],
+                    )
 
-        return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids array<int>, decodes boolean")
+        return doc_text(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids array<int>, decodes boolean")
 
     def decode(self, encoded: DataFrame) -> DataFrame:
         """``doc_id, text`` from ``doc_id, ids``; null ids give an empty text."""
@@ -421,7 +427,7 @@ class BpeCodec:
                 texts = [codec.decode(x.as_py() or []) for x in batch.column(1)]
                 yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], names=["doc_id", "text"])
 
-        return encoded.select("doc_id", "ids").mapInArrow(run, "doc_id long, text string")
+        return encoded.select("doc_id", "ids").mapInArrow(trimmed(run), "doc_id long, text string")
 
     def round_trip(self, docs: DataFrame) -> DataFrame:
         """Encode and decode in one pass; digests of the ids and of the text."""
@@ -436,4 +442,4 @@ class BpeCodec:
                         names=["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
                     )
 
-        return doc_text(docs).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+        return doc_text(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterator
@@ -21,9 +23,26 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Bytes of one Arrow batch on its way to a Python worker.
+BATCH_BYTES = 8 << 20
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """``df``, in a session whose Arrow batches are bounded by bytes.
+
+    The setting is one of those that a running session may change; a lower one
+    is left as it is.  It bounds what a worker holds when texts are long.
+    """
+    key = "spark.sql.execution.arrow.maxBytesPerBatch"
+    now = df.sparkSession.conf.get(key)
+    if not now.rstrip("b").isdigit() or not 0 < int(now.rstrip("b")) <= BATCH_BYTES:
+        df.sparkSession.conf.set(key, str(BATCH_BYTES))
+    return df
+
+
 def doc_text(docs: DataFrame) -> DataFrame:
     """The two columns every text operator reads; a null text becomes empty."""
-    return docs.select(
+    return small_batches(docs).select(
         F.col("doc_id").cast("long").alias("doc_id"),
         F.coalesce(F.col("text"), F.lit("")).alias("text"),
     )
@@ -104,6 +123,24 @@ def sliced(batch: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordB
         start = stop
 
 
+def trimmed(run):
+    """A function of Arrow batches that gives memory back when its task ends.
+
+    Worker processes outlive their tasks; without this each would hold on to the
+    most that any task needed.
+    """
+
+    def outer(batches):
+        try:
+            yield from run(batches)
+        finally:
+            pa.default_memory_pool().release_unused()
+            with contextlib.suppress(OSError, AttributeError):  # other C libraries have no such call
+                ctypes.CDLL("libc.so.6").malloc_trim(0)
+
+    return outer
+
+
 #: Estimates from here on are the optimiser's way to say that it does not know.
 _UNKNOWN = 1 << 52
 

@@ -32,7 +32,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text
+from condrules.llm.common import doc_text, sliced, small_batches, trimmed
 
 #: Positions that a mask looks at.
 MASKS = (
@@ -45,6 +45,8 @@ SHORTEST = 5
 MIN_TOKENS = 13
 PENALTY = 4
 BLOCK_CHARS = 16 << 20
+#: Bytes of text that are compared at once.
+SLICE = 8 << 20
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 
 _U = np.uint64
@@ -156,16 +158,6 @@ def _blocks(benchmark: DataFrame) -> Iterator[SeedIndex]:
 _FOUND = "doc_id long, item_id long, n_match long, n_substituted long, first_token long"
 
 
-def _pieces(batch: pa.RecordBatch, column: int, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
-    ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))
-    start = 0
-    while start < len(ends):
-        before = ends[start - 1] if start else 0
-        stop = max(start + 1, int(np.searchsorted(ends, before + most, "right")))
-        yield batch.slice(start, stop - start)
-        start = stop
-
-
 def overlaps(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """One row for each document and item that overlap; the longest stretch."""
     texts = doc_text(docs)
@@ -176,7 +168,7 @@ def overlaps(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
             seeds = shipped.value
             for batch in batches:
-                for part in _pieces(batch, 1):
+                for part in sliced(batch, 1, SLICE):
                     ids = part.column(0).to_pylist()
                     rows = [(ids[t], *rest) for t, *rest in seeds.overlaps(part.column(1))]
                     if rows:
@@ -185,25 +177,25 @@ def overlaps(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
                             names=["doc_id", "item_id", "n_match", "n_substituted", "first_token"],
                         )
 
-        found = texts.mapInArrow(run, _FOUND)
+        found = texts.mapInArrow(trimmed(run), _FOUND)
         out = found if out is None else out.unionByName(found)
     return docs.sparkSession.createDataFrame([], _FOUND) if out is None else out
 
 
 def clean(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
     """The rows of ``docs`` that overlap with no item, with all their columns."""
-    at = docs.columns.index("text")
+    at = small_batches(docs).columns.index("text")
     for index in _blocks(benchmark):
         shipped = docs.sparkSession.sparkContext.broadcast(index)
 
         def run(batches: Iterator[pa.RecordBatch], shipped=shipped) -> Iterator[pa.RecordBatch]:
             seeds = shipped.value
             for batch in batches:
-                for part in _pieces(batch, at):
+                for part in sliced(batch, at, SLICE):
                     keep = np.ones(part.num_rows, bool)
                     for text, *_ in seeds.overlaps(pc.fill_null(part.column(at), "")):
                         keep[text] = False
                     yield part.filter(pa.array(keep))
 
-        docs = docs.mapInArrow(run, docs.schema)
+        docs = docs.mapInArrow(trimmed(run), docs.schema)
     return docs

@@ -27,6 +27,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from condrules.llm.common import small_batches, trimmed
+
 DEPTH = 3
 SURGE = 80
 
@@ -187,5 +189,5 @@ def extract(pages: DataFrame) -> DataFrame:
                 names=["page_id", "url", "text", "n_chars"],
             )
 
-    given = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", F.coalesce("html", F.lit("")).alias("html"))
-    return given.mapInArrow(run, "page_id long, url string, text string, n_chars long")
+    given = small_batches(pages).select(F.col("page_id").cast("long").alias("page_id"), "url", F.coalesce("html", F.lit("")).alias("html"))
+    return given.mapInArrow(trimmed(run), "page_id long, url string, text string, n_chars long")

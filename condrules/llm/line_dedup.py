@@ -41,7 +41,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from condrules.llm.common import fresh, materialise
+from condrules.llm.common import fresh, materialise, small_batches, trimmed
 
 MIN_WORDS = 50
 
@@ -109,8 +109,8 @@ def windows(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
             if rows:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
 
-    keyed = docs.where("text is not null").select(_key().alias("k"), _mark().alias("mark"), "text")
-    return keyed.mapInArrow(run, _WINDOW)
+    keyed = small_batches(docs).where("text is not null").select(_key().alias("k"), _mark().alias("mark"), "text")
+    return keyed.mapInArrow(trimmed(run), _WINDOW)
 
 
 def _key() -> Column:

@@ -53,7 +53,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text, fresh, materialise, text_bytes
+from condrules.llm.common import doc_text, fresh, materialise, sliced, text_bytes, trimmed
 from condrules.llm.components import connected_components
 
 WORDS = 5
@@ -61,6 +61,8 @@ WORDS = 5
 PERCENT = 80
 CHUNK_TOKENS = 2_000_000
 CHUNK_DOCS = 60_000
+#: Bytes of text that are cut into shingles at once.
+SLICE = 8 << 20
 #: Documents of one chunk that share a token before it is handed on by count.
 COMMON = 64
 #: Input bytes for each token range.
@@ -115,17 +117,6 @@ def shingle_sets(texts: pa.Array, size: int = WORDS) -> list[np.ndarray]:
     return sets
 
 
-def _slices(batch: pa.RecordBatch, most: int = 8 << 20) -> Iterator[pa.RecordBatch]:
-    """Parts of a batch with about ``most`` bytes of text, one row at least."""
-    ends = np.cumsum(pc.binary_length(batch.column(1)).to_numpy(zero_copy_only=False))
-    start = 0
-    while start < len(ends):
-        before = ends[start - 1] if start else 0
-        stop = max(start + 1, int(np.searchsorted(ends, before + most, "right")))
-        yield batch.slice(start, stop - start)
-        start = stop
-
-
 # ---- packed blocks ----------------------------------------------------------
 
 
@@ -248,7 +239,7 @@ def _chunker(n_ranges: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         base, made, chunk = TaskContext.get().partitionId() << 32, 0, _Chunk()
         for batch in batches:
-            for part in _slices(batch):
+            for part in sliced(batch, 1, SLICE):
                 for doc_id, tokens in zip(part.column(0).to_pylist(), shingle_sets(part.column(1))):
                     chunk.add(doc_id, tokens)
                     if chunk.tokens >= CHUNK_TOKENS or len(chunk.ids) >= CHUNK_DOCS:
@@ -344,7 +335,7 @@ def shingle_table(docs: DataFrame) -> DataFrame:
     """``doc_id, n, digest, tokens, dfs``; tokens only of possible partners."""
     texts = doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID)))
     n_ranges = max(MIN_RANGES, text_bytes(docs) // RANGE_BYTES)
-    asked = texts.mapInArrow(_chunker(n_ranges), _WIRE)
+    asked = texts.mapInArrow(trimmed(_chunker(n_ranges)), _WIRE)
     answered = asked.groupBy("bucket").applyInArrow(_frequencies, "chunk long, kind int, block binary")
     return answered.groupBy("chunk").applyInArrow(
         _survivors, "doc_id long, n long, digest binary, tokens binary, dfs binary"
@@ -481,7 +472,7 @@ def links_of(sets: DataFrame) -> tuple[DataFrame, DataFrame]:
         .select("digest", "s.n", "s.tokens")
     )
     nodes = materialise(chosen.join(classes, "digest").select("node", "n", "tokens"), "nodes")
-    posted = materialise(nodes.mapInArrow(_postings, "token long, node long"), "postings")
+    posted = materialise(nodes.mapInArrow(trimmed(_postings), "token long, node long"), "postings")
     hubs = posted.groupBy("token").agg(F.min("node").alias("hub"), F.count(F.lit(1)).alias("k")).where("k > 1")
     ties = posted.join(hubs.select("token", "hub"), "token").select(F.col("node").alias("u"), F.col("hub").alias("v"))
     clusters = connected_components(ties, "clusters")

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text
+from condrules.llm.common import doc_text, small_batches, trimmed
 
 KINDS = ("email", "ip", "card", "phone")
 
@@ -285,7 +285,7 @@ def find(docs: DataFrame) -> DataFrame:
             spans = [spans_of(t.as_py()) for t in batch.column(1)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(spans, _SPANS)], names=["doc_id", "spans"])
 
-    return doc_text(docs).mapInArrow(run, f"doc_id long, spans {_DDL}")
+    return doc_text(docs).mapInArrow(trimmed(run), f"doc_id long, spans {_DDL}")
 
 
 def listed(spans: Column) -> Column:
@@ -306,7 +306,7 @@ def digest(found: DataFrame) -> DataFrame:
 
 def redact(docs: DataFrame) -> DataFrame:
     """``docs`` with every span replaced by its kind in brackets."""
-    at = docs.columns.index("text")
+    at = small_batches(docs).columns.index("text")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -323,4 +323,4 @@ def redact(docs: DataFrame) -> DataFrame:
             columns[at] = pa.array(texts, batch.schema.field(at).type)
             yield pa.RecordBatch.from_arrays(columns, schema=batch.schema)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(trimmed(run), docs.schema)

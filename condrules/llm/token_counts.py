@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from condrules.llm.bpe_rules import BpeRules, read_file
-from condrules.llm.common import doc_text
+from condrules.llm.common import doc_text, trimmed
 
 LIMIT = 1024
 #: Pre-tokens remembered by one worker before it starts anew.
@@ -70,4 +70,4 @@ def count_tokens(docs: DataFrame, tokenizer_path: str, limit: int = LIMIT) -> Da
                 names=["doc_id", "n_bytes", "n_tokens", "over_limit"],
             )
 
-    return doc_text(docs).mapInArrow(run, "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
+    return doc_text(docs).mapInArrow(trimmed(run), "doc_id long, n_bytes long, n_tokens long, over_limit boolean")

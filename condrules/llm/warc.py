@@ -42,7 +42,7 @@ import pyarrow.fs as pafs
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from condrules.llm.common import materialise, shared_path
+from condrules.llm.common import materialise, shared_path, small_batches, trimmed
 
 #: Payloads below this many bytes are never revisits.
 LEAST_SHARED = 1000
@@ -185,7 +185,7 @@ class _Archive:
 
 
 def _payloads(pages: DataFrame) -> DataFrame:
-    return pages.select(
+    return small_batches(pages).select(
         F.coalesce(F.col("page_id").cast("long"), F.lit(_NO_ID)).alias("k"),
         F.col("url").cast("string").alias("url"),
         F.coalesce("html", F.lit("")).alias("html"),
@@ -214,7 +214,7 @@ def write_archives(pages: DataFrame, folder: str) -> DataFrame:
         if archive:
             yield archive.close()
 
-    return materialise(records.mapInArrow(run, _ENTRY_DDL), "captures")
+    return materialise(records.mapInArrow(trimmed(run), _ENTRY_DDL), "captures")
 
 
 _DIRECTORY = pa.schema(
@@ -255,7 +255,7 @@ def write_index(entries: DataFrame, folder: str) -> DataFrame:
 
     order = ["key", "page_id"]
     ranged = entries.repartitionByRange(*order).sortWithinPartitions(*order)
-    return materialise(ranged.mapInArrow(run, _DIRECTORY_DDL), "directory")
+    return materialise(ranged.mapInArrow(trimmed(run), _DIRECTORY_DDL), "directory")
 
 
 # ---- reading ----------------------------------------------------------------
@@ -319,7 +319,7 @@ class Captures:
         spread = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
         blocks = self.directory.select("index", "offset", "length").repartition(spread, "index", "offset")
         ddl = _CAPTURE_DDL if payloads else _CAPTURE_DDL.rpartition(", ")[0]
-        return blocks.mapInArrow(run, ddl)
+        return blocks.mapInArrow(trimmed(run), ddl)
 
     def lookup(self, wanted: DataFrame, column: str = "url") -> DataFrame:
         """Records of the wanted URLs (compared by key), with payloads.
@@ -360,5 +360,5 @@ class Captures:
                 batches.append(_captures(source, found, _CAPTURE))
             return pa.Table.from_batches(batches, _CAPTURE)
 
-        routed = wanted.select(F.col(column).cast("string")).mapInArrow(route, "key string, index string").distinct()
+        routed = wanted.select(F.col(column).cast("string")).mapInArrow(trimmed(route), "key string, index string").distinct()
         return routed.groupBy("index").cogroup(self.directory.groupBy("index")).applyInArrow(search, _CAPTURE_DDL)
