@@ -36,6 +36,7 @@ from pyspark import SparkFiles
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from condrules.llm.bpe_batch import BatchEncoder
 from condrules.llm.bpe_rules import BpeRules, read_file
 from condrules.llm.common import doc_text, materialise, shared_path, sliced, trimmed
 
@@ -191,6 +192,10 @@ class Codec:
         self.text_of = {i: str(i) for i in rules.token_bytes}
         self.of_piece = _Memo(self._piece, MEMO // 2)
         self.of_word = _Memo(self._word, MEMO)
+        self.batch = BatchEncoder(rules, lexicon)
+        top = max(rules.token_bytes)
+        self.texts = pa.array(map(str, range(top + 1)), pa.string())
+        self.raws = pa.array([rules.token_bytes.get(i, b"") for i in range(top + 1)], pa.binary())
 
     def _piece(self, piece: str) -> tuple[int, ...]:
         data = piece.encode()
@@ -215,21 +220,53 @@ class Codec:
         """Ids as their number, their decimal list, and what they decode to."""
         return len(ids), ",".join(map(self.text_of.__getitem__, ids)), b"".join(map(self.rules.token_bytes.__getitem__, ids))
 
-    def _spelled(self, words: list[str]) -> list[tuple[int, str, bytes] | None]:
-        """Words that follow a space, each once: no memo, only the lexicon and merges."""
-        get, merge, spell, raw = self.lexicon.get, self.rules.merge_ids, self.text_of.__getitem__, self.rules.token_bytes.__getitem__
-        out: list[tuple[int, str, bytes] | None] = []
-        for word in words:
-            if word.isalpha():
-                data = b" " + word.encode()
-                ids = (get(data) if len(data) <= LONGEST else None) or merge(data)
-            else:
-                ids = self._word(word)
-                if ids is None:
-                    out.append(None)
-                    continue
-            out.append((len(ids), ",".join(map(spell, ids)), b"".join(map(raw, ids))))
-        return out
+    def _spelled(self, words: pa.Array) -> tuple[np.ndarray, np.ndarray, pa.Array, pa.Array]:
+        """Distinct words that follow a space: whether they depend on what is
+        beside them, numbers of ids, their decimal lists, and what they decode to.
+
+        Words of letters, also with one sign of punctuation behind them, are
+        encoded together; the others one by one.
+        """
+        stems = pc.ascii_rtrim(words, ".,!?:;")
+        behind = pc.subtract(pc.binary_length(words), pc.binary_length(stems)).to_numpy(zero_copy_only=False)
+        simple = pc.utf8_is_alpha(stems).to_numpy(zero_copy_only=False) & (behind <= 1)
+        at = np.flatnonzero(simple)
+        coded = stems.take(pa.array(at)).dictionary_encode()
+        spaced = pc.binary_join_element_wise("", coded.dictionary, " ")
+        ends = np.frombuffer(spaced.buffers()[1], np.int32, len(spaced) + 1, 4 * spaced.offset).astype(np.int64)
+        block = np.frombuffer(spaced.buffers()[2], np.uint8) if len(spaced) else np.empty(0, np.uint8)
+        counts, flat = self.batch.encode(block, ends)
+        parts = pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32())
+        ids = pa.array(flat)
+        spelled = pc.binary_join(pa.ListArray.from_arrays(parts, self.texts.take(ids)), ",").take(coded.indices)
+        decoded = pc.binary_join(pa.ListArray.from_arrays(parts, self.raws.take(ids)), b"").take(coded.indices)
+        counts = counts[coded.indices.to_numpy(zero_copy_only=False)]
+        signed = np.flatnonzero(behind[at] == 1)
+        if len(signed):
+            signs = pc.utf8_slice_codeunits(words.take(pa.array(at[signed])), -1).to_pylist()
+            told = {x: self._told(self.of_piece[x]) for x in set(signs)}
+            counts[signed] += np.array([told[x][0] for x in signs])
+            more = pa.array([told[x][1] for x in signs])
+            plain = pa.array(np.flatnonzero(behind[at] == 0))
+            order = pa.array(np.argsort(np.concatenate([plain.to_numpy(), signed])))
+            spelled = pa.concat_arrays(
+                [spelled.take(plain), pc.binary_join_element_wise(spelled.take(pa.array(signed)), more, ",")]
+            ).take(order)
+            more = pa.array([told[x][2] for x in signs], pa.binary())
+            decoded = pa.concat_arrays(
+                [decoded.take(plain), pc.binary_join_element_wise(decoded.take(pa.array(signed)), more, b"")]
+            ).take(order)
+        rest = np.flatnonzero(~simple)
+        found = [self._word(w) for w in words.take(pa.array(rest)).to_pylist()]
+        odd = np.zeros(len(words), bool)
+        odd[rest] = [x is None for x in found]
+        told = [self._told(x or ()) for x in found]
+        order = np.argsort(np.concatenate([at, rest]))
+        n = np.concatenate([counts, np.array([t[0] for t in told], np.int64)])[order]
+        order = pa.array(order)
+        spelled = pa.concat_arrays([spelled, pa.array([t[1] for t in told], pa.string())]).take(order)
+        decoded = pa.concat_arrays([decoded, pa.array([t[2] for t in told], pa.binary())]).take(order)
+        return odd, n, spelled, decoded
 
     def digests(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
         """For each text: number of ids, digest of the ids, digest of the decoded text.
@@ -242,25 +279,28 @@ class Codec:
         first, offsets = offsets[:-1], offsets - offsets[0]
         coded = words.flatten().dictionary_encode()
         codes = coded.indices.to_numpy(zero_copy_only=False).copy()
-        told = self._spelled(coded.dictionary.to_pylist())
+        odd, n, spelled, decoded = self._spelled(coded.dictionary)
         # the first word of a text has no space before it
         heads = words.values.take(pa.array(first)).dictionary_encode()
-        codes[offsets[:-1]] = len(told) + heads.indices.to_numpy(zero_copy_only=False)
-        for head in heads.dictionary.to_pylist():
-            told.append(None if not head or head[-1].isspace() else self._told(self._pieces(head)))
-        odd = np.array([t is None for t in told])
-        told = [(0, "", b"") if t is None else t for t in told]
+        codes[offsets[:-1]] = len(n) + heads.indices.to_numpy(zero_copy_only=False)
+        names = heads.dictionary.to_pylist()
+        alone = [not x or x[-1].isspace() for x in names]
+        told = [self._told(() if a else self._pieces(x)) for a, x in zip(alone, names)]
+        odd = np.concatenate([odd, np.array(alone, bool)])
+        n = np.concatenate([n, np.array([t[0] for t in told], np.int64)])
+        spelled = pa.concat_arrays([spelled, pa.array([t[1] for t in told], pa.string())])
+        decoded = pa.concat_arrays([decoded, pa.array([t[2] for t in told], pa.binary())])
         whole = np.add.reduceat(odd[codes].astype(np.int64), offsets[:-1]) > 0
         for special in self.rules.special:
             whole |= pc.match_substring(texts, special).to_numpy(zero_copy_only=False)
-        counts = np.add.reduceat(np.array([t[0] for t in told])[codes], offsets[:-1])
+        counts = np.add.reduceat(n[codes], offsets[:-1])
         taken = pa.array(codes)
         ends = pa.array(offsets.astype(np.int32))
-        spelled = pc.binary_join(pa.ListArray.from_arrays(ends, pa.array([t[1] for t in told]).take(taken)), ",")
-        decoded = pc.binary_join(pa.ListArray.from_arrays(ends, pa.array([t[2] for t in told], pa.binary()).take(taken)), b"")
+        spelled = pc.binary_join(pa.ListArray.from_arrays(ends, spelled.take(taken)), ",")
+        decoded = pc.binary_join(pa.ListArray.from_arrays(ends, decoded.take(taken)), b"")
         of_ids, of_text = [], []
-        for i, (alone, ids, text) in enumerate(zip(whole.tolist(), spelled, decoded)):
-            if alone:
+        for i, (by_itself, ids, text) in enumerate(zip(whole.tolist(), spelled, decoded)):
+            if by_itself:
                 counts[i], ids, text = self._told(self._pieces(texts[i].as_py()))
                 ids = ids.encode()
             else:

@@ -220,3 +220,19 @@ def test_placement(spark):
     assert sum(r["n_rows"] for r in sharding.shard_sizes(placed).collect()) == len(rows)
     with pytest.raises(ValueError):
         sharding.place(docs.withColumn("slot", F.lit(1)), "doc_id", ["a"], 101)
+
+
+def test_batch_encoding_equals_one_by_one():
+    import numpy as np
+
+    rules = bpe_rules.BpeRules(bpe_rules.read_file(tokenizer_path()))
+    draw = random.Random(6)
+    words = list({"".join(draw.choice("theranoulyingst é🙂") for _ in range(draw.randint(1, 60))).encode() for _ in range(1500)})
+    known = {w: rules.merge_ids(w) for w in words[::3]}
+    lexicon = bpe_lexicon.Lexicon(bpe_lexicon.compile_lexicon(known))
+    for lex in (lexicon, bpe_lexicon.Lexicon(bpe_lexicon.compile_lexicon({}))):
+        batch = bpe_lexicon.BatchEncoder(rules, lex)
+        ends = np.concatenate([[0], np.cumsum([len(w) for w in words])])
+        counts, flat = batch.encode(np.frombuffer(b"".join(words), np.uint8), ends)
+        got = np.split(flat, np.cumsum(counts)[:-1])
+        assert [tuple(g.tolist()) for g in got] == [rules.merge_ids(w) for w in words]
