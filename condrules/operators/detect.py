@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from condrules.operators.filtering import rules_of, templates
+from condrules.operators.settle import settled
 from condrules.operators.stats import ROW
 from condrules.schema import one_text, text_of
 
@@ -25,6 +26,7 @@ def detect(rel: DataFrame, rules: DataFrame) -> DataFrame:
     before they are broadcast).  Rules with an open consequent compare the rows
     of each antecedent with their majority.
     """
+    rules = settled(rules.select("rule_id", "lhs", "rhs"))
     n = rules.count()
     out = rel.sparkSession.createDataFrame([], VIOLATION)
     for fixed, target, wild in templates(rules):

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from condrules.functions import checks
+from condrules.operators.settle import settled
 from condrules.schema import one_text, text_of
 
 
@@ -72,7 +73,7 @@ def measure_on(rel: DataFrame, rules: DataFrame) -> DataFrame:
     relation is counted by these attributes and its consequent, and the counts
     are joined with the template's rules by value.
     """
-    total = rel.count()
+    total, rules = rel.count(), settled(rules.select("rule_id", "lhs", "rhs"))
     out = None
     for fixed, target, wild in templates(rules):
         keyed = rules_of(rules, fixed, target, wild)

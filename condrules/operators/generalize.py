@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from condrules.operators.settle import settled
 from condrules.schema import ITEM, WILD, one_text, text_of
 
 
@@ -58,7 +59,7 @@ def generalize(rules: DataFrame, allow_rhs_wildcard: bool = True, rounds: int =
     stages = [False, True] if mode == "pairwise" and allow_rhs_wildcard else [allow_rhs_wildcard]
     for with_rhs in stages:
         for _ in range(rounds):
-            nxt = generalize_round(now, with_rhs).checkpoint() if _has_dir(rules) else generalize_round(now, with_rhs)
+            nxt = settled(generalize_round(now, with_rhs))
             n = nxt.count()
             now, same = nxt, n == count
             count = n
@@ -66,6 +67,3 @@ def generalize(rules: DataFrame, allow_rhs_wildcard: bool = True, rounds: int =
                 break
     return now
 
-
-def _has_dir(df: DataFrame) -> bool:
-    return df.sparkSession.sparkContext.getCheckpointDir() is not None

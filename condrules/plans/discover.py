@@ -12,6 +12,7 @@ from condrules.functions import checks
 from condrules.operators import combos as C
 from condrules.operators import filtering, generalize, refine, stats
 from condrules.operators.counts import join_patterns, pattern_counts, pattern_tables
+from condrules.operators.settle import settled
 from condrules.params import DiscoveryParams
 from condrules.schema import ITEM
 
@@ -84,7 +85,7 @@ def _entropies(batched: DataFrame, kept: list[tuple[int, list[str]]]):
 
 def prepare(rel: DataFrame, params: DiscoveryParams, batched: DataFrame | None = None):
     """Combinations, constants and context of a discovery."""
-    combos = combinations_of(rel, params).cache()
+    combos = settled(combinations_of(rel, params))
     rows = combos.where("decision = 'kept'").orderBy("rank").select("rank", "attrs").limit(MOST_KEPT + 1).collect()
     if len(rows) > MOST_KEPT:
         raise ValueError("too many combinations kept; raise min_strength or lower max_overlap")
@@ -120,7 +121,7 @@ def discover(rel: DataFrame, params: DiscoveryParams) -> RuleSet:
     combos, context = prepare(rel, params)
     batched = stats.with_batches(rel, params.check_every, params.seed, params.order)
     _checkpoints(batched, context)
-    refined = refined_rules(batched, context).cache()
+    refined = settled(refined_rules(batched, context))
     return _finish(rel, params, combos, context, refined, n_attrs)
 
 
@@ -133,8 +134,8 @@ def _finish(rel, params, combos, context, refined, n_attrs) -> RuleSet:
         refined = refined.drop("rows_seen", "n_x", "n_xy", "p_rhs").join(fresh, "rule_id")
     measured = filtering.with_measures(refined, params.conviction_counts, params.noise)
     strong = filtering.filter_rules(measured, params.min_support, params.min_conviction)
-    single = filtering.drop_subsumed(strong).cache()
-    final = generalized(rel, single, params)
+    single = settled(filtering.drop_subsumed(strong))
+    final = settled(generalized(rel, single, params))
     return RuleSet(final, measured, combos, comb(n_attrs, params.combo_size), len(context.combos), context)
 
 
@@ -144,7 +145,7 @@ def generalized(rel: DataFrame, rules: DataFrame, params: DiscoveryParams) -> Da
     if params.generalization == "none":
         return base.select("rule_id", "lhs", "rhs", F.array("rule_id").alias("members"), "support", "confidence", "conviction")
     merged = generalize.generalize(rules, params.allow_rhs_wildcard)
-    named = merged.withColumn("rule_id", generalize.identity(F.col("lhs"), F.col("rhs"))).cache()
+    named = merged.withColumn("rule_id", generalize.identity(F.col("lhs"), F.col("rhs")))
     kept_alone = named.where(F.size("members") == 1)
     new = named.where(F.size("members") > 1)
     if params.generalization == "validated":
@@ -181,7 +182,7 @@ def discover_waves(rel: DataFrame, params: DiscoveryParams, wave: int = 4, mater
     back (``DataFrame.checkpoint`` by default), which also makes a run resumable
     at its last wave.
     """
-    keep = materialise or (lambda df: df.checkpoint())
+    keep = materialise or settled
     n_attrs = len(stats.attributes(rel))
     combos, context = prepare(rel, params)
     batched = stats.with_batches(rel, params.check_every, params.seed, params.order)
@@ -207,7 +208,7 @@ def discover_waves(rel: DataFrame, params: DiscoveryParams, wave: int = 4, mater
             break
     last = _upto(context, context.batches_read)
     finished = states.groupBy(*keys).cogroup(join_patterns(*tables).groupBy(*keys))
-    refined = finished.applyInPandas(refine.grouped_finish(last), refine.REFINED).cache()
+    refined = settled(finished.applyInPandas(refine.grouped_finish(last), refine.REFINED))
     return _finish(rel, params, combos, context, refined, n_attrs)
 
 

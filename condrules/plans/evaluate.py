@@ -8,6 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from condrules.operators.settle import settled
 from condrules.operators.stats import ROW, attributes
 
 # Two-tailed critical point of Student's t, nine degrees of freedom, p < .01.
@@ -146,23 +147,23 @@ def cross_validate(rel: DataFrame, methods: dict[str, Callable[[DataFrame], tupl
     from condrules.operators.detect import detect
 
     dirty, truth = inject_inconsistencies(rel, rate, seed)
-    parted, truth = with_folds(dirty, folds, seed).cache(), truth.cache()
+    parted, truth = settled(with_folds(dirty, folds, seed)), settled(truth)
     out = []
     for fold in range(used or folds):
         train = parted.where(F.col("fold") != fold).drop("fold").cache()
         test = parted.where(F.col("fold") == fold).drop("fold").cache()
-        own = truth.join(test.select(F.col(ROW).alias("row_id")), "row_id", "left_semi").cache()
+        own = settled(truth.join(test.select(F.col(ROW).alias("row_id")), "row_id", "left_semi"))
         for name, method in methods.items():
             (rules, pruned, n), seconds = timed(lambda m=method, t=train: _counted(*m(t)))
             got = score(detect(test, rules), own, unit, rules).first()
             out.append((name, rate, fold, got["precision"], got["recall"], seconds, pruned, n))
-        for df in (train, test, own):
+        for df in (train, test):
             df.unpersist()
     return out
 
 
 def _counted(rules: DataFrame, pruned: int) -> tuple[DataFrame, int, int]:
-    rules = rules.cache()
+    rules = settled(rules)
     return rules, pruned, rules.count()
 
 
