@@ -10,6 +10,8 @@ from itertools import combinations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from condrules.operators.settle import settled
+
 #: Combinations that ``against="kept"`` may bring to the driver.
 MOST_GREEDY = 1_000_000
 
@@ -38,7 +40,7 @@ def score_combinations(combos: DataFrame, strength: DataFrame, size: int) -> Dat
     The strengths, one row per pair of attributes, are broadcast and joined once
     for each edge.
     """
-    out = combos
+    out, strength = combos, settled(strength.select("a", "b", "mi_bits"))
     for i, j in _edges(size):
         edge = strength.select(
             F.col("a").alias(f"x{i}"), F.col("b").alias(f"x{j}"), F.col("mi_bits").alias(f"e{i}_{j}")

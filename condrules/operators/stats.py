@@ -20,7 +20,7 @@ from condrules.schema import MISSING
 ROW = "row_id"
 BATCH = "batch_no"
 #: From this many attributes on, contingency tables are made inside the tasks.
-WIDE = 20
+WIDE = 8
 
 
 def attributes(rel: DataFrame) -> list[str]:

@@ -538,7 +538,9 @@ def stream_stateful_counters(spark: SparkSession, d: str) -> DataFrame:
 
 
 def _preset(rel: DataFrame):
-    return PRESETS["operations" if rel.count() > 20_000 else "smoke"]
+    """The narrow relation's settings; some thirty checkpoints, however many rows."""
+    n = rel.count()
+    return PRESETS["operations"].but(check_every=max(2000, n // 30)) if n > 20_000 else PRESETS["smoke"]
 
 
 def _final(rules: DataFrame) -> DataFrame:
