@@ -27,6 +27,7 @@ import mmap
 import struct
 from collections import Counter
 from collections.abc import Iterator
+from functools import cached_property
 from itertools import chain
 
 import numpy as np
@@ -192,10 +193,6 @@ class Codec:
         self.text_of = {i: str(i) for i in rules.token_bytes}
         self.of_piece = _Memo(self._piece, MEMO // 2)
         self.of_word = _Memo(self._word, MEMO)
-        self.batch = BatchEncoder(rules, lexicon)
-        top = max(rules.token_bytes)
-        self.texts = pa.array(map(str, range(top + 1)), pa.string())
-        self.raws = pa.array([rules.token_bytes.get(i, b"") for i in range(top + 1)], pa.binary())
 
     def _piece(self, piece: str) -> tuple[int, ...]:
         data = piece.encode()
@@ -216,6 +213,21 @@ class Codec:
             return self.of_piece[" " + word[:-1]] + self.of_piece[word[-1]]
         return tuple(self._pieces(" " + word))
 
+    @cached_property
+    def batch(self) -> BatchEncoder:
+        return BatchEncoder(self.rules, self.lexicon)
+
+    @cached_property
+    def texts(self) -> pa.Array:
+        """Every id as decimal text."""
+        return pa.array(map(str, range(max(self.rules.token_bytes) + 1)), pa.string())
+
+    @cached_property
+    def raws(self) -> pa.Array:
+        """What every id stands for."""
+        known = self.rules.token_bytes
+        return pa.array([known.get(i, b"") for i in range(max(known) + 1)], pa.binary())
+
     def _told(self, ids) -> tuple[int, str, bytes]:
         """Ids as their number, their decimal list, and what they decode to."""
         return len(ids), ",".join(map(self.text_of.__getitem__, ids)), b"".join(map(self.rules.token_bytes.__getitem__, ids))
