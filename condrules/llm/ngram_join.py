@@ -3,7 +3,8 @@
 A document is the set of its distinct five-word shingles (hashed); two link when
 ``100 * |x & y| >= 80 * |x | y|``.  With the tokens of every set in one global
 order, rare first, linked sets share at least ``l`` tokens among the first
-``n - ceil(0.8 n) + l`` of each, for every ``l``.  A longer prefix costs a longer
+``n - ceil(0.8 n) + l`` of each, for every ``l`` up to the
+overlap they need, ``ceil(0.8 n)`` of the larger.  A longer prefix costs a longer
 scan of posting lists and asks for more shared tokens, so fewer pairs are
 verified; each document takes the ``l`` of least estimated cost.
 
@@ -398,7 +399,9 @@ def adaptive_links(sizes: list[int], sets: list[np.ndarray], side: list[int] | N
     reach = np.clip((n - least)[:, None] + tries - (n - own)[:, None], 0, own[:, None])
     scanned = scan[off[:-1, None] + reach] - scan[off[:-1]][:, None]
     found = np.minimum(scanned / tries, m)
-    best = np.argmin(scanned + VERIFY_COST * found * own.mean() if m else scanned, axis=1)
+    cost = scanned + VERIFY_COST * found * own.mean() if m else scanned
+    # more matches than the least overlap may not be asked for
+    best = np.argmin(np.where(tries > np.maximum(1, least)[:, None], np.inf, cost), axis=1)
     sides = None if side is None else np.array(side)
     root = list(range(m))
 

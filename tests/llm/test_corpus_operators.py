@@ -2,6 +2,8 @@
 
 import random
 
+import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -90,6 +92,52 @@ def test_adaptive_links_in_blocks():
     assert forest(cross + inner) == forest(every)
 
 
+def sets_of(texts):
+    """Shingle sets in a global order, rare first, as the join gets them."""
+    sets = ngram_join.shingle_sets(pa.array(texts, pa.string()))
+    token, df = np.unique(np.concatenate(sets), return_counts=True)
+    often = dict(zip(token.tolist(), df.tolist()))
+    shared = [[x for x in s.tolist() if often[x] > 1] for s in sets]
+    return [len(s) for s in sets], [np.array(sorted(s, key=lambda x: (often[x], x)), np.uint64) for s in shared]
+
+
+def same_components(texts):
+    sizes, sets = sets_of(texts)
+    root = list(range(len(texts)))
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in ngram_join.adaptive_links(sizes, sets):
+        root[max(find(a), find(b))] = min(find(a), find(b))
+    got = {i: (sizes[i], find(i)) for i in range(len(texts))}
+    return got == components(dict(enumerate(texts)))
+
+
+@pytest.mark.parametrize("size", range(9, 23))
+def test_links_of_windows(size):
+    words = vocabulary(60, random.Random(size))
+    assert same_components([" ".join(words[i : i + size]) for i in range(61 - size)])
+
+
+def test_links_of_short_sets_among_long():
+    draw = random.Random(12)
+    words = vocabulary(3000, draw)
+    short = words[:10]
+    group = []
+    for _ in range(100):
+        copy = short + words[10:110]
+        copy[draw.randrange(20, 110)] = draw.choice(words)
+        group.append(" ".join(copy))
+    pairs = []
+    for n in range(9, 23):
+        own = draw.choices(words, k=n)
+        pairs += [" ".join(own), " ".join(own[:-1]), " ".join(own[1:])]
+    assert same_components([" ".join(short), " ".join(short[:-1]), *group, *pairs])
+
+
 def test_components_of_edges(spark):
     edges = [(i, i + 1) for i in range(1, 30)] + [(50, 40), (41, 50), (60, 60)]
     got = {r["node"]: r["component"] for r in connected_components(spark.createDataFrame(edges, "u long, v long")).collect()}
