@@ -4,10 +4,16 @@ Tokens are lower-cased words without punctuation at their ends.  A *seed* is a
 fixed mask over a stretch of tokens that looks at some positions and ignores the
 others, so a substituted token between them changes nothing.  All seeds of the
 benchmark are hashed; a document's seeds are joined with them by hash; around a
-hit, document and item are laid on each other at the hit's offset and the best
-stretch is taken, a substitution costing as much as four matches.  A stretch of
-``MIN_TOKENS`` matching tokens (of the whole item, if it is shorter) is an
-overlap.
+hit, document and item are laid on each other at the hit's offset.  They overlap
+if ``PERCENT`` of the item's tokens match, or if the best stretch, in which a
+substitution costs as much as two matches, has ``MIN_TOKENS`` matching tokens.
+
+Besides three masks over 13 tokens, windows are hashed: of a whole item up to
+``LONGEST`` tokens, and of every ``LONGEST`` tokens of a longer one.  Positions of
+a window fall into ``PARTS`` parts and each mask leaves out as many parts as
+tokens may differ, so a window of which ``PERCENT`` match is always hit; its
+other tokens may be substituted or lie beyond the document's ends.  Longer
+stretches that are thinner in each of their windows are hit by chance only.
 
 The benchmark is read in blocks of at most ``BLOCK_CHARS`` characters, each of
 which is broadcast; a larger benchmark takes more passes, never a larger
@@ -15,16 +21,16 @@ broadcast.  Documents are never shuffled.  Only stretches in which every token
 looked at belongs to the benchmark's vocabulary are hashed.
 
 Defined results: null texts and items have no tokens; items under ``SHORTEST``
-tokens are too short to be evidence and match nothing; items shorter than a
-mask are sought as a whole; of equal overlaps with one item the first in the
-document is reported; repeated items are reported each; repeated documents
-likewise; an empty benchmark leaves all documents; an empty table gives an
-empty result; other columns are passed through by ``clean``.
+tokens are too short to be evidence and match nothing; of equal overlaps with
+one item the first in the document is reported; repeated items are reported
+each; repeated documents likewise; an empty benchmark leaves all documents; an
+empty table gives an empty result; other columns are passed through by ``clean``.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -43,7 +49,14 @@ MASKS = (
 SPAN = 1 + max(map(max, MASKS))
 SHORTEST = 5
 MIN_TOKENS = 13
-PENALTY = 4
+#: Share of an item, as a fraction of 100, that is an overlap.
+PERCENT = 80
+PENALTY = 2
+#: Tokens of the longest window, and the parts its positions fall into.
+LONGEST = 16
+PARTS = 5
+#: Unknown tokens between two texts, more than a window may lack.
+GAP = 4
 BLOCK_CHARS = 16 << 20
 #: Bytes of text that are compared at once.
 SLICE = 8 << 20
@@ -68,6 +81,16 @@ def _hash(ids: np.ndarray, starts: np.ndarray, mask: tuple[int, ...], salt: int)
     return (h ^ (h >> _U(33))) * _U(0xD6E8FEB86659FD93)
 
 
+def needed(n: int) -> int:
+    """Matching tokens that make an overlap with an item of ``n``."""
+    return -(-PERCENT * n // 100)
+
+
+def window_masks(n: int) -> list[tuple[int, ...]]:
+    """Masks over ``n`` tokens, one of which misses any ``n - needed(n)`` of them."""
+    return [tuple(o for o in range(n) if o % PARTS not in gone) for gone in combinations(range(PARTS), n - needed(n))]
+
+
 class SeedIndex:
     """Hashed seeds of one block of the benchmark."""
 
@@ -79,14 +102,15 @@ class SeedIndex:
         ends = np.cumsum(np.bincount(owner, minlength=len(items))) if len(items) else np.empty(0, int)
         self.item_ids = [i for i, _ in items]
         self.tokens = np.split(ids, ends[:-1]) if len(items) else []
-        shorter = {len(t) for t in self.tokens if SHORTEST <= len(t) < SPAN}
-        self.masks = [*MASKS, *(tuple(range(n)) for n in sorted(shorter))]
+        windows = sorted({min(len(t), LONGEST) for t in self.tokens if len(t) >= SHORTEST})
+        # the window of each mask, or 0
+        self.masks = [*((mask, 0) for mask in MASKS), *((mask, n) for n in windows for mask in window_masks(n))]
         hashes, items_at, places = [], [], []
         for i, t in enumerate(self.tokens):
-            for m, mask in enumerate(self.masks):
-                fits = len(t) >= SPAN if m < len(MASKS) else len(t) == len(mask)
+            for m, (mask, window) in enumerate(self.masks):
+                fits = min(len(t), LONGEST) == window if window else len(t) >= SPAN
                 if fits:
-                    starts = np.arange(len(t) - max(mask))
+                    starts = np.arange(len(t) - (window or max(mask) + 1) + 1)
                     hashes.append(_hash(t, starts, mask, m))
                     items_at.append(np.full(len(starts), i))
                     places.append(starts)
@@ -102,24 +126,43 @@ class SeedIndex:
         found = pc.index_in(flat, self.vocabulary)
         ids = pc.fill_null(found, -1).to_numpy(zero_copy_only=False).astype(np.int32) + 1
         known = ids > 0
-        diagonals: set[tuple[int, int, int]] = set()
-        for m, mask in enumerate(self.masks):
-            size = len(ids) - max(mask)
-            if size <= 0:
-                continue
-            every = owner[:size] == owner[max(mask) :]
-            for o in mask:
-                every &= known[o : o + size]
-            starts = np.flatnonzero(every)
-            seeds = _hash(ids, starts, mask, m)
+        # with unknown tokens around each text, for windows that reach over its ends
+        before = GAP * (owner + 1)
+        padded = np.zeros(len(ids) + GAP * (len(texts) + 1), np.int32)
+        padded[np.arange(len(ids)) + before] = ids
+        padded_owner = np.zeros(len(padded), np.int64)
+        padded_owner[np.arange(len(ids)) + before] = owner
+        filled = np.concatenate([[0], np.cumsum(padded > 0)])
+        near: dict[int, np.ndarray] = {}
+        diagonals = [np.empty((0, 3), np.int64)]
+        for m, (mask, window) in enumerate(self.masks):
+            if window:
+                if window not in near:
+                    near[window] = np.flatnonzero(filled[window:] - filled[:-window] >= needed(window))
+                starts = near[window]
+                every = padded[starts + mask[0]] > 0
+                for o in mask[1:]:
+                    every &= padded[starts + o] > 0
+                starts = starts[every]
+                seeds = _hash(padded, starts, mask, m)
+                text = padded_owner[starts + window // 2]
+                starts = starts - GAP * (text + 1)
+            else:
+                size = max(0, len(ids) - max(mask))
+                every = owner[:size] == owner[max(mask) :]
+                for o in mask:
+                    every &= known[o : o + size]
+                starts = np.flatnonzero(every)
+                seeds = _hash(ids, starts, mask, m)
+                text = owner[starts]
             low = np.searchsorted(self.hashes, seeds, "left")
-            high = np.searchsorted(self.hashes, seeds, "right")
-            for h in np.flatnonzero(high > low).tolist():
-                for e in range(low[h], high[h]):
-                    diagonals.add((int(owner[starts[h]]), int(self.items[e]), int(starts[h] - self.places[e])))
+            times = np.searchsorted(self.hashes, seeds, "right") - low
+            h = np.repeat(np.arange(len(seeds)), times)
+            e = np.repeat(low - np.cumsum(times) + times, times) + np.arange(len(h))
+            diagonals.append(np.unique(np.column_stack([text[h], self.items[e], starts[h] - self.places[e]]), axis=0))
         ends = np.searchsorted(owner, np.arange(len(texts) + 1))
         best: dict[tuple[int, int], tuple[int, int, int]] = {}
-        for text, item, shift in sorted(diagonals):
+        for text, item, shift in np.unique(np.concatenate(diagonals), axis=0).tolist():
             got = self._stretch(ids, int(ends[text]), int(ends[text + 1]), item, shift)
             if got and got[0] > best.get((text, item), (0,))[0]:
                 best[text, item] = got
@@ -130,13 +173,17 @@ class SeedIndex:
         own = self.tokens[item]
         a, b = max(start, shift), min(stop, shift + len(own))
         same = ids[a:b] == own[a - shift : b - shift]
-        score = np.concatenate([[0], np.cumsum(np.where(same, 1, -PENALTY))])
-        gain = score - np.minimum.accumulate(score)
-        last = int(np.argmax(gain))
-        first = int(np.argmin(score[: last + 1]))
+        if same.sum() >= needed(len(own)):
+            hit = np.flatnonzero(same)
+            first, last = int(hit[0]), int(hit[-1]) + 1
+        else:
+            score = np.concatenate([[0], np.cumsum(np.where(same, 1, -PENALTY))])
+            gain = score - np.minimum.accumulate(score)
+            last = int(np.argmax(gain))
+            first = int(np.argmin(score[: last + 1]))
+            if same[first:last].sum() < MIN_TOKENS:
+                return None
         matches = int(same[first:last].sum())
-        if matches < min(MIN_TOKENS, len(own)):
-            return None
         return matches, last - first - matches, a + first - start
 
 

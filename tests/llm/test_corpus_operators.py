@@ -219,6 +219,35 @@ def test_decontamination(spark):
     assert decontam.overlaps(docs.where("false"), benchmark).count() == 0
 
 
+@pytest.mark.parametrize("n, substituted", [(5, 1), (8, 1), (9, 1), (11, 2), (12, 2), (13, 1), (13, 2), (14, 2), (16, 2), (16, 3), (20, 3)])
+def test_substituted_passages(n, substituted):
+    draw = random.Random(n)
+    words = vocabulary(3000, draw)
+    item = draw.choices(words, k=n)
+    index = decontam.SeedIndex([(7, " ".join(item))])
+    texts, want, filler = [], [], []
+    for i in range(200):
+        own = list(item)
+        for at in draw.sample(range(n), substituted):
+            own[at] = "other"
+        around = [draw.choices(words, k=draw.choice([0, 1, 20])) for _ in range(2)]
+        texts.append(" ".join(around[0] + own + around[1]))
+        want.append((i, 7, n - substituted))
+        filler.append(" ".join(draw.choices(words, k=60)))
+    assert [o[:3] for o in index.overlaps(pa.array(texts))] == want
+    assert index.overlaps(pa.array(filler)) == []
+    # tokens missing at the ends of a text count like substituted ones
+    cut = [" ".join(item[substituted:]), " ".join(item[: n - substituted])]
+    assert [o[:3] for o in index.overlaps(pa.array(cut))] == [(0, 7, n - substituted), (1, 7, n - substituted)]
+
+
+def test_every_fifth_token_substituted():
+    words = vocabulary(40, random.Random(1))
+    swapped = ["other" if i % 5 == 4 else w for i, w in enumerate(words)]
+    got = decontam.SeedIndex([(1, " ".join(words))]).overlaps(pa.array([" ".join(swapped)]))
+    assert [o[:4] for o in got] == [(0, 1, 32, 7)]
+
+
 def test_decontamination_in_blocks(spark, monkeypatch):
     draw = random.Random(2)
     words = vocabulary(500, draw)
