@@ -537,10 +537,8 @@ def stream_stateful_counters(spark: SparkSession, d: str) -> DataFrame:
 # ---- whole discoveries ------------------------------------------------------
 
 
-def _preset(rel: DataFrame):
-    """The narrow relation's settings; some thirty checkpoints, however many rows."""
-    n = rel.count()
-    return PRESETS["operations"].but(check_every=max(2000, n // 30)) if n > 20_000 else PRESETS["smoke"]
+#: The narrow relation's settings, the same at every size.
+_NARROW = PRESETS["operations"]
 
 
 def _final(rules: DataFrame) -> DataFrame:
@@ -553,25 +551,25 @@ def _final(rules: DataFrame) -> DataFrame:
 @query("discover_main")
 def discover_main(spark: SparkSession, d: str) -> DataFrame:
     rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _preset(rel)).rules)
+    return _final(discover(rel, _NARROW).rules)
 
 
 @query("discover_nostable")
 def discover_nostable(spark: SparkSession, d: str) -> DataFrame:
     rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _preset(rel).but(stability_threshold=None)).rules)
+    return _final(discover(rel, _NARROW.but(stability_threshold=None)).rules)
 
 
 @query("discover_raw_conviction")
 def discover_raw_conviction(spark: SparkSession, d: str) -> DataFrame:
     rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _preset(rel).but(conviction_counts="raw")).rules)
+    return _final(discover(rel, _NARROW.but(conviction_counts="raw")).rules)
 
 
 @query("discover_literal_generalization")
 def discover_literal(spark: SparkSession, d: str) -> DataFrame:
     rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _preset(rel).but(conviction_counts="raw", generalization="literal")).rules)
+    return _final(discover(rel, _NARROW.but(conviction_counts="raw", generalization="literal")).rules)
 
 
 @query("discover_waves")
@@ -583,7 +581,7 @@ def discover_in_waves(spark: SparkSession, d: str) -> DataFrame:
         df.write.parquet(path)
         return spark.read.parquet(path)
 
-    return _final(discover_waves(rel, _preset(rel), wave=10, materialise=keep).rules)
+    return _final(discover_waves(rel, _NARROW, wave=10, materialise=keep).rules)
 
 
 @query("discover_turn_role")

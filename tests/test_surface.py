@@ -10,7 +10,9 @@ from condrules.operators.detect import apply_repairs, detect, suggest_repairs
 from condrules.params import PRESETS, for_rate
 from condrules.plans import catalog, evaluate, export
 from condrules.plans.discover import discover
+from condrules.queries import surface
 from condrules.queries.core import customers
+from condrules.registry import queries
 from condrules.sources import io
 from condrules.sources import workloads as W
 from condrules.streaming import incremental, monitor
@@ -96,6 +98,22 @@ def test_cross_validation_favours_refinement(spark, sf):
     assert rows["main"][6] > 0.95 * 495
 
 
+@pytest.mark.parametrize("size", ["sf0.001", "sf0.1"])
+@pytest.mark.parametrize("name", ["main", "nostable", "raw_conviction", "literal_generalization", "waves"])
+def test_checkpoints_do_not_follow_size(spark, sf, monkeypatch, name, size):
+    seen = []
+
+    def stop(rel, params, **_):
+        seen.append(params.check_every)
+        raise InterruptedError
+
+    monkeypatch.setattr(surface, "discover", stop)
+    monkeypatch.setattr(surface, "discover_waves", stop)
+    with pytest.raises(InterruptedError):
+        queries()[f"discover_{name}"](spark, sf.replace("sf0.001", size))
+    assert seen == [2000]
+
+
 def test_lattice_levels(spark, sf):
     rel = W.flat12(spark, sf).select("row_id", "c_nation", "c_region", "l_linestatus").cache()
     rules = lattice.lattice_discover(rel, 0.03, 5.0, 0.0, 3).collect()
