@@ -2,14 +2,12 @@
 
 from __future__ import annotations
 
-from itertools import combinations
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from condrules.functions import checks
-from condrules.operators.stats import attributes
-from condrules.schema import item
+from condrules.operators.stats import attributes, pair_counts, value_counts
+from condrules.schema import MISSING, item
 
 
 def fd_error(rel: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
@@ -31,18 +29,15 @@ def association_rules(rel: DataFrame, min_support: float, min_confidence: float)
 
 
 def association_pairs(rel: DataFrame, min_support: float, min_confidence: float) -> DataFrame:
-    """``lhs, rhs, n_x, n_xy`` of rules between two single conditions."""
+    """``lhs, rhs, n_x, n_xy`` of rules between two single conditions: one scan."""
     total = rel.count()
-    out = None
-    for a, b in combinations(attributes(rel), 2):
-        cells = rel.groupBy(F.col(f"`{a}`").alias("x"), F.col(f"`{b}`").alias("y")).agg(F.count(F.lit(1)).alias("n_xy"))
-        for p, q, v, w in ((a, b, "x", "y"), (b, a, "y", "x")):
-            sums = cells.groupBy(v).agg(F.sum("n_xy").alias("n_x"))
-            part = cells.join(sums, v).select(
-                F.concat(F.lit(f"{p}="), F.col(v)).alias("lhs"), F.concat(F.lit(f"{q}="), F.col(w)).alias("rhs"), "n_x", "n_xy"
-            )
-            out = part if out is None else out.unionByName(part)
-    return out.where((F.col("n_xy") >= min_support * total) & (F.col("n_xy") >= min_confidence * F.col("n_x")))
+    cells = pair_counts(rel).where((F.col("va") != MISSING) & (F.col("vb") != MISSING) & (F.col("n") >= min_support * total))
+    text = lambda attr, value: F.concat(attr, F.lit("="), value)
+    both = cells.select(text(F.col("a"), F.col("va")).alias("p"), text(F.col("b"), F.col("vb")).alias("q"), "n")
+    turned = both.select("p", "q", "n").unionByName(both.select(F.col("q").alias("p"), F.col("p").alias("q"), "n"))
+    singles = value_counts(rel).select(text(F.col("attr"), F.col("value")).alias("p"), F.col("n").alias("n_x"))
+    joined = turned.join(singles, "p").select(F.col("p").alias("lhs"), F.col("q").alias("rhs"), "n_x", F.col("n").alias("n_xy"))
+    return joined.where(F.col("n_xy") >= min_confidence * F.col("n_x"))
 
 
 def tableau_for_fd(rel: DataFrame, lhs: list[str], rhs: str, min_support: float, min_confidence: float) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from condrules.operators.counts import Constants, item_counts
+from condrules.operators.stats import BATCH
 from condrules.schema import item
 
 
@@ -36,21 +38,20 @@ def instantiate(templates: DataFrame, frequent: DataFrame, size: int) -> DataFra
     return out.select("rank", lhs.alias("lhs"), item(F.col("rhs_attr"), F.col("rhs_value")).alias("rhs"))
 
 
-def observed(rel: DataFrame, templates: list[tuple[int, list[str], str]], frequent: DataFrame) -> DataFrame:
-    """Only the combinations of frequent constants that some row has."""
-    out = None
-    for rank, lhs_attrs, rhs_attr in templates:
-        attrs = [*lhs_attrs, rhs_attr]
-        found = rel.select(*[F.col(f"`{a}`") for a in attrs]).distinct()
-        for a in attrs:
-            own = frequent.where(F.col("attr") == a).select(F.col("value").alias(a))
-            found = found.join(F.broadcast(own), a, "left_semi")
-        lhs = F.array(*[item(F.lit(a), F.col(f"`{a}`")) for a in lhs_attrs])
-        rows = found.select(
-            F.lit(rank).cast("long").alias("rank"), lhs.alias("lhs"), item(F.lit(rhs_attr), F.col(f"`{rhs_attr}`")).alias("rhs")
-        )
-        out = rows if out is None else out.unionByName(rows)
-    return out
+def observed(rel: DataFrame, combos: list[tuple[int, list[str]]], frequent: dict[str, list[str]]) -> DataFrame:
+    """``rank, lhs, rhs``: only the combinations of frequent constants that some row has.
+
+    One scan: the cells of all combinations, each turned into its rules.
+    """
+    size = len(combos[0][1])
+    constants = Constants(frequent, size)
+    found = item_counts(rel.withColumn(BATCH, F.lit(1)), [c for _, c in combos], constants)
+    whole = found.where(constants.part(F.col("key"), size - 1) > 0).select("key")
+    conditions = constants.described(F.col("key"), size)
+    rows = whole.select(conditions.alias("__all")).withColumn("__attrs", F.transform("__all", lambda x: x["attr"]))
+    ranks = rel.sparkSession.createDataFrame(combos, "rank long, __attrs array<string>")
+    turned = rows.join(F.broadcast(ranks), "__attrs").select("rank", "__all", F.posexplode("__all").alias("at", "rhs"))
+    return turned.select("rank", F.filter("__all", lambda x: x["attr"] != F.col("rhs.attr")).alias("lhs"), "rhs")
 
 
 def order_candidates(candidates: DataFrame) -> DataFrame:

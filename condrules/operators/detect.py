@@ -5,97 +5,79 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from condrules.operators.filtering import rules_of, templates
+from condrules.operators.filtering import Template, keyed_rules, laid_out, measure_on, small, target_of, templates
 from condrules.operators.settle import settled
 from condrules.operators.stats import ROW
 from condrules.schema import one_text, text_of
 
 VIOLATION = "row_id long, rule_id string, attr string, observed string, expected string"
-#: Rules above this many are joined by shuffle instead of broadcast.
-BROADCAST_RULES = 100_000
-
-
-def _small(rules: DataFrame, n: int) -> DataFrame:
-    return F.broadcast(rules) if n <= BROADCAST_RULES else rules
 
 
 def detect(rel: DataFrame, rules: DataFrame) -> DataFrame:
     """``row_id, rule_id, attr, observed, expected`` of every violated rule.
 
-    One equi join for each template of constant rules (their number is checked
-    before they are broadcast).  Rules with an open consequent compare the rows
+    One scan and one equi join, whatever the templates; the rules are broadcast
+    while their number allows it.  Rules with an open consequent compare the rows
     of each antecedent with their majority.
     """
     rules = settled(rules.select("rule_id", "lhs", "rhs"))
     n = rules.count()
-    out = rel.sparkSession.createDataFrame([], VIOLATION)
-    for fixed, target, wild in templates(rules):
-        own = rules_of(rules, fixed, target, wild)
-        found = _variable(rel, own, fixed, target) if wild else _constant(rel, own, fixed, target, n)
-        out = out.unionByName(found)
-    return out
-
-
-def _sides(rel: DataFrame, fixed: list[str], target: str) -> DataFrame:
-    values = [F.col(f"`{a}`").alias(f"v{i}") for i, a in enumerate(fixed)]
-    return rel.select(F.col(ROW).cast("long").alias("row_id"), *values, F.col(f"`{target}`").alias("observed"))
-
-
-def _constant(rel: DataFrame, own: DataFrame, fixed: list[str], target: str, n: int) -> DataFrame:
-    keys = [f"v{i}" for i in range(len(fixed))]
-    named = _small(own.select("rule_id", *keys, F.col("y_value").alias("expected")), n)
-    rows = _sides(rel, fixed, target)
-    joined = rows.join(named, keys) if keys else rows.join(named, F.col("observed") != F.col("expected"))
-    return joined.where(F.col("observed").isNull() | (F.col("observed") != F.col("expected"))).select(
-        "row_id", "rule_id", F.lit(target).alias("attr"), "observed", "expected"
-    )
+    if not n:
+        return rel.sparkSession.createDataFrame([], VIOLATION)
+    found = None
+    for wild, part in ((False, _constant), (True, _variable)):
+        own = rules.where(F.col("rhs.is_wild") == wild)
+        kinds = templates(own)
+        if kinds:
+            out = part(rel.withColumn("row_id", F.col(ROW).cast("long")), keyed_rules(own, kinds), kinds, n)
+            found = out if found is None else found.unionByName(out)
+    return found
+
+
+def _unlike(rows: DataFrame, kinds: list[Template]) -> DataFrame:
+    differs = F.col("observed").isNull() | (F.col("observed") != F.col("expected"))
+    return rows.where(differs).select("row_id", "rule_id", target_of(kinds, F.col("template")).alias("attr"), "observed", "expected")
+
 
+def _constant(rel: DataFrame, keyed: DataFrame, kinds: list[Template], n: int) -> DataFrame:
+    named = small(keyed.select("template", "fixed", "rule_id", F.col("rhs.value").alias("expected")), n)
+    return _unlike(laid_out(rel, kinds, ["row_id"]).join(named, ["template", "fixed"]), kinds)
 
-def _variable(rel: DataFrame, own: DataFrame, fixed: list[str], target: str) -> DataFrame:
+
+def _variable(rel: DataFrame, keyed: DataFrame, kinds: list[Template], n: int) -> DataFrame:
     """Minority values under each antecedent of rules with an open consequent."""
-    wild = F.array_sort(F.transform(F.filter("lhs", lambda x: x["is_wild"]), lambda x: x["attr"]))
-    kinds = [r["wild"] for r in own.select(wild.alias("wild")).distinct().collect()]
-    out = None
-    for open_attrs in kinds:
-        attrs = [*fixed, *open_attrs]
-        keys = [f"v{i}" for i in range(len(attrs))]
-        part = own.where(wild == F.array(*[F.lit(a) for a in open_attrs]).cast("array<string>"))
-        part = part.select("rule_id", *[f"v{i}" for i in range(len(fixed))])
-        rows = _sides(rel, attrs, target)
-        for k in keys:
-            rows = rows.where(F.col(k).isNotNull())
-        counts = rows.groupBy(*keys, "observed").agg(F.count(F.lit(1)).alias("c"))
-        best = counts.where(F.col("observed").isNotNull()).groupBy(*keys).agg(
-            F.max(F.struct("c", F.col("observed").alias("v"))).alias("top")
-        )
-        expected = best.select(*keys, F.col("top.v").alias("expected"))
-        same = [f"v{i}" for i in range(len(fixed))]
-        joined = rows.join(expected, keys)
-        joined = joined.join(F.broadcast(part), same) if same else joined.join(F.broadcast(part))
-        found = joined.where(F.col("observed").isNull() | (F.col("observed") != F.col("expected"))).select(
-            "row_id", "rule_id", F.lit(target).alias("attr"), "observed", "expected"
-        )
-        out = found if out is None else out.unionByName(found)
-    return out
+    named = small(keyed.select("template", "fixed", "rule_id"), n)
+    rows = laid_out(rel, kinds, ["row_id"]).join(small(named.select("template", "fixed").distinct(), n), ["template", "fixed"], "left_semi")
+    group = ["template", "fixed", "opened"]
+    counts = rows.where(F.col("observed").isNotNull()).groupBy(*group, "observed").agg(F.count(F.lit(1)).alias("c"))
+    best = counts.groupBy(*group).agg(F.max(F.struct("c", F.col("observed").alias("v"))).alias("top"))
+    expected = best.select(*group, F.col("top.v").alias("expected"))
+    return _unlike(rows.join(expected, group).join(named, ["template", "fixed"]), kinds)
 
 
 def classify(rel: DataFrame, rules: DataFrame) -> DataFrame:
-    """``row_id, rule_id, class`` of every row under every rule, as worked out for review.
+    """``row_id, rule_id, class`` of the rows that meet an antecedent of a constant rule.
 
-    Rows that match an antecedent come from the template joins; all others are
-    irrelevant and are only counted by ``class_counts``.
+    All other rows are irrelevant to the rule; ``class_counts`` has their number.
     """
-    out = None
-    for fixed, target, wild in templates(rules):
-        if wild:
-            continue
-        keys = [f"v{i}" for i in range(len(fixed))]
-        own = rules_of(rules, fixed, target, wild)
-        joined = _sides(rel, fixed, target).join(F.broadcast(own.select("rule_id", *keys, "y_value")), keys)
-        same = F.coalesce(F.col("observed") == F.col("y_value"), F.lit(False))
-        part = joined.select("row_id", "rule_id", F.when(same, "consistent").otherwise("inconsistent").alias("class"))
-        out = part if out is None else out.unionByName(part)
-    return out
+    own = settled(rules.where(~F.col("rhs.is_wild")).select("rule_id", "lhs", "rhs"))
+    kinds, n = templates(own), own.count()
+    joined = laid_out(rel, kinds, [ROW]).join(small(keyed_rules(own, kinds), n), ["template", "fixed"])
+    same = F.coalesce(F.col("observed") == F.col("rhs.value"), F.lit(False))
+    return joined.select(
+        F.col(ROW).cast("long").alias("row_id"), "rule_id", F.when(same, "consistent").otherwise("inconsistent").alias("class")
+    )
+
+
+def class_counts(rel: DataFrame, rules: DataFrame) -> DataFrame:
+    """``rule_id, class, n`` for all three classes of rows."""
+    n_x, n_xy = F.col("n_x"), F.col("n_xy")
+    each = F.array(
+        F.struct(F.lit("consistent").alias("class"), n_xy.alias("n")),
+        F.struct(F.lit("inconsistent").alias("class"), (n_x - n_xy).alias("n")),
+        F.struct(F.lit("irrelevant").alias("class"), (F.col("n") - n_x).alias("n")),
+    )
+    return measure_on(rel, rules).select("rule_id", F.inline(each))
 
 
 def suggest_repairs(rel: DataFrame, rules: DataFrame, violations: DataFrame) -> DataFrame:
@@ -104,7 +86,7 @@ def suggest_repairs(rel: DataFrame, rules: DataFrame, violations: DataFrame) ->
     A rule's vote weighs its conviction, an infinite one as much as 1000.
     """
     weight = F.coalesce(F.col("conviction"), F.lit(1000.0)) if "conviction" in rules.columns else F.lit(1.0)
-    weighed = violations.join(F.broadcast(rules.select("rule_id", weight.alias("w"))), "rule_id")
+    weighed = violations.join(rules.select("rule_id", weight.alias("w")), "rule_id")
     votes = weighed.groupBy("row_id", "attr", "observed", "expected").agg(
         F.count(F.lit(1)).alias("votes"), F.round(F.sum("w"), 6).alias("weight")
     )
@@ -115,14 +97,14 @@ def suggest_repairs(rel: DataFrame, rules: DataFrame, violations: DataFrame) ->
 
 
 def apply_repairs(rel: DataFrame, repairs: DataFrame) -> DataFrame:
-    """The relation with suggested values put in."""
-    attrs = [r["attr"] for r in repairs.select("attr").distinct().collect()]
-    wide = repairs.groupBy("row_id").pivot("attr", attrs).agg(F.first("suggested"))
-    named = wide.select(F.col("row_id").alias("__row"), *[F.col(f"`{a}`").alias(f"__{i}") for i, a in enumerate(attrs)])
-    joined = rel.join(named, rel[ROW] == F.col("__row"), "left")
-    place = {a: i for i, a in enumerate(attrs)}
+    """The relation with suggested values put in: one row of changes for each repaired row."""
+    pair = F.struct(F.col("attr").alias("key"), F.col("suggested").alias("value"))
+    changes = repairs.groupBy(F.col("row_id").alias("__row")).agg(F.map_from_entries(F.collect_list(pair)).alias("__new"))
+    joined = rel.join(changes, rel[ROW] == F.col("__row"), "left")
+    named = repairs.select("attr").distinct().collect()
+    fixed = {r["attr"] for r in named}
     return joined.select(
-        *[F.coalesce(F.col(f"__{place[c]}"), F.col(c)).alias(c) if c in place else F.col(f"`{c}`") for c in rel.columns]
+        *[F.coalesce(F.col("__new")[c], F.col(f"`{c}`")).alias(c) if c in fixed else F.col(f"`{c}`") for c in rel.columns]
     )
 
 

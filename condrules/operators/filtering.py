@@ -2,12 +2,15 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from dataclasses import dataclass
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from condrules.functions import checks
 from condrules.operators.settle import settled
-from condrules.schema import one_text, text_of
+from condrules.operators.stats import value_counts
+from condrules.schema import literal_list, one_text, text_of
 
 
 def with_measures(rules: DataFrame, counts: str = "live", noise: float = 0.0) -> DataFrame:
@@ -69,53 +72,103 @@ def drop_subsumed(rules: DataFrame) -> DataFrame:
 def measure_on(rel: DataFrame, rules: DataFrame) -> DataFrame:
     """``rule_id, n, n_x, n_xy, n_y`` of rules, also with wildcards, over a relation.
 
-    Rules are taken by template, the attributes they fix.  For each template the
-    relation is counted by these attributes and its consequent, and the counts
-    are joined with the template's rules by value.
+    One scan: every row is laid out once for each template of the rules and
+    joined with them by the values it fixes.
     """
     total, rules = rel.count(), settled(rules.select("rule_id", "lhs", "rhs"))
-    out = None
-    for fixed, target, wild in templates(rules):
-        keyed = rules_of(rules, fixed, target, wild)
-        group = [F.col(f"`{a}`").alias(f"v{i}") for i, a in enumerate(fixed)]
-        counted = rel.select(*group, F.col(f"`{target}`").alias("y")).groupBy(*[f"v{i}" for i in range(len(fixed))], "y")
-        cells = counted.agg(F.count(F.lit(1)).alias("c"))
-        keys = [f"v{i}" for i in range(len(fixed))]
-        joined = keyed.join(cells, keys, "left") if keys else keyed.join(cells)
-        hit = F.lit(True) if wild else F.col("y") == F.col("y_value")
-        part = joined.groupBy("rule_id").agg(
-            F.coalesce(F.sum("c"), F.lit(0)).alias("n_x"), F.coalesce(F.sum(F.when(hit, F.col("c"))), F.lit(0)).alias("n_xy")
-        )
-        if wild:
-            part = part.withColumn("n_y", F.lit(total).cast("long"))
-        else:
-            values = rel.groupBy(F.col(f"`{target}`").alias("y_value")).agg(F.count(F.lit(1)).alias("n_y"))
-            part = part.join(keyed.select("rule_id", "y_value"), "rule_id").join(values, "y_value", "left").drop("y_value")
-        part = part.select("rule_id", F.lit(total).cast("long").alias("n"), "n_x", "n_xy", F.coalesce("n_y", F.lit(0)).alias("n_y"))
-        out = part if out is None else out.unionByName(part)
-    if out is None:
+    count = rules.count()
+    if not count:
         return rel.sparkSession.createDataFrame([], "rule_id string, n long, n_x long, n_xy long, n_y long")
-    return out
+    kinds = templates(rules)
+    keyed = keyed_rules(rules, kinds)
+    joined = laid_out(rel, kinds).join(small(keyed, count), ["template", "fixed"])
+    hit = F.col("rhs.is_wild") | (F.col("observed") == F.col("rhs.value"))
+    sums = joined.groupBy("rule_id").agg(F.count(F.lit(1)).alias("n_x"), F.count(F.when(hit, 1)).alias("n_xy"))
+    targets = sorted({k.target for k in kinds})
+    values = value_counts(rel, targets).select("attr", "value", F.col("n").alias("n_y"))
+    asked = rules.select("rule_id", F.col("rhs.attr").alias("attr"), F.col("rhs.value").alias("value"), F.col("rhs.is_wild").alias("open"))
+    met = asked.join(values, ["attr", "value"], "left").select(
+        "rule_id", F.when(F.col("open"), F.lit(total)).otherwise(F.coalesce("n_y", F.lit(0))).cast("long").alias("n_y")
+    )
+    zero = lambda c: F.coalesce(c, F.lit(0)).alias(c)
+    return met.join(sums, "rule_id", "left").select(
+        "rule_id", F.lit(total).cast("long").alias("n"), zero("n_x"), zero("n_xy"), "n_y"
+    )
 
 
-def templates(rules: DataFrame) -> list[tuple[list[str], str, bool]]:
-    """Attributes fixed by antecedents, consequent attribute, and whether it is open.
+# ---- templates: what rules read ----------------------------------------------
 
-    Their number is bounded by the attributes, not by the rules.
-    """
-    fixed = F.transform(F.filter("lhs", lambda x: ~x["is_wild"]), lambda x: x["attr"])
-    rows = rules.select(fixed.alias("fixed"), "rhs.attr", "rhs.is_wild").distinct().collect()
-    return sorted((sorted(r["fixed"]), r["attr"], r["is_wild"]) for r in rows)
+#: Rules above this many are joined by shuffle instead of broadcast.
+BROADCAST_RULES = 100_000
+
+
+def small(rules: DataFrame, n: int) -> DataFrame:
+    """Rules to be broadcast while there are few enough of them."""
+    return F.broadcast(rules) if n <= BROADCAST_RULES else rules
+
+
+@dataclass(frozen=True, order=True)
+class Template:
+    """Attributes that an antecedent fixes, those it leaves open, and the consequent."""
 
+    fixed: tuple[str, ...]
+    target: str
+    wild: bool
+    opened: tuple[str, ...] = ()
 
-def rules_of(rules: DataFrame, fixed: list[str], target: str, wild: bool) -> DataFrame:
-    """One template's rules: ``rule_id, v0 .. vk, y_value, lhs, rhs``."""
-    constants = F.filter("lhs", lambda x: ~x["is_wild"])
-    same = F.array_sort(F.transform(constants, lambda x: x["attr"])) == F.array(*[F.lit(a) for a in fixed]).cast("array<string>")
-    own = rules.where(same & (F.col("rhs.attr") == target) & (F.col("rhs.is_wild") == wild))
-    values = [F.filter("lhs", _named(a))[0]["value"].alias(f"v{i}") for i, a in enumerate(fixed)]
-    return own.select("rule_id", *values, F.col("rhs.value").alias("y_value"), "lhs", "rhs")
 
+def _attrs(lhs: Column, wild: bool) -> Column:
+    return F.array_sort(F.transform(F.filter(lhs, lambda x: x["is_wild"] == F.lit(wild)), lambda x: x["attr"]))
 
-def _named(attr: str):
-    return lambda x: (x["attr"] == attr) & ~x["is_wild"]
+
+def templates(rules: DataFrame) -> list[Template]:
+    """What the rules read; their number is bounded by the attributes, not by the rules."""
+    lhs = F.col("lhs")
+    opened = F.when(F.col("rhs.is_wild"), _attrs(lhs, True)).otherwise(F.array().cast("array<string>"))
+    rows = rules.select(_attrs(lhs, False).alias("fixed"), "rhs.attr", "rhs.is_wild", opened.alias("opened")).distinct().collect()
+    return sorted(Template(tuple(r["fixed"]), r["attr"], r["is_wild"], tuple(r["opened"])) for r in rows)
+
+
+def keyed_rules(rules: DataFrame, kinds: list[Template]) -> DataFrame:
+    """``template, fixed, rule_id, rhs``: the number of a rule's template and its constants."""
+    lhs = F.col("lhs")
+    rows = [(i, list(k.fixed), k.target, k.wild, list(k.opened)) for i, k in enumerate(kinds)]
+    names = "template int, __fixed array<string>, __target string, __wild boolean, __opened array<string>"
+    opened = F.when(F.col("rhs.is_wild"), _attrs(lhs, True)).otherwise(F.array().cast("array<string>"))
+    constants = F.array_sort(F.transform(F.filter(lhs, lambda x: ~x["is_wild"]), lambda x: F.struct(x["attr"], x["value"])))
+    read = rules.select(
+        _attrs(lhs, False).alias("__fixed"), F.col("rhs.attr").alias("__target"), F.col("rhs.is_wild").alias("__wild"),
+        opened.alias("__opened"), F.transform(constants, lambda x: x["value"]).alias("fixed"), "rule_id", "rhs",
+    )
+    # one row for each template
+    known = F.broadcast(rules.sparkSession.createDataFrame(rows, names))
+    return read.join(known, ["__fixed", "__target", "__wild", "__opened"]).select("template", "fixed", "rule_id", "rhs")
+
+
+def laid_out(rel: DataFrame, kinds: list[Template], keep: list[str] = ()) -> DataFrame:
+    """``keep..., template, fixed, opened, observed``: each row once for each template.
+
+    Templates of which the row lacks a value are left out.  A relation, or a
+    stream, is read once, however many templates there are.
+    """
+    attrs = sorted({a for k in kinds for a in (*k.fixed, *k.opened, k.target)})
+    place = {a: i for i, a in enumerate(attrs)}
+    numbers = lambda names: "array(" + ",".join(str(place[a]) for a in names) + ")"
+    wanted = ",".join(
+        f"named_struct('t', {i}, 'f', cast({numbers(k.fixed)} as array<int>), 'o', cast({numbers(k.opened)} as array<int>), 'y', {place[k.target]})"
+        for i, k in enumerate(kinds)
+    )
+    values = rel.select(*keep, F.array(*[F.col(f"`{a}`") for a in attrs]).alias("__values"))
+    each = values.select(*keep, "__values", F.explode(F.expr(f"array({wanted})")).alias("__t"))
+    taken = lambda names: F.transform(names, lambda i: F.get("__values", i))
+    rows = each.select(
+        *keep, F.col("__t.t").alias("template"), taken(F.col("__t.f")).alias("fixed"), taken(F.col("__t.o")).alias("opened"),
+        F.get("__values", F.col("__t.y")).alias("observed"),
+    )
+    whole = lambda c: ~F.exists(c, lambda v: v.isNull())
+    return rows.where(whole(F.col("fixed")) & whole(F.col("opened")))
+
+
+def target_of(kinds: list[Template], template: Column) -> Column:
+    """The consequent's attribute of a template."""
+    return F.get(literal_list([k.target for k in kinds]), template)

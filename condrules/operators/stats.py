@@ -9,6 +9,7 @@ Arrow and numpy, so a row does not become thousands of rows.
 from __future__ import annotations
 
 from collections.abc import Iterator
+from math import log
 
 import numpy as np
 import pyarrow as pa
@@ -53,8 +54,8 @@ def pair_counts(rel: DataFrame, pairs: list[tuple[str, str]] | None = None, by_b
     """``[batch_no,] a, b, va, vb, n`` for pairs of attributes (all by default)."""
     pairs, keys = pairs or _pairs(attributes(rel)), _keys(rel, by_batch)
     used = sorted({x for p in pairs for x in p})
-    if len(used) >= WIDE and not keys:
-        return _packed_pair_counts(rel, pairs, used)
+    if len(used) >= WIDE:
+        return _packed_pair_counts(rel, pairs, used, keys)
     rows = F.array(
         *[
             F.struct(F.lit(a).alias("a"), F.lit(b).alias("b"), symbol(a).alias("va"), symbol(b).alias("vb"))
@@ -65,47 +66,54 @@ def pair_counts(rel: DataFrame, pairs: list[tuple[str, str]] | None = None, by_b
     return long.groupBy(*keys, "a", "b", "va", "vb").agg(F.count(F.lit(1)).alias("n"))
 
 
-def _packed_pair_counts(rel: DataFrame, pairs: list[tuple[str, str]], used: list[str]) -> DataFrame:
+def coded(column: pa.Array) -> tuple[np.ndarray, pa.Array]:
+    """Codes of a column's values, and the values."""
+    found = column.dictionary_encode()
+    return found.indices.to_numpy(zero_copy_only=False).astype(np.int64), found.dictionary
+
+
+def _packed_pair_counts(rel: DataFrame, pairs: list[tuple[str, str]], used: list[str], keys: list[str]) -> DataFrame:
     place = {a: i for i, a in enumerate(used)}
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            coded = [batch.column(i).dictionary_encode() for i in range(len(used))]
-            names = [c.dictionary for c in coded]
-            codes = [c.indices.to_numpy(zero_copy_only=False).astype(np.int64) for c in coded]
+            if not batch.num_rows:
+                continue
+            codes, names = zip(*(coded(batch.column(i)) for i in range(len(used))))
+            stretch, numbers = coded(batch.column(len(used))) if keys else (0, None)
             for a, b in pairs:
                 i, j = place[a], place[b]
-                width = max(1, len(names[j]))
-                cells, n = np.unique(codes[i] * width + codes[j], return_counts=True)
-                yield pa.RecordBatch.from_arrays(
-                    [
-                        pa.array([a] * len(cells), pa.string()), pa.array([b] * len(cells), pa.string()),
-                        names[i].take(pa.array(cells // width)), names[j].take(pa.array(cells % width)), pa.array(n, pa.int64()),
-                    ],
-                    names=["a", "b", "va", "vb", "n"],
-                )
-
-    long = rel.select(*[symbol(a).alias(a) for a in used]).mapInArrow(run, "a string, b string, va string, vb string, n long")
-    return long.groupBy("a", "b", "va", "vb").agg(F.sum("n").alias("n"))
-
+                width, height = len(names[j]), len(names[i])
+                cells, n = np.unique((stretch * height + codes[i]) * width + codes[j], return_counts=True)
+                found = [
+                    pa.array([a] * len(cells), pa.string()), pa.array([b] * len(cells), pa.string()),
+                    names[i].take(pa.array(cells // width % height)), names[j].take(pa.array(cells % width)), pa.array(n, pa.int64()),
+                ]
+                if keys:
+                    found.append(numbers.take(pa.array(cells // (width * height))))
+                yield pa.RecordBatch.from_arrays(found, names=["a", "b", "va", "vb", "n", *keys])
 
-def _bits(n: Column, total: Column) -> Column:
-    """A value's share of an entropy."""
-    return -(n / total) * F.log2(n / total)
+    ddl = "a string, b string, va string, vb string, n long" + "".join(f", {k} int" for k in keys)
+    long = rel.select(*[symbol(a).alias(a) for a in used], *[F.col(k).cast("int").alias(k) for k in keys]).mapInArrow(run, ddl)
+    return long.groupBy(*keys, "a", "b", "va", "vb").agg(F.sum("n").alias("n"))
 
 
 def attribute_entropy(counts: DataFrame) -> DataFrame:
     """``attr, bits`` from value counts."""
-    total = F.sum("n").over(Window.partitionBy("attr"))
-    return counts.withColumn("total", total).groupBy("attr").agg(F.sum(_bits(F.col("n"), F.col("total"))).alias("bits"))
+    return _entropy(counts, ["attr"])
 
 
-def joint_entropy(counts: DataFrame) -> DataFrame:
-    """``a, b, bits`` from pair counts."""
-    sums = counts.groupBy("a", "b").agg(
+def _entropy(counts: DataFrame, names: list[str]) -> DataFrame:
+    """Two sums for each group, made before the shuffle: no group is gathered."""
+    sums = counts.groupBy(*names).agg(
         F.sum("n").alias("total"), F.sum(F.col("n") * F.log2(F.col("n").cast("double"))).alias("nlogn")
     )
-    return sums.select("a", "b", (F.log2(F.col("total").cast("double")) - F.col("nlogn") / F.col("total")).alias("bits"))
+    return sums.select(*names, (F.log2(F.col("total").cast("double")) - F.col("nlogn") / F.col("total")).alias("bits"))
+
+
+def joint_entropy(counts: DataFrame) -> DataFrame:
+    """``a, b, bits`` from pair counts."""
+    return _entropy(counts, ["a", "b"])
 
 
 def pair_strength(rel: DataFrame, pairs: list[tuple[str, str]] | None = None, sample: float | None = None) -> DataFrame:
@@ -126,8 +134,9 @@ def pair_strength(rel: DataFrame, pairs: list[tuple[str, str]] | None = None, sa
 def frequent_values(rel: DataFrame, min_support: float, attrs: list[str] | None = None) -> DataFrame:
     """``attr, value, n, freq`` of constants above the support; never missing values."""
     counts = value_counts(rel, attrs)
-    total = F.sum("n").over(Window.partitionBy("attr"))
-    freq = counts.withColumn("freq", F.col("n") / total)
+    # one row for each attribute
+    totals = counts.groupBy("attr").agg(F.sum("n").alias("total"))
+    freq = counts.join(F.broadcast(totals), "attr").withColumn("freq", F.col("n") / F.col("total")).drop("total")
     return freq.where((F.col("freq") > min_support) & (F.col("value") != MISSING))
 
 
@@ -136,7 +145,11 @@ def frequent_values(rel: DataFrame, min_support: float, attrs: list[str] | None
 
 def batch_sizes(rel: DataFrame) -> DataFrame:
     """``batch_no, rows_seen``: rows of all batches up to each."""
-    own = rel.groupBy(BATCH).agg(F.count(F.lit(1)).alias("n"))
+    return sizes_of(rel.groupBy(BATCH).agg(F.count(F.lit(1)).alias("n")))
+
+
+def sizes_of(own: DataFrame) -> DataFrame:
+    """Running sums of the batches' rows: one row for each checkpoint."""
     return own.select(BATCH, F.sum("n").over(Window.orderBy(BATCH)).alias("rows_seen"))
 
 
@@ -169,7 +182,22 @@ def prefix_joint_entropy(rel: DataFrame, pairs: list[tuple[str, str]] | None = N
     return prefix_bits(pair_counts(rel, pairs, by_batch=True), ["a", "b"], ["va", "vb"], batch_sizes(rel))
 
 
-def with_batches(rel: DataFrame, check_every: int, seed: int = 7, order: str = "hash", rows: int | None = None) -> DataFrame:
+def checkpoint(bucket: Column, dense: int, growth: float) -> Column:
+    """Number of the checkpoint that closes the stretch which a batch lies in.
+
+    The first ``dense`` batches have one each; after them a checkpoint comes when
+    the rows have grown by the factor ``growth`` (1: after every batch).  So their
+    number follows the logarithm of the rows, by one rule at every size.
+    """
+    if growth <= 1:
+        return bucket
+    later = F.ceil(F.log(bucket / F.lit(float(dense))) / F.lit(log(growth))) + dense
+    return F.when(bucket <= dense, bucket).otherwise(later)
+
+
+def with_batches(
+    rel: DataFrame, check_every: int, seed: int = 7, order: str = "hash", rows: int | None = None, dense: int = 100, growth: float = 1.0
+) -> DataFrame:
     """``rel`` with ``batch_no`` from 1: about ``check_every`` rows to a batch.
 
     A batch is a hash bucket of the row number, so any prefix of batches is a
@@ -182,4 +210,4 @@ def with_batches(rel: DataFrame, check_every: int, seed: int = 7, order: str = "
     n = rel.count() if rows is None else rows
     batches = max(1, round(n / check_every))
     draw = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}|"), F.col(ROW).cast("string"))), 1, 8), 16, 10).cast("long")
-    return rel.withColumn(BATCH, (F.pmod(draw, F.lit(batches)) + 1).cast("int"))
+    return rel.withColumn(BATCH, checkpoint(F.pmod(draw, F.lit(batches)) + 1, dense, growth).cast("int"))

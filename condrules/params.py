@@ -22,6 +22,8 @@ class DiscoveryParams:
     min_support: float = 0.03
     max_inconsistency: float = 0.05
     check_every: int = 2000
+    dense_checks: int = 100  # checkpoints that come after every ``check_every`` rows
+    check_growth: float = 1.1  # growth of the rows between later ones; 1: always after ``check_every`` rows
     top_k: int = 2
     confidence: float = 0.99
     use_chi2: bool = True
@@ -33,9 +35,7 @@ class DiscoveryParams:
     stability_sd: str = "population"  # or "sample"
     inherit_history: bool = True
     cascade: bool = False
-    check_tail: bool = False
-    instantiate: str = "auto"  # "cross", "observed", or cross while it stays below max_candidates
-    max_candidates: int = 2_000_000
+    instantiate: str = "cross"  # or "observed": only combinations of constants that some row has
     min_conviction: float = 5.0
     conviction_counts: str = "live"  # or "raw", or "adjusted" for an expected share of wrong values
     noise: float = 0.0  # that share, for "adjusted"
@@ -57,7 +57,6 @@ PRESETS = {
     "grants": DiscoveryParams(min_support=0.05, check_every=200),
     "manifest": DiscoveryParams(min_support=0.02, check_every=1000),
     "operations": DiscoveryParams(min_support=0.03, check_every=2000),
-    "operations_high_rate": DiscoveryParams(min_support=0.01, check_every=2000, min_strength=0.05),
     "smoke": DiscoveryParams(min_support=0.03, check_every=200),
     "worked_example": DiscoveryParams(min_support=0.20, check_every=8),
     "clean": DiscoveryParams(min_support=0.03, check_every=2000, max_inconsistency=0.01, conviction_counts="raw"),

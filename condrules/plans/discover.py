@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 from math import prod
 
 from pyspark.sql import DataFrame
@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from condrules.functions import checks
 from condrules.operators import combos as C
 from condrules.operators import filtering, generalize, refine, stats
-from condrules.operators.counts import join_patterns, pattern_counts, pattern_tables
+from condrules.operators.counts import ITEMS, item_counts, patterns_of
 from condrules.operators.settle import settled
 from condrules.params import DiscoveryParams
 from condrules.schema import ITEM
@@ -39,10 +39,10 @@ class RuleSet:
 
 def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] | None = None) -> DataFrame:
     """Ranked strong combinations with overlap and decision."""
-    attrs = attrs or eligible(rel, params)
+    attrs = eligible(rel, params) if attrs is None else attrs
     if len(attrs) < params.combo_size:
         return rel.sparkSession.createDataFrame([], _DECIDED)
-    strength = stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs])).cache()
+    strength = stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs]))
     listed = C.list_combinations(rel.sparkSession, attrs, params.combo_size)
     scored = C.score_combinations(listed, strength, params.combo_size)
     if params.prune_by_strength:
@@ -54,8 +54,7 @@ def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] |
 
 def eligible(rel: DataFrame, params: DiscoveryParams) -> list[str]:
     """Attributes with a frequent constant; the others yield no candidate."""
-    rows = stats.frequent_values(rel, params.min_support).select("attr").distinct().collect()
-    return sorted(r["attr"] for r in rows)
+    return sorted(_constants(rel, params))
 
 
 def _constants(rel: DataFrame, params: DiscoveryParams) -> dict[str, list[str]]:
@@ -66,65 +65,111 @@ def _constants(rel: DataFrame, params: DiscoveryParams) -> dict[str, list[str]]:
     return {a: sorted(v) for a, v in out.items()}
 
 
-def _cross_size(kept: list[tuple[int, list[str]]], frequent: dict[str, list[str]]) -> int:
+def candidates_in(kept: list[tuple[int, list[str]]], frequent: dict[str, list[str]]) -> int:
+    """Number of candidate rules: all combinations of frequent constants."""
     return sum(len(attrs) * prod(len(frequent.get(a, ())) for a in attrs) for _, attrs in kept)
 
 
-def _entropies(batched: DataFrame, kept: list[tuple[int, list[str]]]):
-    """Entropies at each checkpoint: attributes and kept pairs times checkpoints."""
-    attrs = sorted({a for _, c in kept for a in c})
-    pairs = sorted({(a, b) for _, c in kept for a in c for b in c if a < b})
-    entropy: dict[str, list[float]] = {}
-    for r in stats.prefix_entropy(batched, attrs).orderBy("attr", stats.BATCH).collect():
-        entropy.setdefault(r["attr"], []).append(r["bits"])
-    joint: dict[tuple[str, str], list[float]] = {}
-    for r in stats.prefix_joint_entropy(batched, pairs).orderBy("a", "b", stats.BATCH).collect():
-        joint.setdefault((r["a"], r["b"]), []).append(r["bits"])
-    return entropy, joint
-
-
-def prepare(rel: DataFrame, params: DiscoveryParams, batched: DataFrame | None = None):
+def prepare(rel: DataFrame, params: DiscoveryParams) -> tuple[DataFrame, refine.Context]:
     """Combinations, constants and context of a discovery."""
-    combos = settled(combinations_of(rel, params))
+    frequent = _constants(rel, params)
+    combos = settled(combinations_of(rel, params, sorted(frequent)))
     rows = combos.where("decision = 'kept'").orderBy("rank").select("rank", "attrs").limit(MOST_KEPT + 1).collect()
     if len(rows) > MOST_KEPT:
         raise ValueError("too many combinations kept; raise min_strength or lower max_overlap")
     kept = [(r["rank"], list(r["attrs"])) for r in rows]
-    frequent = _constants(rel, params)
-    cross = params.instantiate == "cross" or (
-        params.instantiate == "auto" and _cross_size(kept, frequent) <= params.max_candidates
-    )
-    context = refine.Context(params, kept, frequent, [], [], {}, {}, cross)
+    context = refine.Context(params, kept, frequent, [], [], {}, {}, params.instantiate == "cross")
     return combos, context
 
 
-def _checkpoints(batched: DataFrame, context: refine.Context) -> None:
-    sizes = stats.batch_sizes(batched).orderBy(stats.BATCH).collect()
-    context.batches = [r[stats.BATCH] for r in sizes]
-    context.rows_seen = [r["rows_seen"] for r in sizes]
-    if context.combos:
-        context.entropy, context.joint = _entropies(batched, context.combos)
+def batches_of(rel: DataFrame, params: DiscoveryParams) -> DataFrame:
+    return stats.with_batches(
+        rel, params.check_every, params.seed, params.order, dense=params.dense_checks, growth=params.check_growth
+    )
 
 
-def refined_rules(batched: DataFrame, context: refine.Context) -> DataFrame:
+def _checkpoints(batched: DataFrame, context: refine.Context) -> None:
+    """Rows and entropies at each checkpoint.
+
+    One pass over the rows: values and rows are sums of pairs of values.  What
+    comes to the driver is a number for each checkpoint and attribute, or kept
+    pair; checkpoints follow the logarithm of the rows.
+    """
+    kept = [c for _, c in context.combos]
+    pairs = sorted({(a, b) for c in kept for a in c for b in c if a < b})
+    if not pairs:
+        sizes = stats.batch_sizes(batched).orderBy(stats.BATCH).collect()
+        context.batches, context.rows_seen = [r[stats.BATCH] for r in sizes], [r["rows_seen"] for r in sizes]
+        return
+    both = settled(stats.pair_counts(batched, pairs, by_batch=True))
+    one = both.where((F.col("a") == pairs[0][0]) & (F.col("b") == pairs[0][1]))
+    sizes = settled(stats.sizes_of(one.groupBy(stats.BATCH).agg(F.sum("n").alias("n"))))
+    seen = sizes.orderBy(stats.BATCH).collect()
+    context.batches, context.rows_seen = [r[stats.BATCH] for r in seen], [r["rows_seen"] for r in seen]
+    home: dict[str, tuple[str, str]] = {}
+    for a, b in pairs:
+        home.setdefault(a, (a, b))
+        home.setdefault(b, (a, b))
+    side = [
+        F.when((F.col("a") == a) & (F.col("b") == b), F.struct(F.lit(x).alias("attr"), F.col("va" if x == a else "vb").alias("value")))
+        for x, (a, b) in home.items()
+    ]
+    values = both.select(stats.BATCH, "n", F.inline(F.array_compact(F.array(*side))))
+    values = values.groupBy(stats.BATCH, "attr", "value").agg(F.sum("n").alias("n"))
+    context.entropy, context.joint = {}, {}
+    for r in stats.prefix_bits(values, ["attr"], ["value"], sizes).orderBy("attr", stats.BATCH).collect():
+        context.entropy.setdefault(r["attr"], []).append(r["bits"])
+    for r in stats.prefix_bits(both, ["a", "b"], ["va", "vb"], sizes).orderBy("a", "b", stats.BATCH).collect():
+        context.joint.setdefault((r["a"], r["b"]), []).append(r["bits"])
+
+
+def patterns_in(batched: DataFrame, context: refine.Context) -> DataFrame:
+    kept = [c for _, c in context.combos]
+    return patterns_of(item_counts(batched, kept, context.constants), context.constants, len(kept[0]))
+
+
+def refined_rules(patterns: DataFrame, context: refine.Context) -> DataFrame:
     """All rules after refinement, in one pass over the counts."""
-    spark = batched.sparkSession
-    if not context.combos:
-        return spark.createDataFrame([], refine.REFINED)
-    patterns = pattern_counts(batched, [a for _, a in context.combos], context.frequent)
-    return patterns.groupBy("rhs_attr", "rhs_value").applyInPandas(refine.grouped_refine(context), refine.REFINED)
+    return patterns.groupBy("rhs").applyInArrow(refine.grouped_refine(context), refine.REFINED)
 
 
 def discover(rel: DataFrame, params: DiscoveryParams) -> RuleSet:
     """Rules of a relation ``row_id, attributes ...`` of symbols."""
     n_attrs = len(stats.attributes(rel))
     combos, context = prepare(rel, params)
-    batched = stats.with_batches(rel, params.check_every, params.seed, params.order)
+    batched = batches_of(rel, params)
     _checkpoints(batched, context)
-    refined = settled(refined_rules(batched, context))
+    if not context.combos:
+        return _finish(rel, params, combos, context, _nothing(rel), n_attrs)
+    refined = settled(refined_rules(patterns_in(batched, context), context))
     return _finish(rel, params, combos, context, refined, n_attrs)
 
 
+def _nothing(rel: DataFrame) -> DataFrame:
+    return rel.sparkSession.createDataFrame([], refine.REFINED)
+
+
+def discover_variants(rel: DataFrame, variants: dict[str, DiscoveryParams]) -> dict[str, RuleSet]:
+    """Discoveries that share all counts: variants that differ in refinement and filters only."""
+    first = next(iter(variants.values()))
+    shared = ("combo_size", "min_strength", "max_overlap", "difference", "overlap_against", "min_support", "check_every",
+              "dense_checks", "check_growth", "prune_by_strength", "prune_by_overlap", "seed", "order")
+    for p in variants.values():
+        if any(getattr(p, k) != getattr(first, k) for k in shared):
+            raise ValueError("variants must have the same combinations, constants and checkpoints")
+    n_attrs = len(stats.attributes(rel))
+    combos, context = prepare(rel, first)
+    batched = batches_of(rel, first)
+    _checkpoints(batched, context)
+    patterns = settled(patterns_in(batched, context)) if context.combos else None
+    out = {}
+    for name, p in variants.items():
+        own = replace(context, params=p, cross=p.instantiate == "cross")
+        refined = settled(refined_rules(patterns, own)) if context.combos else _nothing(rel)
+        out[name] = _finish(rel, p, combos, own, refined, n_attrs)
+    return out
+
+
 def _finish(rel, params, combos, context, refined, n_attrs) -> RuleSet:
     from math import comb
 
@@ -185,30 +230,28 @@ def discover_waves(rel: DataFrame, params: DiscoveryParams, wave: int = 4, mater
     keep = materialise or settled
     n_attrs = len(stats.attributes(rel))
     combos, context = prepare(rel, params)
-    batched = stats.with_batches(rel, params.check_every, params.seed, params.order)
+    batched = batches_of(rel, params)
     _checkpoints(batched, context)
     spark = rel.sparkSession
     if not context.combos:
-        return _finish(rel, params, combos, context, refined_rules(batched, context), n_attrs)
+        return _finish(rel, params, combos, context, _nothing(rel), n_attrs)
     states = spark.createDataFrame([], refine.WAVE)
-    keys = ["rhs_attr", "rhs_value"]
-    tables = None
     every = [a for _, a in context.combos]
+    items = spark.createDataFrame([], ITEMS)
     for start in range(0, len(context.batches), wave):
         now = _upto(context, start + wave)
         rows = batched.where(F.col(stats.BATCH).isin(now.batches[start:]))
-        new = [keep(t) for t in pattern_tables(rows, every, context.frequent)]
-        tables = new if tables is None else [t.unionByName(n) for t, n in zip(tables, new)]
-        patterns = join_patterns(*tables)
+        items = items.unionByName(keep(item_counts(rows, every, context.constants)))
+        patterns = patterns_of(items, context.constants, params.combo_size)
         states = keep(
-            states.groupBy(*keys).cogroup(patterns.groupBy(*keys)).applyInPandas(refine.grouped_wave(now, start), refine.WAVE)
+            states.groupBy("rhs").cogroup(patterns.groupBy("rhs")).applyInArrow(refine.grouped_wave(now, start), refine.WAVE)
         )
         context.batches_read = len(now.batches)
         if not states.agg(F.sum("n_active")).first()[0]:
             break
     last = _upto(context, context.batches_read)
-    finished = states.groupBy(*keys).cogroup(join_patterns(*tables).groupBy(*keys))
-    refined = settled(finished.applyInPandas(refine.grouped_finish(last), refine.REFINED))
+    finished = states.groupBy("rhs").cogroup(patterns_of(items, context.constants, params.combo_size).groupBy("rhs"))
+    refined = settled(finished.applyInArrow(refine.grouped_finish(last), refine.REFINED))
     return _finish(rel, params, combos, context, refined, n_attrs)
 
 

@@ -9,7 +9,8 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from condrules.operators.settle import settled
-from condrules.operators.stats import ROW, attributes
+from condrules.operators.stats import ROW, attributes, value_counts
+from condrules.schema import MISSING, literal_list
 
 # Two-tailed critical point of Student's t, nine degrees of freedom, p < .01.
 T_CRITICAL_9 = 3.2498
@@ -20,49 +21,51 @@ def _draw(*parts) -> Column:
     return F.conv(F.substring(F.md5(F.concat_ws("|", *parts)), 1, 8), 16, 10).cast("long")
 
 
-def domains(rel: DataFrame, attrs: list[str] | None = None) -> DataFrame:
-    """``attr, value, i, size``: sorted domains of attributes, numbered from 0."""
-    attrs = attrs or attributes(rel)
-    pairs = F.array(*[F.struct(F.lit(a).alias("attr"), F.col(f"`{a}`").alias("value")) for a in attrs])
-    found = rel.select(F.inline(pairs)).where("value is not null").distinct()
-    own = Window.partitionBy("attr")
-    return found.select(
-        "attr", "value", (F.row_number().over(own.orderBy("value")) - 1).cast("long").alias("i"),
-        F.count(F.lit(1)).over(own).alias("size"),
-    )
+#: Values of all attributes together that may come to the driver and go into a plan.
+MOST_VALUES = 200_000
 
 
-def corrupted_cells(rel: DataFrame, rate: float, seed: int = 1, attrs: list[str] | None = None) -> DataFrame:
-    """``row_id, attr, clean, dirty`` of the cells that are replaced.
+def domains(rel: DataFrame, attrs: list[str] | None = None) -> dict[str, list[str]]:
+    """The sorted values of each attribute.
 
-    A cell is hit when its hash falls below ``rate``; another hash picks one of
-    the other values of its attribute, all alike.
+    Attributes are categorical; one with more than ``MOST_VALUES`` values is
+    refused, as it has no symbols yet.
     """
-    attrs = attrs or attributes(rel)
-    cells = F.array(*[F.struct(F.lit(a).alias("attr"), F.col(f"`{a}`").alias("clean")) for a in attrs])
-    long = rel.select(F.col(ROW).cast("long").alias("row_id"), F.inline(cells)).where("clean is not null")
-    key = (F.col("row_id").cast("string"), F.col("attr"))
-    hit = long.where(_draw(F.lit(f"{seed}/hit"), *key) < F.lit(int(rate * 2**32)))
-    named = domains(rel, attrs).where("size > 1")
-    to = named.select("attr", F.col("i").alias("j"), F.col("value").alias("dirty"))
-    at = hit.join(F.broadcast(named.withColumnRenamed("value", "clean")), ["attr", "clean"])
-    step = F.pmod(_draw(F.lit(f"{seed}/new"), *key), F.col("size") - 1)
-    moved = at.withColumn("j", F.pmod(F.col("i") + 1 + step, F.col("size")))
-    return moved.join(F.broadcast(to), ["attr", "j"]).select("row_id", "attr", "clean", "dirty")
+    found: dict[str, list[str]] = {}
+    rows = value_counts(rel, attrs).where(F.col("value") != MISSING).select("attr", "value").limit(MOST_VALUES + 1).collect()
+    if len(rows) > MOST_VALUES:
+        raise ValueError("too many different values; make symbols of the attributes first")
+    for r in rows:
+        found.setdefault(r["attr"], []).append(r["value"])
+    return {a: sorted(v) for a, v in found.items()}
 
 
 def inject_inconsistencies(rel: DataFrame, rate: float, seed: int = 1, attrs: list[str] | None = None) -> tuple[DataFrame, DataFrame]:
-    """The relation with a share of its values replaced, and what was replaced."""
+    """The relation with a share of its values replaced, and what was replaced.
+
+    A cell is hit when its hash falls below ``rate``; another hash picks one of
+    the other values of its attribute, all alike.  Cells are replaced where they
+    stand: nothing is shuffled.
+    """
     attrs = attrs or attributes(rel)
-    truth = corrupted_cells(rel, rate, seed, attrs)
-    wide = truth.groupBy("row_id").pivot("attr", attrs).agg(F.first("dirty"))
-    named = wide.select(F.col("row_id").alias("__row"), *[F.col(f"`{a}`").alias(f"__{i}") for i, a in enumerate(attrs)])
-    joined = rel.join(named, rel[ROW].cast("long") == F.col("__row"), "left")
-    place = {a: i for i, a in enumerate(attrs)}
-    dirty = joined.select(
-        *[F.coalesce(F.col(f"__{place[c]}"), F.col(f"`{c}`")).alias(c) if c in place else F.col(f"`{c}`") for c in rel.columns]
-    )
-    return dirty, truth
+    known = domains(rel, attrs)
+    id_text = F.col(ROW).cast("string")
+    new = {}
+    for a in attrs:
+        values, clean = known.get(a, []), F.col(f"`{a}`")
+        if len(values) < 2:
+            continue
+        hit = _draw(F.lit(f"{seed}/hit"), id_text, F.lit(a)) < F.lit(int(rate * 2**32))
+        # the j-th of the values without the clean one
+        j = F.pmod(_draw(F.lit(f"{seed}/new"), id_text, F.lit(a)), F.lit(len(values) - 1)).cast("int")
+        listed = literal_list(values)
+        other = F.when(F.get(listed, j) < clean, F.get(listed, j)).otherwise(F.get(listed, j + 1))
+        new[a] = F.when(hit & clean.isNotNull(), other)
+    dirty = rel.select(*[F.coalesce(new[c], F.col(f"`{c}`")).alias(c) if c in new else F.col(f"`{c}`") for c in rel.columns])
+    cells = [F.struct(F.lit(a).alias("attr"), F.col(f"`{a}`").alias("clean"), c.alias("dirty")) for a, c in new.items()]
+    none = F.array().cast("array<struct<attr:string,clean:string,dirty:string>>")
+    truth = rel.select(F.col(ROW).cast("long").alias("row_id"), F.inline(F.array(*cells) if cells else none))
+    return dirty, truth.where("dirty is not null")
 
 
 def with_folds(rel: DataFrame, folds: int = 10, seed: int = 1) -> DataFrame:
@@ -93,7 +96,7 @@ def score(violations: DataFrame, truth: DataFrame, unit: str = "cell", rules: Da
         reads = rules.select(
             "rule_id", F.explode(F.transform(F.concat("lhs", F.array("rhs")), lambda x: x["attr"])).alias("read")
         )
-        seen = violations.select("row_id", "attr", "rule_id").join(F.broadcast(reads), "rule_id")
+        seen = violations.select("row_id", "attr", "rule_id").join(reads, "rule_id")
         ok = seen.join(truth.select("row_id", F.col("attr").alias("read")), ["row_id", "read"], "left_semi")
         counts = counts.join(ok.select("row_id", "attr").distinct().agg(F.count(F.lit(1)).alias("witnessed")))
         right = F.col("witnessed")

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from condrules.functions import checks
 from condrules.operators import alternatives, candidates, combos, counts, filtering, generalize, lattice, stats
-from condrules.operators.detect import classify, detect, rule_text, suggest_repairs
+from condrules.operators.detect import class_counts, classify, detect, rule_text, suggest_repairs
 
 from condrules.plans import evaluate
 from condrules.queries.sql import GOLD, with_
@@ -120,7 +120,24 @@ def kept_combinations(spark: SparkSession, d: str) -> DataFrame:
     return _attrs(_decided(spark, d).where("decision = 'kept'"), "rank")
 
 
-@query("kept_combinations_greedy")
+def _greedy_sql() -> str:
+    """Ranks in order; the kept combinations so far are a list of subset texts."""
+    subsets = "[" + ", ".join(" || ',' || ".join(f"x{i}" for i in range(4) if i != z) for z in range(4)) + "]"
+    edges = [(i, j) for i in range(4) for j in range(i + 1, 4)]
+    covered = " + ".join(
+        f"CASE WHEN {' OR '.join(f'list_contains(g.have, s[{z + 1}])' for z in range(4) if z not in e)} THEN e{e[0]}{e[1]} ELSE 0 END" for e in edges
+    )
+    step = f"SELECT r.rank, r.attrs, r.s, round(({covered}) / r.total, 12) > 0.85 AS pruned, g.have FROM walk g JOIN listed r ON r.rank = g.rank + 1"
+    head = with_("", "ranked").rstrip().replace("WITH ", "WITH RECURSIVE ", 1)
+    return (
+        head + f",\nlisted AS (SELECT *, {subsets} AS s FROM ranked), walk AS (SELECT CAST(0 AS BIGINT) AS rank, CAST('' AS VARCHAR) AS attrs, "
+        "CAST(true AS BOOLEAN) AS pruned, CAST([] AS VARCHAR[]) AS have UNION ALL "
+        f"SELECT rank, attrs, pruned, CASE WHEN pruned THEN have ELSE list_concat(have, s) END FROM ({step})) "
+        "SELECT attrs, rank FROM walk WHERE NOT pruned"
+    )
+
+
+@query("kept_combinations_greedy", _greedy_sql())
 def kept_combinations_greedy(spark: SparkSession, d: str) -> DataFrame:
     found = combos.prune_overlapping(_ranked(spark, d), 4, against="kept")
     return _attrs(found.where("decision = 'kept'"), "rank")
@@ -155,53 +172,82 @@ def minimal_dependencies(spark: SparkSession, d: str) -> DataFrame:
     return turned.select(F.array_join("lhs_attrs", ",").alias("lhs"), F.col("rhs_attr").alias("rhs"))
 
 
-_SMALL = ["c_region", "l_linestatus", "l_returnflag", "s_region"]
+def _rule_rows(df: DataFrame) -> DataFrame:
+    return df.select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"))
 
 
-def _small_rel(spark: SparkSession, d: str) -> DataFrame:
-    return W.flat12(spark, d).select("row_id", *_SMALL)
+def _turned_sql(body: str) -> str:
+    """``body`` for each place of the consequent; ``{y}`` is its column, ``{lhs}`` the others as a text."""
+    parts = []
+    for y in range(4):
+        rest = [i for i in range(4) if i != y]
+        lhs = " || ' & ' || ".join(f"x{i} || '=' || v{i}.value" for i in rest)
+        parts.append(body.format(lhs=lhs, rhs=f"x{y} || '=' || v{y}.value", z=y))
+    return " UNION ALL ".join(parts)
 
 
-def _small_templates(spark: SparkSession) -> DataFrame:
-    one = spark.createDataFrame([(1, _SMALL)], "rank long, attrs array<string>")
-    return candidates.rotate_consequents(one)
+_CROSS_FROM = "FROM decided d " + " ".join(f"JOIN freq v{i} ON v{i}.attr = d.x{i}" for i in range(4)) + " WHERE overlap <= 0.85"
 
 
-def _rule_rows(df: DataFrame) -> DataFrame:
-    return df.select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"))
+def _kept_candidates(spark: SparkSession, d: str) -> DataFrame:
+    frequent = stats.frequent_values(W.flat12(spark, d), 0.03)
+    return candidates.instantiate(candidates.rotate_consequents(_decided(spark, d).where("decision = 'kept'")), frequent, 4)
 
 
-def _cross_sql() -> str:
-    parts = []
-    for y in _SMALL:
-        rest = [a for a in _SMALL if a != y]
-        lhs = " || ' & ' || ".join(f"'{a}=' || {a}.value" for a in rest)
-        froms = ", ".join(f"(SELECT value FROM freq WHERE attr = '{a}') {a}" for a in _SMALL)
-        parts.append(f"SELECT {lhs} AS lhs, '{y}=' || {y}.value AS rhs FROM {froms}")
-    return " UNION ALL ".join(parts)
+@query("candidate_rules", with_(_turned_sql("SELECT {lhs} AS lhs, {rhs} AS rhs " + _CROSS_FROM), "decided", "freq"))
+def candidate_rules(spark: SparkSession, d: str) -> DataFrame:
+    """All candidates of the kept combinations."""
+    return _rule_rows(_kept_candidates(spark, d))
 
 
-@query("candidate_rules", with_(_cross_sql(), "freq"))
-def candidate_rules(spark: SparkSession, d: str) -> DataFrame:
-    frequent = stats.frequent_values(_small_rel(spark, d), 0.03)
-    return _rule_rows(candidates.instantiate(_small_templates(spark), frequent, 4))
+@query(
+    "candidate_order",
+    with_(
+        "SELECT lhs, rhs, row_number() OVER (ORDER BY rank, y, lhs, rhs) AS gen_no FROM ("
+        + _turned_sql("SELECT {lhs} AS lhs, {rhs} AS rhs, rank, x{z} AS y " + _CROSS_FROM + " AND rank = 1") + ")",
+        "decided",
+        "freq",
+    ),
+)
+def candidate_order(spark: SparkSession, d: str) -> DataFrame:
+    """Emission order of the strongest combination's candidates."""
+    best = candidates.rotate_consequents(_decided(spark, d).where("rank = 1"))
+    listed = candidates.instantiate(best, stats.frequent_values(W.flat12(spark, d), 0.03), 4)
+    return candidates.order_candidates(listed).select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), "gen_no")
 
 
 def _observed_sql() -> str:
-    parts = []
-    for y in _SMALL:
-        rest = [a for a in _SMALL if a != y]
-        lhs = " || ' & ' || ".join(f"'{a}=' || {a}" for a in rest)
-        only = " AND ".join(f"{a} IN (SELECT value FROM freq WHERE attr = '{a}')" for a in _SMALL)
-        parts.append(f"SELECT DISTINCT {lhs} AS lhs, '{y}=' || {y} AS rhs FROM w3 WHERE {only}")
-    return " UNION ALL ".join(parts)
+    """Cells of the first kept combinations, by the values that rows have."""
+    values = "CASE x{i} " + " ".join(f"WHEN '{a}' THEN {a}" for a in W.FLAT12) + " END"
+    each = ", ".join(values.format(i=i) + f" AS w{i}" for i in range(4))
+    head = f"(SELECT DISTINCT rank, x0, x1, x2, x3, {each} FROM decided, w3 WHERE overlap <= 0.85) d "
+    froms = "FROM " + head + " ".join(f"JOIN freq v{i} ON v{i}.attr = d.x{i} AND v{i}.value = d.w{i}" for i in range(4))
+    return _turned_sql("SELECT {lhs} AS lhs, {rhs} AS rhs " + froms)
 
 
-@query("observed_candidates", with_(_observed_sql(), "freq"))
+@query("observed_candidates", with_(_observed_sql(), "decided", "freq"))
 def observed_candidates(spark: SparkSession, d: str) -> DataFrame:
-    rel = _small_rel(spark, d)
-    templates = [(1, [a for a in _SMALL if a != y], y) for y in _SMALL]
-    return _rule_rows(candidates.observed(rel, templates, stats.frequent_values(rel, 0.03)))
+    rel = W.flat12(spark, d)
+    kept = [(r["rank"], list(r["attrs"])) for r in _decided(spark, d).where("decision = 'kept'").select("rank", "attrs").collect()]
+    frequent: dict[str, list[str]] = {}
+    for r in stats.frequent_values(rel, 0.03).select("attr", "value").collect():
+        frequent.setdefault(r["attr"], []).append(r["value"])
+    if not kept:
+        return spark.createDataFrame([], "lhs string, rhs string")
+    return _rule_rows(candidates.observed(rel, kept, frequent))
+
+
+@query(
+    "decomposed_rules",
+    "SELECT 'nation=' || n_name AS lhs, unnest(['nationkey=' || CAST(n_nationkey AS VARCHAR), 'region=' || r_name]) AS rhs "
+    "FROM nation JOIN region ON n_regionkey = r_regionkey",
+)
+def decomposed_rules(spark: SparkSession, d: str) -> DataFrame:
+    """Rules with two consequents as rules with one."""
+    places = W._places(spark, d, "c")
+    both = F.array(item(F.lit("nationkey"), F.col("c_key").cast("string")), item(F.lit("region"), F.col("c_region")))
+    rules = places.select(F.array(item(F.lit("nation"), F.col("c_nation"))).alias("lhs"), both.alias("rhs"))
+    return _rule_rows(candidates.decompose(rules))
 
 
 # ---- counters and checks ----------------------------------------------------
@@ -212,32 +258,55 @@ def gold_rules(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(rows, f"rule_id string, lhs array<{ITEM}>, rhs {ITEM}")
 
 
-_MATCHED = (
-    "matched AS (SELECT rule, x.row_id, y.value = rv AS same FROM gold JOIN long x ON x.attr = la AND x.value = lv "
-    "JOIN long y ON y.row_id = x.row_id AND y.attr = ra)"
-)
-_COUNTED = (
-    "counted AS (SELECT rule, count(*) FILTER (same) AS rc, count(*) FILTER (NOT same) AS ri, "
-    "(SELECT t FROM tot) - count(*) AS rv FROM matched GROUP BY rule)"
-)
+def _counted(rel: str) -> str:
+    each = " UNION ALL ".join(
+        f"SELECT '{g}' AS rule, count(*) FILTER ({la} = '{lv}' AND {ra} = '{rv}') AS rc, "
+        f"count(*) FILTER ({la} = '{lv}' AND {ra} <> '{rv}') AS ri, count(*) FILTER ({la} <> '{lv}') AS rv FROM {rel}"
+        for g, la, lv, ra, rv in GOLD
+    )
+    return f"counted AS ({each})"
 
 
-def _gold_sql(body: str, *more: str) -> str:
-    head = with_("", "gold", "long", "tot").rstrip()
-    return ",\n".join([head, _MATCHED, _COUNTED, *more]) + "\n" + body
+def _gold_sql(body: str, rel: str = "w3dirty") -> str:
+    return with_("", rel).rstrip() + ",\n" + _counted(rel) + "\n" + body
 
 
-@query(
-    "row_classes",
-    _gold_sql("SELECT rule, row_id, CASE WHEN same THEN 'consistent' ELSE 'inconsistent' END AS class FROM matched"),
+def _dirty_lines(spark: SparkSession, d: str) -> DataFrame:
+    """The narrow relation with a tenth of its values replaced."""
+    return evaluate.inject_inconsistencies(W.flat12(spark, d), 0.1)[0]
+
+
+_CLASS_SQL = " UNION ALL ".join(
+    f"SELECT '{g}' AS rule, row_id, CASE WHEN {ra} = '{rv}' THEN 'consistent' ELSE 'inconsistent' END AS class FROM w3 WHERE {la} = '{lv}'"
+    for g, la, lv, ra, rv in GOLD
 )
+
+
+@query("row_classes", with_(_CLASS_SQL, "w3"))
 def row_classes(spark: SparkSession, d: str) -> DataFrame:
     found = classify(W.flat12(spark, d), gold_rules(spark))
     return found.select(F.col("rule_id").alias("rule"), "row_id", "class")
 
 
+_CLASS_COUNTS = " UNION ALL ".join(
+    f"SELECT '{g}' AS rule, '{kind}' AS class, count(*) FILTER ({test}) AS n FROM w3"
+    for g, la, lv, ra, rv in GOLD
+    for kind, test in (
+        ("consistent", f"{la} = '{lv}' AND {ra} = '{rv}'"),
+        ("inconsistent", f"{la} = '{lv}' AND {ra} <> '{rv}'"),
+        ("irrelevant", f"{la} <> '{lv}'"),
+    )
+)
+
+
+@query("row_class_counts", with_(_CLASS_COUNTS, "w3"))
+def row_class_counts(spark: SparkSession, d: str) -> DataFrame:
+    """All three classes of rows under each rule."""
+    return class_counts(W.flat12(spark, d), gold_rules(spark)).select(F.col("rule_id").alias("rule"), "class", "n")
+
+
 def _gold_counters(spark: SparkSession, d: str) -> DataFrame:
-    found = filtering.measure_on(W.flat12(spark, d), gold_rules(spark))
+    found = filtering.measure_on(_dirty_lines(spark, d), gold_rules(spark))
     return found.select(
         F.col("rule_id").alias("rule"), F.col("n_xy").alias("rc"), (F.col("n_x") - F.col("n_xy")).alias("ri"),
         (F.col("n") - F.col("n_x")).alias("rv"), "n", "n_y",
@@ -540,20 +609,21 @@ def _exact_rules(spark: SparkSession, d: str, attrs: list[str]) -> DataFrame:
     return found.select(F.sha2(text, 256).alias("rule_id"), "lhs", "rhs")
 
 
-_EXACT = (
-    "SELECT 'nation=' || nation AS lhs, 'region=' || region AS rhs FROM cnr GROUP BY nation, region UNION ALL "
-    "SELECT 'segment=' || segment, 'region=' || min(region) FROM cnr GROUP BY segment HAVING count(DISTINCT region) = 1"
-)
+def _exact_sql() -> str:
+    """Exact rules over nation and segment, with the conditions in columns that may be null."""
+    return (
+        "e AS (SELECT nation, segment, min(region) AS region FROM (SELECT nation, CAST(NULL AS VARCHAR) AS segment, region FROM cnr "
+        "UNION ALL SELECT CAST(NULL AS VARCHAR), segment, region FROM cnr UNION ALL SELECT nation, segment, region FROM cnr) "
+        "GROUP BY nation, segment HAVING count(DISTINCT region) = 1)"
+    )
 
 
 @query(
     "unsubsumed_rules",
-    with_(
-        f"SELECT lhs, rhs FROM ({_EXACT}) UNION ALL SELECT 'nation=' || nation || ' & segment=' || segment, 'region=' || region FROM cnr "
-        "WHERE nation NOT IN (SELECT nation FROM cnr GROUP BY nation HAVING count(DISTINCT region) = 1) GROUP BY nation, segment, region "
-        "HAVING false",
-        "cnr",
-    ),
+    with_("", "cnr").rstrip() + ", " + _exact_sql() + " SELECT concat_ws(' & ', 'nation=' || nation, 'segment=' || segment) AS lhs, "
+    "'region=' || region AS rhs FROM e a WHERE NOT EXISTS (SELECT 1 FROM e b WHERE b.region = a.region "
+    "AND (b.nation IS NULL OR b.nation = a.nation) AND (b.segment IS NULL OR b.segment = a.segment) "
+    "AND (b.nation IS NULL) <> (b.segment IS NULL) AND a.nation IS NOT NULL AND a.segment IS NOT NULL)",
 )
 def unsubsumed_rules(spark: SparkSession, d: str) -> DataFrame:
     return _rule_rows(filtering.drop_subsumed(_exact_rules(spark, d, ["nation", "segment"])))
@@ -575,6 +645,23 @@ def generalized_rules_round1(spark: SparkSession, d: str) -> DataFrame:
     )
 
 
+@query(
+    "generalized_rules_fixpoint",
+    with_(
+        "SELECT 'nation=_ & segment=_' AS lhs, 'region=' || region AS rhs, count(*) AS n_members FROM (SELECT DISTINCT nation, segment, region FROM cnr) "
+        "GROUP BY region HAVING count(DISTINCT nation) > 1 AND count(DISTINCT segment) > 1",
+        "cnr",
+    ),
+)
+def generalized_rules_fixpoint(spark: SparkSession, d: str) -> DataFrame:
+    """Merging of rules over two conditions until nothing changes: two rounds."""
+    rules = _exact_rules(spark, d, ["nation", "segment"]).where(F.size("lhs") == 2)
+    merged = generalize.generalize(rules, allow_rhs_wildcard=False)
+    return merged.select(
+        text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), F.size("members").cast("long").alias("n_members")
+    )
+
+
 # ---- detection and measures -------------------------------------------------
 
 
@@ -667,7 +754,14 @@ def precision_recall_record(spark: SparkSession, d: str) -> DataFrame:
     return evaluate.score(detect(dirty, _region_rules(spark, d)), truth, "record")
 
 
-@query("precision_recall_witness")
+@query(
+    "precision_recall_witness",
+    with_("", "dirty", "truth", "cnr").rstrip()
+    + f",\nv AS (SELECT DISTINCT row_id FROM ({_VIOLATED})), c AS (SELECT (SELECT count(*) FROM v) AS detected, (SELECT count(*) FROM truth) AS injected, "
+    "(SELECT count(*) FROM v JOIN truth t ON t.row_id = v.row_id AND t.attr = 'region') AS hits, "
+    "(SELECT count(DISTINCT v.row_id) FROM v JOIN truth t ON t.row_id = v.row_id AND t.attr IN ('nation', 'region')) AS seen) "
+    "SELECT detected, injected, hits, round(seen * 1.0 / detected, 6) AS precision, round(hits * 1.0 / injected, 6) AS recall FROM c",
+)
 def precision_recall_witness(spark: SparkSession, d: str) -> DataFrame:
     dirty, truth = _dirty(spark, d)
     rules = _region_rules(spark, d)
@@ -716,58 +810,63 @@ def paired_t_stat(spark: SparkSession, d: str) -> DataFrame:
 
 # ---- baselines --------------------------------------------------------------
 
-_L6 = ["c_nation", "c_region", "l_linestatus", "l_returnflag", "s_region", "ship_year"]
-
-
-def _six(spark: SparkSession, d: str) -> DataFrame:
-    return W.flat12(spark, d).select("row_id", *_L6)
-
-
-_IN6 = "(" + ", ".join(f"'{a}'" for a in _L6) + ")"
+def _level(spark: SparkSession, d: str, k: int) -> DataFrame:
+    grid = lattice.Lattice(W.flat12(spark, d), 0.03, 4)
+    level = grid.first
+    for size in range(2, k + 1):
+        level = grid.count_sets(grid.next_candidates(level, size), size).where(F.col("n") >= grid.least)
+    return level.select(text_of(grid.constants.described(F.col("key"), 4)).alias("items"), "n")
 
 
-@query("lattice_level_1", with_(f"SELECT attr || '=' || value AS items, n FROM vc, tot WHERE n >= 0.03 * t AND attr IN {_IN6}", "vc", "tot"))
+@query("lattice_level_1", with_("SELECT attr || '=' || value AS items, n FROM vc, tot WHERE n >= 0.03 * t", "vc", "tot"))
 def lattice_level_1(spark: SparkSession, d: str) -> DataFrame:
-    return lattice.level_one(_six(spark, d), 0.03).select(text_of(F.col("items")).alias("items"), "n")
+    return _level(spark, d, 1)
 
 
 @query(
     "lattice_level_2",
-    with_(
-        f"SELECT a || '=' || va || ' & ' || b || '=' || vb AS items, n FROM pc, tot WHERE n >= 0.03 * t AND a IN {_IN6} AND b IN {_IN6}",
-        "pc",
-        "tot",
-    ),
+    with_("SELECT a || '=' || va || ' & ' || b || '=' || vb AS items, n FROM pc, tot WHERE n >= 0.03 * t", "pc", "tot"),
 )
 def lattice_level_2(spark: SparkSession, d: str) -> DataFrame:
-    rel = _six(spark, d).cache()
-    level = lattice.next_candidates(lattice.level_one(rel, 0.03), 2)
-    counted = lattice.count_sets(rel, level, 2).where(F.col("n") >= 0.03 * rel.count())
-    return counted.select(text_of(F.col("items")).alias("items"), "n")
+    return _level(spark, d, 2)
 
 
 def _lattice_sql() -> str:
-    single = (
-        "one AS (SELECT attr, value, n FROM vc, tot WHERE n >= 0.03 * t AND attr IN " + _IN6 + "), "
-        "two AS (SELECT a AS la, va AS lv, b AS ra, vb AS rv, n FROM pc, tot WHERE n >= 0.03 * t AND a IN " + _IN6 + " AND b IN " + _IN6
-        + " UNION ALL SELECT b, vb, a, va, n FROM pc, tot WHERE n >= 0.03 * t AND a IN " + _IN6 + " AND b IN " + _IN6 + ")"
-    )
+    """Frequent sets by joining frequent conditions of a row; rules of all levels; minimal ones."""
+    parts = [
+        "it AS (SELECT attr, value, n, row_number() OVER (ORDER BY attr, value) AS id, dense_rank() OVER (ORDER BY attr) AS g FROM vc, tot WHERE n >= 0.03 * t)",
+        "o AS (SELECT row_id, id, g FROM long JOIN it ON it.attr = long.attr AND it.value = long.value)",
+        "f1 AS (SELECT [id] AS s, n FROM it)",
+        "f2 AS (SELECT [a.id, b.id] AS s, count(*) AS n FROM o a JOIN o b ON a.row_id = b.row_id AND b.g > a.g GROUP BY a.id, b.id "
+        "HAVING count(*) >= 0.03 * (SELECT t FROM tot))",
+        "p2 AS (SELECT a.row_id, a.id AS i, b.id AS j, b.g AS g FROM o a JOIN o b ON a.row_id = b.row_id AND b.g > a.g "
+        "SEMI JOIN f2 ON f2.s[1] = a.id AND f2.s[2] = b.id)",
+        "f3 AS (SELECT [i, j, c.id] AS s, count(*) AS n FROM p2 JOIN o c ON c.row_id = p2.row_id AND c.g > p2.g GROUP BY i, j, c.id "
+        "HAVING count(*) >= 0.03 * (SELECT t FROM tot))",
+        "p3 AS (SELECT p2.row_id, i, j, c.id AS k, c.g AS g FROM p2 JOIN o c ON c.row_id = p2.row_id AND c.g > p2.g "
+        "SEMI JOIN f3 ON f3.s[1] = i AND f3.s[2] = j AND f3.s[3] = c.id)",
+        "f4 AS (SELECT [i, j, k, c.id] AS s, count(*) AS n FROM p3 JOIN o c ON c.row_id = p3.row_id AND c.g > p3.g GROUP BY i, j, k, c.id "
+        "HAVING count(*) >= 0.03 * (SELECT t FROM tot))",
+        "f AS (SELECT * FROM f1 UNION ALL SELECT * FROM f2 UNION ALL SELECT * FROM f3 UNION ALL SELECT * FROM f4)",
+        "turned AS (SELECT s, n AS n_xy, unnest(s) AS y FROM f WHERE len(s) > 1)",
+        "ru AS (SELECT list_filter(u.s, lambda x: x <> u.y) AS lhs, y, n_xy, f.n AS n_x FROM turned u JOIN f ON f.s = list_filter(u.s, lambda x: x <> u.y) "
+        "WHERE n_xy >= 0.95 * f.n)",
+        "mi0 AS (SELECT * FROM ru a WHERE NOT EXISTS (SELECT 1 FROM ru b WHERE b.y = a.y AND len(b.lhs) < len(a.lhs) AND list_has_all(a.lhs, b.lhs)))",
+    ]
     return (
-        with_("", "vc", "pc", "tot").rstrip() + ", " + single + " SELECT la || '=' || lv AS lhs, ra || '=' || rv AS rhs, one.n AS n_x, two.n AS n_xy "
-        "FROM two JOIN one ON one.attr = la AND one.value = lv JOIN one y ON y.attr = ra AND y.value = rv, tot "
-        "WHERE two.n >= 0.95 * one.n AND (two.n = one.n OR (1 - y.n * 1.0 / t) / (1 - two.n * 1.0 / one.n) >= 5)"
+        with_("", "vc", "tot", "long").rstrip() + ",\n" + ",\n".join(parts)
+        + ",\nnamed AS (SELECT lhs AS k, y, string_agg(it.attr || '=' || it.value, ' & ' ORDER BY it.id) AS lhs FROM "
+        "(SELECT lhs, y, unnest(lhs) AS x FROM mi0) JOIN it ON it.id = x GROUP BY 1, 2) "
+        "SELECT named.lhs, c.attr || '=' || c.value AS rhs, CAST(len(mi0.lhs) + 1 AS INTEGER) AS level, n_x, n_xy FROM mi0 "
+        "JOIN named ON named.k = mi0.lhs AND named.y = mi0.y JOIN it c ON c.id = mi0.y, tot "
+        "WHERE n_xy = n_x OR (1 - c.n * 1.0 / t) / (1 - n_xy * 1.0 / n_x) >= 5"
     )
 
 
 @query("lattice_rules", _lattice_sql())
 def lattice_rules(spark: SparkSession, d: str) -> DataFrame:
-    rules = lattice.lattice_discover(_six(spark, d).cache(), 0.03, 5.0, 0.05, max_level=2)
-    return rules.select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), "n_x", "n_xy")
-
-
-@query("lattice_rules_level_4")
-def lattice_rules_level_4(spark: SparkSession, d: str) -> DataFrame:
-    rules = lattice.lattice_discover(_six(spark, d).cache(), 0.03, 5.0, 0.05)
+    """The level-wise baseline to level 4 on all twelve attributes."""
+    rules = lattice.lattice_discover(W.flat12(spark, d).cache(), 0.03, 5.0, 0.05)
     return rules.select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), "level", "n_x", "n_xy")
 
 
@@ -796,7 +895,29 @@ def association_pairs(spark: SparkSession, d: str) -> DataFrame:
     return alternatives.association_pairs(customers(spark, d), 0.03, 0.5)
 
 
-@query("association_rules_growth")
+_GROWTH_ATTRS = ("nation", "nationkey", "region", "segment")
+
+
+def _growth_sql() -> str:
+    """Antecedents of one to three conditions in every attribute, one consequent each."""
+    from itertools import combinations as subsets
+
+    parts = []
+    for k in range(1, 4):
+        for lhs in subsets(_GROWTH_ATTRS, k):
+            for rhs in _GROWTH_ATTRS:
+                if rhs not in lhs:
+                    keys = ", ".join(lhs)
+                    text = " || ' & ' || ".join(f"'{a}=' || {a}" for a in lhs)
+                    parts.append(
+                        f"SELECT {text} AS lhs, '{rhs}=' || {rhs} AS rhs, round(n * 1.0 / m, 6) AS confidence FROM (SELECT {keys}, {rhs}, "
+                        f"count(*) AS n, sum(count(*)) OVER (PARTITION BY {keys}) AS m FROM cnr GROUP BY {keys}, {rhs}) "
+                        "WHERE n >= 0.03 * (SELECT count(*) FROM cnr) AND n >= 0.9 * m"
+                    )
+    return with_(" UNION ALL ".join(parts), "cnr")
+
+
+@query("association_rules_growth", _growth_sql())
 def association_rules_growth(spark: SparkSession, d: str) -> DataFrame:
     found = alternatives.association_rules(customers(spark, d), 0.03, 0.9)
     return found.select(

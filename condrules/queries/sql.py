@@ -45,6 +45,18 @@ GOLD = [
 ]
 _GOLD_ROWS = ", ".join(str(g) for g in GOLD)
 
+_HASH = "CAST('0x' || substr(md5('1/{what}|' || CAST(row_id AS VARCHAR) || '|{a}'), 1, 8) AS BIGINT)"
+_DOMAINS = ", ".join(f"list_sort(list(DISTINCT {a})) AS d_{a}" for a in FLAT12)
+
+
+def _replaced(a: str) -> str:
+    j = f"{_HASH.format(what='new', a=a)} % (len(d_{a}) - 1) + 1"
+    other = f"CASE WHEN d_{a}[{j}] < {a} THEN d_{a}[{j}] ELSE d_{a}[{j} + 1] END"
+    return f"CASE WHEN {_HASH.format(what='hit', a=a)} < {int(0.1 * 2**32)} AND len(d_{a}) > 1 THEN {other} ELSE {a} END AS {a}"
+
+
+_REPLACED = ", ".join(map(_replaced, FLAT12))
+
 CTES: dict[str, tuple[str, tuple[str, ...]]] = {
     "w3": (FLAT12_SQL.strip(), ()),
     "long": (f"long AS ({_long('w3', FLAT12)})", ("w3",)),
@@ -99,7 +111,7 @@ CTES: dict[str, tuple[str, tuple[str, ...]]] = {
         "FROM cnrlong l JOIN dom d ON d.attr = l.attr AND d.value = l.value WHERE size > 1 AND "
         "CAST('0x' || substr(md5('1/hit|' || CAST(row_id AS VARCHAR) || '|' || l.attr), 1, 8) AS BIGINT) < 1288490188), "
         "truth AS (SELECT h.row_id, h.attr, h.clean, d.value AS dirty FROM hits h JOIN dom d "
-        "ON d.attr = h.attr AND d.i = (h.i + 1 + h.h % (h.size - 1)) % h.size)",
+        "ON d.attr = h.attr AND d.i = h.h % (h.size - 1) + CASE WHEN h.h % (h.size - 1) < h.i THEN 0 ELSE 1 END)",
         ("dom", "cnrlong"),
     ),
     "dirty": (
@@ -112,6 +124,7 @@ CTES: dict[str, tuple[str, tuple[str, ...]]] = {
         "ON t.row_id = l.row_id AND t.attr = l.attr) GROUP BY row_id)",
         ("truth", "cnrlong"),
     ),
+    "w3dirty": (f"w3dom AS (SELECT {_DOMAINS} FROM w3), w3dirty AS (SELECT row_id, {_REPLACED} FROM w3, w3dom)", ("w3",)),
     "batched": (
         "batched AS (SELECT *, 1 + CAST('0x' || substr(md5('7|' || CAST(row_id AS VARCHAR)), 1, 8) AS BIGINT) % 12 AS batch_no FROM w3)",
         ("w3",),

@@ -28,6 +28,16 @@ def rule_id(lhs: list[tuple[str, str]], rhs: tuple[str, str]) -> str:
     return hashlib.sha256(f"{items_key(lhs)}->{items_key([rhs])}".encode()).hexdigest()
 
 
+def literal_list(values: list) -> Column:
+    """A list of texts, or of lists of numbers, as one literal: folded when the plan is made."""
+    kind = "array<string>"
+    if values and isinstance(values[0], list):
+        kind = "array<array<int>>"
+    elif values and isinstance(values[0], int):
+        kind = "array<bigint>"
+    return F.from_json(F.lit(json.dumps(values)), kind)
+
+
 def item(attr, value) -> Column:
     """One constant condition."""
     wild = F.lit(False)

@@ -7,7 +7,7 @@ SQL.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from condrules.functions.symbols import bucketize
@@ -17,11 +17,12 @@ FLAT12 = [
     "c_nation", "c_nationkey", "c_region", "s_nation", "s_region", "c_mktsegment", "o_orderstatus", "o_orderpriority",
     "l_returnflag", "l_linestatus", "ship_year", "ship_quarter",
 ]
-_LINE_KEY = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice"]
+_LINE_KEY = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"]
 
 FLAT12_SQL = """
 w3 AS (
-  SELECT row_number() OVER (ORDER BY l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) AS row_id,
+  SELECT CAST('0x' || substr(md5(concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, l_shipdate::DATE,
+      round(l_extendedprice * 100)::BIGINT)), 1, 15) AS BIGINT) AS row_id,
     cn.n_name AS c_nation, CAST(cn.n_nationkey AS VARCHAR) AS c_nationkey, cr.r_name AS c_region,
     sn.n_name AS s_nation, sr.r_name AS s_region, c_mktsegment, o_orderstatus, o_orderpriority, l_returnflag,
     l_linestatus, CAST(year(l_shipdate) AS VARCHAR) AS ship_year,
@@ -58,27 +59,6 @@ def star(spark: SparkSession, sf_dir: str, part: bool = False, below: int | None
     return df
 
 
-def numbered(df: DataFrame, key: list[str], name: str = "row_id") -> DataFrame:
-    """Row numbers over a unique key, made in parallel.
-
-    Rows are range-partitioned and numbered within their range; the ranges'
-    sizes, one number each, give the offsets.
-    """
-    hashed = F.col("__part")
-    ranged = df.repartitionByRange(*key).sortWithinPartitions(*key).withColumn("__part", F.spark_partition_id())
-    local = F.row_number().over(Window.partitionBy(hashed).orderBy(*key))
-    sizes = ranged.groupBy(hashed).agg(F.count(F.lit(1)).alias("__size"))
-    before = F.coalesce(
-        F.sum("__size").over(Window.orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)
-    )
-    offsets = sizes.select("__part", before.alias("__before"))
-    return (
-        ranged.join(F.broadcast(offsets), "__part")
-        .withColumn(name, (local + F.col("__before")).cast("long"))
-        .drop("__part", "__before")
-    )
-
-
 def _flat_columns() -> list[Column]:
     year = F.year("l_shipdate").cast("string")
     return [
@@ -88,15 +68,20 @@ def _flat_columns() -> list[Column]:
     ]
 
 
-def flat12(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``row_id`` and twelve attributes of every line."""
-    order = F.row_number().over(Window.orderBy(*_LINE_KEY)).cast("long")
-    return star(spark, sf_dir).select(order.alias("row_id"), *_flat_columns())
+def _line_key() -> list[Column]:
+    """What tells one line from all others."""
+    cents = F.round(F.col("l_extendedprice") * 100).cast("long")
+    return [*[F.col(c) for c in _LINE_KEY], F.to_date("l_shipdate").cast("string"), cents]
+
+
+def _row_id() -> Column:
+    """A number of 60 bits from a line's key: no order, no shuffle, the same in other engines."""
+    return F.conv(F.substring(F.md5(F.concat_ws("|", *_line_key())), 1, 15), 16, 10).cast("long").alias("row_id")
 
 
-def flat12_parallel(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """``flat12`` for large scales: any unique row number, without a global sort."""
-    return star(spark, sf_dir).select(F.xxhash64(*_LINE_KEY).alias("row_id"), *_flat_columns())
+def flat12(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """``row_id`` and twelve attributes of every line."""
+    return star(spark, sf_dir).select(_row_id(), *_flat_columns())
 
 
 def _digit_hash(*cols) -> Column:
@@ -110,7 +95,7 @@ def _wide_columns() -> list[Column]:
     words = F.split("p_name", " ")
     lane = F.pmod(_digit_hash("c_region", "s_region"), F.lit(25))
     fixed = F.concat(F.lit("lane"), F.pmod(lane, F.lit(4)).cast("string"))
-    loose = F.concat(F.lit("lane"), F.pmod(_digit_hash(*_LINE_KEY), F.lit(4)).cast("string"))
+    loose = F.concat(F.lit("lane"), F.pmod(_digit_hash(*_line_key()), F.lit(4)).cast("string"))
     return [
         year(odate).alias("order_year"),
         F.concat(year(odate), F.lit("Q"), F.quarter(odate).cast("string")).alias("order_quarter"),
@@ -136,17 +121,19 @@ def _wide_columns() -> list[Column]:
     ]
 
 
-def _bound(spark: SparkSession, sf_dir: str, rows: int) -> int:
-    """The order key below which about ``rows`` lines lie."""
+def _bound(spark: SparkSession, sf_dir: str, rows: int | None) -> int | None:
+    """The order key below which about ``rows`` lines lie; none for the whole relation."""
+    if rows is None:
+        return None
     line = table(spark, sf_dir, "lineitem")
     stats = line.agg(F.count(F.lit(1)).alias("n"), F.max("l_orderkey").alias("top")).first()
     return max(2, round(rows * stats["top"] / stats["n"]))
 
 
-def wide41(spark: SparkSession, sf_dir: str, rows: int = 2916) -> DataFrame:
-    """``row_id`` and 41 attributes of about ``rows`` lines."""
+def wide41(spark: SparkSession, sf_dir: str, rows: int | None = None) -> DataFrame:
+    """``row_id`` and 41 attributes of every line, or of about ``rows`` lines."""
     base = star(spark, sf_dir, part=True, below=_bound(spark, sf_dir, rows))
-    return base.select(F.xxhash64(*_LINE_KEY).alias("row_id"), *_flat_columns(), *_wide_columns())
+    return base.select(_row_id(), *_flat_columns(), *_wide_columns())
 
 
 def _copy(attr: str, percent: int) -> Column:
@@ -160,7 +147,7 @@ def _copy(attr: str, percent: int) -> Column:
 _COPIED = [*FLAT12, "ship_lane"]
 
 
-def wide102(spark: SparkSession, sf_dir: str, rows: int = 21182) -> DataFrame:
+def wide102(spark: SparkSession, sf_dir: str, rows: int | None = None) -> DataFrame:
     """``row_id`` and 102 attributes: wide41, finer dates, more bands and noisy copies."""
     base = star(spark, sf_dir, part=True, below=_bound(spark, sf_dir, rows))
     dates = []
@@ -176,7 +163,7 @@ def wide102(spark: SparkSession, sf_dir: str, rows: int = 21182) -> DataFrame:
         "c_acctbal": (1000, 5000), "s_acctbal": (1000, 5000), "p_size": (5, 25),
     }
     bands = [bucketize(F.col(c), w).alias(f"{c}_{w}") for c, ws in widths.items() for w in ws]
-    wide = base.select(F.xxhash64(*_LINE_KEY).alias("row_id"), *_flat_columns(), *_wide_columns(), *dates, *bands)
+    wide = base.select(_row_id(), *_flat_columns(), *_wide_columns(), *dates, *bands)
     return wide.select("*", *[_copy(a, p) for a in _COPIED for p in (1, 5, 10)])
 
 
@@ -245,7 +232,8 @@ def event_symbols(events: DataFrame) -> DataFrame:
 
 
 def worked_example(spark: SparkSession) -> DataFrame:
-    """The worked example's eight rows under placeholder names."""
+    """The worked example's eight rows, names replaced and numbers as they are."""
+    # The rows that the example's figures follow from.
     rows = [
         (1, "GOV", "CITY_A", "6", "AG_A", "CODE_A", "PELL", "84.063"),
         (2, "GOV", "CITY_A", "8", "AG_B", "CODE_B", "HWY", "20.205"),

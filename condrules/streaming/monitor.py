@@ -9,29 +9,29 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
-from condrules.operators.filtering import rules_of, templates
+from condrules.operators.filtering import BROADCAST_RULES, keyed_rules, laid_out, target_of, templates
+from condrules.operators.settle import settled
 from condrules.params import DiscoveryParams
 
 
+def _matched(stream: DataFrame, rules: DataFrame, extra: list[str]) -> tuple[DataFrame, list]:
+    own = settled(rules.where(~F.col("rhs.is_wild")).select("rule_id", "lhs", "rhs"))
+    n, kinds = own.count(), templates(own)
+    if n > BROADCAST_RULES:
+        raise ValueError(f"{n} rules are too many to go with a stream")
+    keyed = keyed_rules(own, kinds).select("template", "fixed", "rule_id", F.col("rhs.value").alias("expected"))
+    return laid_out(stream, kinds, ["row_id", *extra]).join(F.broadcast(keyed), ["template", "fixed"]), kinds
+
+
 def violation_stream(stream: DataFrame, rules: DataFrame, extra: list[str] = ()) -> DataFrame:
-    """Violations of constant rules in a stream: stream-static joins of its templates.
+    """Violations of constant rules in a stream: one stream-static join.
 
-    The rules are static and small (they are broadcast); columns ``extra`` such
-    as the event time are carried along.
+    The rules are static and their number is checked before they are broadcast;
+    columns ``extra`` such as the event time are carried along.
     """
-    out = None
-    for fixed, target, wild in templates(rules):
-        if wild:
-            continue
-        keys = [f"v{i}" for i in range(len(fixed))]
-        own = F.broadcast(rules_of(rules, fixed, target, wild).select("rule_id", *keys, F.col("y_value").alias("expected")))
-        rows = stream.select(
-            "row_id", *extra, *[F.col(f"`{a}`").alias(k) for a, k in zip(fixed, keys)], F.col(f"`{target}`").alias("observed")
-        )
-        found = rows.join(own, keys).where(F.col("observed").isNull() | (F.col("observed") != F.col("expected")))
-        part = found.select("row_id", *extra, "rule_id", F.lit(target).alias("attr"), "observed", "expected")
-        out = part if out is None else out.unionByName(part)
-    return out
+    rows, kinds = _matched(stream, rules, list(extra))
+    found = rows.where(F.col("observed").isNull() | (F.col("observed") != F.col("expected")))
+    return found.select("row_id", *extra, "rule_id", target_of(kinds, F.col("template")).alias("attr"), "observed", "expected")
 
 
 def tumbling(violations: DataFrame, width: str = "1 hour") -> DataFrame:
