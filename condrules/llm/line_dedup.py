@@ -6,22 +6,25 @@ run whose lines also stand, in the same order, at an earlier place: in a
 document of smaller ``doc_id``, or further up in its own text.  So the first copy
 of everything stays.
 
-Around each line there is a shortest window that starts there and has the
-words, and one that ends there.  Every line of a repeated run lies in a window
-that is repeated itself, so windows are all that has to be compared:
-
-1. The window's least line hash is its fingerprint.  Equal windows choose equal
-   lines, hence a repeated run has a fingerprint in common with its earlier
-   copy wherever the copy stands.
-2. Fingerprints are joined by hash; only those at two or more positions go on,
-   which leaves out the windows of unique text.
-3. Around a fingerprint the match is extended both ways, over the windows that
-   chose it, by comparing digests of all their lines.  The first position of
-   each window is an aggregate; all others lose their lines.
+1. *Winnow.*  From each line a shortest window reaches that has the words.  The
+   least line hash of a window is selected, the first of equal ones; only the
+   lines selected by some window are fingerprints.  Copies of a run select the
+   same of its lines, hence have a fingerprint in common wherever they stand.
+2. *Join positions.*  Fingerprints are aggregated by hash; those that stand at two
+   places or more are joined back with their positions.  Text without a copy
+   leaves nothing here.
+3. *Extend.*  Around each joined position the match is extended both ways: the
+   windows that hold it as their fingerprint, and those that end at each line
+   after it, are compared by a digest of all their lines.  Overlapping windows
+   that stand earlier make up the run, however long.
+4. *Delete.*  The first place of a window is an aggregate; at all others its lines
+   go.
 
 Positions of a passage are never paired with each other, so a passage in a third
-of all documents costs as many rows as it has copies; minima are aggregated
-before each shuffle, and the join back on a hot passage may be split.
+of all documents costs as many rows as it has copies.  Minima are aggregated
+before each shuffle.  The joins back meet keys of any weight: keys with more than
+one in ``MOST_HOT`` of all rows, of which there are fewer than ``MOST_HOT``, are
+broadcast, so no task of the shuffled rest gets more than that share of one key.
 
 Defined results: a null text stays null and has no lines; repeated rows of one
 ``doc_id`` with one text are one position and are treated alike; rows of one
@@ -32,8 +35,10 @@ columns are passed through.
 
 from __future__ import annotations
 
+from collections import deque
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 import pyarrow as pa
 import xxhash
@@ -44,44 +49,81 @@ from pyspark.sql import types as T
 from condrules.llm.common import fresh, materialise, small_batches, trimmed
 
 MIN_WORDS = 50
+#: Keys that may be broadcast in a join back, each above this part of the rows.
+MOST_HOT = 20_000
 
 _NO_ID = -(1 << 63)
-_WINDOW = "fp long, at int, digest binary, k long, mark long, first int, last int"
+_HASH = 16
 
 
-def _spans(sizes: list[int], least: int) -> set[tuple[int, int]]:
-    """Shortest windows of ``least`` words: from each line, and up to each line."""
-    out: set[tuple[int, int]] = set()
-    n, stop, total = len(sizes), 0, 0
-    for start in range(n):
-        while stop < n and total < least:
+def _forward(sizes: list[int], least: int) -> list[int]:
+    """End of the shortest window of ``least`` words from each line, as far as there is one."""
+    out: list[int] = []
+    stop = total = 0
+    for start, size in enumerate(sizes):
+        while stop < len(sizes) and total < least:
             total += sizes[stop]
             stop += 1
         if total < least:
             break
-        out.add((start, stop - 1))
-        total -= sizes[start]
-    start, total = 0, 0
-    for stop in range(n):
-        total += sizes[stop]
+        out.append(stop - 1)
+        total -= size
+    return out
+
+
+def _backward(sizes: list[int], least: int) -> list[tuple[int, int]]:
+    """Shortest windows of ``least`` words that end at each line."""
+    out: list[tuple[int, int]] = []
+    start = total = 0
+    for stop, size in enumerate(sizes):
+        total += size
         while total - sizes[start] >= least:
             total -= sizes[start]
             start += 1
         if total >= least:
-            out.add((start, stop))
+            out.append((start, stop))
     return out
 
 
-def windows(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
-    """The windows of each text with fingerprint, digest and raw line numbers."""
+def selected(hashes: list[bytes], ends: list[int]) -> list[int]:
+    """The line that each window ``start .. ends[start]`` selects: least hash, first of equal ones."""
+    out: list[int] = []
+    rising: deque[int] = deque()
+    seen = 0
+    for start, end in enumerate(ends):
+        while seen <= end:
+            while rising and hashes[rising[-1]] > hashes[seen]:
+                rising.pop()
+            rising.append(seen)
+            seen += 1
+        while rising[0] < start:
+            rising.popleft()
+        out.append(rising[0])
+    return out
+
+
+def _mark_of(digest: bytes) -> int:
+    return int.from_bytes(digest[:8], "big", signed=True)
+
+
+_LINES = "k long, mark long, numbers binary, sizes binary, hashes binary, fps array<struct<fp:long,at:int>>"
+_LINE_TABLE = pa.schema(
+    [("k", pa.int64()), ("mark", pa.int64()), ("numbers", pa.binary()), ("sizes", pa.binary()), ("hashes", pa.binary()),
+     ("fps", pa.list_(pa.struct([("fp", pa.int64()), ("at", pa.int32())])))]
+)
+#: Rows of an output batch are handed on at about this many bytes.
+_FLUSH = 4 << 20
+
+
+def fingerprints(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
+    """The lines of each text by hash, and its fingerprints with their line numbers.
+
+    Texts with fewer words than ``least`` have none and are left out.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        schema = pa.schema(
-            [("fp", pa.int64()), ("at", pa.int32()), ("digest", pa.binary()), ("k", pa.int64()), ("mark", pa.int64()),
-             ("first", pa.int32()), ("last", pa.int32())]
-        )
         for batch in batches:
-            rows: list[tuple] = []
+            rows, held = [], 0
             for k, mark, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), batch.column(2)):
                 numbers, sizes, hashes = [], [], []
                 for i, line in enumerate(text.as_buffer().to_pybytes().split(b"\n")):
@@ -90,27 +132,27 @@ def windows(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
                         numbers.append(i)
                         sizes.append(len(words))
                         hashes.append(xxhash.xxh3_128_digest(b" ".join(words)))
-                for a, b in _spans(sizes, least):
-                    low = min(range(a, b + 1), key=hashes.__getitem__)
+                chosen = sorted(set(selected(hashes, _forward(sizes, least))))
+                if chosen:
                     rows.append(
-                        (
-                            int.from_bytes(hashes[low][:8], "big", signed=True),
-                            numbers[low],
-                            xxhash.xxh3_128_digest(b"".join(hashes[a : b + 1])),
-                            k,
-                            mark,
-                            numbers[a],
-                            numbers[b],
-                        )
+                        {
+                            "k": k,
+                            "mark": mark,
+                            "numbers": np.array(numbers, np.int32).tobytes(),
+                            "sizes": np.array(sizes, np.int32).tobytes(),
+                            "hashes": b"".join(hashes),
+                            "fps": [{"fp": _mark_of(hashes[i]), "at": i} for i in chosen],
+                        }
                     )
-                if len(rows) > 50_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
-                    rows = []
+                    held += 24 * len(numbers)
+                if held > _FLUSH:
+                    yield pa.RecordBatch.from_pylist(rows, schema=_LINE_TABLE)
+                    rows, held = [], 0
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
+                yield pa.RecordBatch.from_pylist(rows, schema=_LINE_TABLE)
 
     keyed = small_batches(docs).where("text is not null").select(_key().alias("k"), _mark().alias("mark"), "text")
-    return keyed.mapInArrow(trimmed(run), _WINDOW)
+    return keyed.mapInArrow(trimmed(run), _LINES)
 
 
 def _key() -> Column:
@@ -121,21 +163,63 @@ def _mark() -> Column:
     return F.xxhash64("text")
 
 
+_WINDOW = "digest binary, k long, mark long, first int, last int"
+
+
+def extended(anchored: DataFrame, least: int = MIN_WORDS) -> DataFrame:
+    """Windows around joined positions: their digest, and their first and last raw line."""
+    schema = pa.schema([("digest", pa.binary()), ("k", pa.int64()), ("mark", pa.int64()), ("first", pa.int32()), ("last", pa.int32())])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows: list[tuple] = []
+            columns = (batch.column(i).to_pylist() for i in range(6))
+            for k, mark, numbers, sizes, joined, anchors in zip(*columns):
+                numbers, sizes = np.frombuffer(numbers, np.int32).tolist(), np.frombuffer(sizes, np.int32).tolist()
+                hashes = [joined[i : i + _HASH] for i in range(0, len(joined), _HASH)]
+                ends, anchors = _forward(sizes, least), set(anchors)
+                chosen = selected(hashes, ends)
+                # a window that ends at a line has the fingerprint of the one that starts where it starts
+                around = {(a, b) for a, b in enumerate(ends)} | set(_backward(sizes, least))
+                for a, b in around:
+                    if chosen[a] in anchors:
+                        digest = xxhash.xxh3_128_digest(joined[a * _HASH : (b + 1) * _HASH])
+                        rows.append((digest, k, mark, numbers[a], numbers[b]))
+                if len(rows) > 50_000:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
+                    rows = []
+            if rows:
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), schema.types)], schema=schema)
+
+    given = anchored.select("k", "mark", "numbers", "sizes", "hashes", "anchors")
+    return given.mapInArrow(trimmed(run), _WINDOW)
+
+
+def _joined_back(rows: DataFrame, again: DataFrame, key: str, how: str) -> DataFrame:
+    """``rows`` joined with ``again``, one row ``(key, ..., n)`` for each repeated key.
+
+    Heavy keys go by broadcast; there are fewer than ``MOST_HOT`` of them.
+    """
+    total = again.agg(F.sum("n")).first()[0] or 0
+    heavy = F.col("n") * MOST_HOT > total
+    hot, cold = F.broadcast(again.where(heavy).drop("n")), again.where(~heavy).drop("n")
+    names = F.broadcast(again.where(heavy).select(key))
+    return rows.join(hot, key, how).unionByName(rows.join(names, key, "left_anti").join(cold, key, how))
+
+
 def repeated_spans(docs: DataFrame, least: int = MIN_WORDS) -> DataFrame:
     """``k, mark, spans``: raw line numbers, first and last, of later copies."""
-    found = materialise(windows(docs, least), "windows")
+    lines = materialise(fingerprints(docs, least), "lines")
+    positions = lines.select("k", "mark", F.inline("fps"))
     place = F.struct("k", "mark", "at")
-    again = (
-        found.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b"))
-        .where("a <> b").select("fp")
-    )
-    joined = found.join(again, "fp", "left_semi")
+    again = positions.groupBy("fp").agg(F.min(place).alias("a"), F.max(place).alias("b"), F.count(F.lit(1)).alias("n"))
+    again = materialise(again.where("a <> b").select("fp", "n"), "fingerprints")
+    anchors = _joined_back(positions, again, "fp", "left_semi").groupBy("k", "mark").agg(F.collect_set("at").alias("anchors"))
+    around = materialise(extended(lines.drop("fps").join(anchors, ["k", "mark"]), least), "windows")
     start = F.struct("k", "mark", "first")
-    first = (
-        joined.groupBy("digest").agg(F.min(start).alias("head"), F.max(start).alias("tail"))
-        .where("head <> tail").select("digest", "head")
-    )
-    later = joined.join(first, "digest").where(start > F.col("head"))
+    heads = around.groupBy("digest").agg(F.min(start).alias("head"), F.max(start).alias("tail"), F.count(F.lit(1)).alias("n"))
+    heads = materialise(heads.where("head <> tail").select("digest", "head", "n"), "heads")
+    later = _joined_back(around, heads, "digest", "inner").where(start > F.col("head"))
     return later.groupBy("k", "mark").agg(F.collect_set(F.struct("first", "last")).alias("spans"))
 
 
