@@ -1,19 +1,30 @@
 """Main text of web pages by line-block distribution.
 
-Markup is stripped to *lines*: one for each block of the page.  Lines of
+Markup is stripped to *lines*: one for each block of the page.  A line weighs as
+many characters as it has outside links.  Hints only lower weights: lines of
 boilerplate containers (menus, footers, adverts, forms, comments, told by element
-or by class, id and role) lose their text and keep their place, so they are
-valleys of the distribution.  Where the page marks its article, the lines
-outside it are emptied as well.  The text lengths of ``DEPTH`` lines in a row are
-summed for every line.  A *surge* is a line with text whose sum reaches the
-threshold after a valley; the *dive* is the next line from which the sum is 0.
-Text between each surge and its dive is kept, whole.  Inside a marked article one
-character is a surge; elsewhere ``SURGE`` characters are, and link text does not
-count.  A page without any surge is taken whole, boilerplate apart.
-
-Map-only, one page at a time.  Defined results: a null or empty page, or one
-without main text, gives an empty text of 0 characters; open elements end with
-their parents or with the page; repeated pages are treated each; an empty table
+or by class, id and role) weigh nothing and leave the distribution; so do the
+lines outside a marked article, unless the article's densest place is under
+``MARKED`` of the densest place beside it, in which case the mark is not believed.
+
+What remains is decided by sums.  The weights of ``DEPTH`` lines in a row are
+summed for every line.  The page sets its own threshold: half of its greatest sum,
+``SURGE`` at most.  A *surge* is a line whose sum reaches the threshold.  From
+there the text reaches back to the last *dive*, a place where a sum is 0, and on to
+the next one, and is kept whole: short lines between valleys go with the dense
+ones beside them, while stretches that never surge are left out.  Inside an
+article that is believed every stretch with text is a surge, as nothing but the
+article is left.  A page without any text outside links is taken whole,
+boilerplate apart.
+
+On pages whose article is marked and whose boilerplate is named, the hints empty
+everything but the article, and the sums have little left to decide; they decide
+on pages without marks.
+
+Map-only, one page at a time, in time linear in the page.  Defined results: a null
+or empty page, or one without main text, gives an empty text of 0 characters; open
+elements end with their parents or with the page; closing tags of elements that
+are not open are passed over; repeated pages are treated each; an empty table
 gives an empty result; other columns are ignored.
 """
 
@@ -21,6 +32,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -31,6 +43,8 @@ from condrules.llm.common import small_batches, trimmed
 
 DEPTH = 3
 SURGE = 80
+#: Share of the density beside it that a marked article must have.
+MARKED = 0.5
 
 # Elements by their part in a page.
 _RAW = "script|style|noscript|template|textarea|select|svg|math|iframe|noframes|object|audio|video|canvas|button|head"
@@ -96,6 +110,7 @@ def lines_of(page: str) -> list[Line]:
     parts: list[str] = []
     linked = at = 0
     stack: list[tuple[str, bool, bool]] = []  # element, drops its content, is an article
+    unclosed: Counter[str] = Counter()
     dropped = inside = links = 0
 
     def flush() -> None:
@@ -130,14 +145,13 @@ def lines_of(page: str) -> list[Line]:
         if tag in _VOID:
             continue
         if closing:
-            for i in range(len(stack) - 1, -1, -1):
-                if stack[i][0] == tag:
-                    for name, drops, article in stack[i:]:
-                        dropped -= drops
-                        inside -= article
-                        links -= name == "a"
-                    del stack[i:]
-                    break
+            name = "" if unclosed[tag] else tag
+            while name != tag:  # every element is taken off once
+                name, drops, article = stack.pop()
+                unclosed[name] -= 1
+                dropped -= drops
+                inside -= article
+                links -= name == "a"
         else:
             attributes = m[4] or m[7] or ""
             if attributes.endswith("/"):
@@ -146,6 +160,7 @@ def lines_of(page: str) -> list[Line]:
             article = tag in _ARTICLE and not dropped
             if drops or article or tag == "a" or tag in _BLOCK:
                 stack.append((tag, drops, article))
+                unclosed[tag] += 1
                 dropped += drops
                 inside += article
                 links += tag == "a"
@@ -154,28 +169,50 @@ def lines_of(page: str) -> list[Line]:
     return lines
 
 
+def window_sums(weights: list[int], depth: int = DEPTH) -> list[int]:
+    """For each line the sum of its weight and of those of the lines after it, ``depth`` in all."""
+    sums, total = [], sum(weights[:depth])
+    for i, w in enumerate(weights):
+        sums.append(total)
+        total += (weights[i + depth] if i + depth < len(weights) else 0) - w
+    return sums
+
+
+def kept_lines(weights: list[int], least: int | None = None) -> list[bool]:
+    """Which lines lie in a stretch that surges: between the dives around a great sum."""
+    sums = window_sums(weights)
+    if least is None:
+        least = min(SURGE, -(-max(sums, default=0) // 2))
+    kept = [False] * len(weights)
+    start = 0
+    while start < len(weights):
+        # a stretch begins with a line that weighs something and ends where nothing follows for a whole window
+        if not weights[start]:
+            start += 1
+            continue
+        end, surges = start, False
+        while end < len(weights) and sums[end]:
+            surges |= sums[end] >= least
+            end += 1
+        if surges:
+            kept[start:end] = [True] * (end - start)
+        start = end
+    return kept
+
+
 def main_text(page: str) -> str:
-    """The text between surges and dives of a page's line-block distribution."""
-    lines = lines_of(page)
-    marked = any(x.inside and not x.dropped for x in lines)
-    if marked:
-        sizes = [len(x.text) if x.inside and not x.dropped else 0 for x in lines]
-    else:
-        sizes = [0 if x.dropped else len(x.text) - x.linked for x in lines]
-    surge = 1 if marked else SURGE
-    total = sum(sizes[:DEPTH])
-    kept, keeping = [], False
-    for i, line in enumerate(lines):
-        if not keeping and sizes[i] and total >= surge:
-            keeping = True
-        elif keeping and not total:
-            keeping = False
-        if keeping and not line.dropped and (line.inside or not marked):
-            kept.append(line.text)
-        total += (sizes[i + DEPTH] if i + DEPTH < len(sizes) else 0) - sizes[i]
-    if not kept:  # no surge anywhere: a page of a few words, all of them its text
-        kept = [x.text for x in lines if not x.dropped]
-    return " ".join(kept)
+    """The text between the dives around each surge of a page's line-block distribution."""
+    lines = [x for x in lines_of(page) if not x.dropped]
+    weights = [len(x.text) - x.linked for x in lines]
+    within = window_sums([len(x.text) if x.inside else 0 for x in lines])
+    beside = window_sums([0 if x.inside else w for x, w in zip(lines, weights)])
+    if max(within, default=0) > MARKED * max(beside, default=0):
+        kept = kept_lines([len(x.text) if x.inside else 0 for x in lines], 1)
+        return " ".join(x.text for x, k in zip(lines, kept) if k and x.inside)
+    kept = kept_lines(weights)
+    if not any(kept):  # links and nothing else
+        kept = [True] * len(lines)
+    return " ".join(x.text for x, k in zip(lines, kept) if k)
 
 
 def extract(pages: DataFrame) -> DataFrame:
