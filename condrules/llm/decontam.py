@@ -60,6 +60,8 @@ GAP = 4
 BLOCK_CHARS = 16 << 20
 #: Bytes of text that are compared at once.
 SLICE = 8 << 20
+#: Pairs of runs that are laid on each other at once.
+PAIRS = 1 << 20
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~"
 
 _U = np.uint64
@@ -91,6 +93,30 @@ def window_masks(n: int) -> list[tuple[int, ...]]:
     return [tuple(o for o in range(n) if o % PARTS not in gone) for gone in combinations(range(PARTS), n - needed(n))]
 
 
+def _ranges_of(rows: np.ndarray) -> np.ndarray:
+    """Ranges of diagonals of each text and item, those that touch as one."""
+    if not len(rows):
+        return rows
+    rows = rows[np.lexsort((rows[:, 2], rows[:, 1], rows[:, 0]))]
+    pair = np.cumsum(np.any(np.diff(rows[:, :2], axis=0, prepend=rows[:1, :2] - 1) != 0, axis=1))
+    # the furthest end so far within the pair, by shifting every pair beyond the one before it
+    low = rows[:, 2].min()
+    width = rows[:, 3].max() - low + 2
+    furthest = np.maximum.accumulate(rows[:, 3] - low + pair * width) - pair * width + low
+    new = np.ones(len(rows), bool)
+    new[1:] = (pair[1:] != pair[:-1]) | (rows[1:, 2] > furthest[:-1] + 1)
+    head = np.flatnonzero(new)
+    last = np.append(head[1:], len(rows)) - 1
+    return np.column_stack([rows[head, :3], furthest[last]])
+
+
+def _merged(rows: np.ndarray) -> Iterator[tuple[int, int, int]]:
+    """Every text, item and diagonal once, in order."""
+    for text, item, first, last in _ranges_of(rows).tolist():
+        for shift in range(first, last + 1):
+            yield text, item, shift
+
+
 class SeedIndex:
     """Hashed seeds of one block of the benchmark."""
 
@@ -116,7 +142,13 @@ class SeedIndex:
                     places.append(starts)
         joined = [np.concatenate(x) if x else np.empty(0, int) for x in (hashes, items_at, places)]
         order = np.argsort(joined[0], kind="stable")
-        self.hashes, self.items, self.places = (x[order] for x in joined)
+        self.hashes, items, places = (x[order] for x in joined)
+        # equal seeds in a row of an item are kept as one run
+        new = np.ones(len(items), bool)
+        new[1:] = (self.hashes[1:] != self.hashes[:-1]) | (items[1:] != items[:-1]) | (places[1:] != places[:-1] + 1)
+        head = np.flatnonzero(new)
+        self.run_hash, self.run_item, self.run_place = self.hashes[head], items[head], places[head]
+        self.run_size = np.diff(head, append=len(items))
 
     def overlaps(self, texts: pa.Array) -> list[tuple[int, int, int, int, int]]:
         """``(text, item, matches, substitutions, first token)`` of each overlap."""
@@ -134,7 +166,7 @@ class SeedIndex:
         padded_owner[np.arange(len(ids)) + before] = owner
         filled = np.concatenate([[0], np.cumsum(padded > 0)])
         near: dict[int, np.ndarray] = {}
-        diagonals = [np.empty((0, 3), np.int64)]
+        diagonals = [np.empty((0, 4), np.int64)]
         for m, (mask, window) in enumerate(self.masks):
             if window:
                 if window not in near:
@@ -155,19 +187,53 @@ class SeedIndex:
                 starts = np.flatnonzero(every)
                 seeds = _hash(ids, starts, mask, m)
                 text = owner[starts]
-            low = np.searchsorted(self.hashes, seeds, "left")
-            times = np.searchsorted(self.hashes, seeds, "right") - low
-            h = np.repeat(np.arange(len(seeds)), times)
-            e = np.repeat(low - np.cumsum(times) + times, times) + np.arange(len(h))
-            diagonals.append(np.unique(np.column_stack([text[h], self.items[e], starts[h] - self.places[e]]), axis=0))
+            diagonals.append(self._diagonals(seeds, text, starts))
         ends = np.searchsorted(owner, np.arange(len(texts) + 1))
         best: dict[tuple[int, int], tuple[int, int, int]] = {}
-        for text, item, shift in np.unique(np.concatenate(diagonals), axis=0).tolist():
+        for text, item, shift in _merged(np.concatenate(diagonals)):
+            before = best.get((text, item), (0,))[0]
+            if before == len(self.tokens[item]):  # no later place can match more
+                continue
             got = self._stretch(ids, int(ends[text]), int(ends[text + 1]), item, shift)
-            if got and got[0] > best.get((text, item), (0,))[0]:
+            if got and got[0] > before:
                 best[text, item] = got
         return [(text, self.item_ids[item], *got) for (text, item), got in sorted(best.items())]
 
+    def _diagonals(self, seeds: np.ndarray, text: np.ndarray, starts: np.ndarray) -> np.ndarray:
+        """``text, item, first shift, last shift`` of hits, neighbours merged before they are kept.
+
+        Equal seeds in a row, of a text or of an item, are one run; two runs meet on
+        a range of diagonals.  Runs are paired in blocks, each merged at once.
+        """
+        if not len(seeds):
+            return np.empty((0, 4), np.int64)
+        new = np.ones(len(seeds), bool)
+        new[1:] = (seeds[1:] != seeds[:-1]) | (text[1:] != text[:-1]) | (starts[1:] != starts[:-1] + 1)
+        head = np.flatnonzero(new)
+        size = np.diff(head, append=len(seeds))
+        low = np.searchsorted(self.run_hash, seeds[head], "left")
+        times = np.searchsorted(self.run_hash, seeds[head], "right") - low
+        hit = times > 0
+        head, size, low, times = head[hit], size[hit], low[hit], times[hit]
+        out, at = [np.empty((0, 4), np.int64)], 0
+        upto = np.cumsum(times)
+        while at < len(head):
+            stop = max(at + 1, int(np.searchsorted(upto, (upto[at - 1] if at else 0) + PAIRS, "right")))
+            for first in range(0, int(times[at]) if stop == at + 1 else 1, PAIRS):
+                t = np.minimum(times[at:stop] - first, PAIRS)
+                h = np.repeat(np.arange(at, stop), t)
+                e = np.repeat(low[at:stop] + first - np.cumsum(t) + t, t) + np.arange(len(h))
+                begin, place = starts[head[h]], self.run_place[e]
+                out.append(
+                    _ranges_of(
+                        np.column_stack(
+                            [text[head[h]], self.run_item[e], begin - place - self.run_size[e] + 1, begin + size[h] - 1 - place]
+                        )
+                    )
+                )
+            at = stop
+        return _ranges_of(np.concatenate(out))
+
     def _stretch(self, ids: np.ndarray, start: int, stop: int, item: int, shift: int):
         """The best stretch where ``item`` lies at ``shift``, if it is long enough."""
         own = self.tokens[item]
