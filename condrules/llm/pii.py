@@ -1,23 +1,26 @@
 """Personal data: plain patterns, and disguised forms found through transducers.
 
-Plain matches are searched in the text as it stands.  Texts with signs of a
-disguise go through two transducers, each of which rewrites the text and keeps,
-for every rewritten stretch, the source stretch it came from:
-
-1. characters: look-alike letters, full-width forms, digits of other scripts and
-   dashes become ASCII, invisible characters vanish;
-2. words: spelled digits (also "double", "plus", "dot"), ``[at]`` and ``(dot)``,
-   and "name at host dot tld" become the signs they stand for.
+Plain matches are searched in the text as it stands.  Then the text goes through
+two transducers, each of which rewrites it and keeps, for every rewritten stretch,
+the source stretch it came from:
+
+1. characters, of any script: look-alike letters, full-width and other compatible
+   forms, digits of all scripts, spaces and dashes become ASCII; invisible
+   characters vanish;
+2. words, in the corpus' four languages.  One automaton reads spelled digits
+   (with numerals, "double", "plus", "dot" among them) and writes numerals.
+   Another stands at each word or sign for *at*: bracketed words for *at* and *dot*
+   become signs wherever they stand; a bare word becomes one where a chain of
+   labels with at least one disguised dot follows and a name goes before.
 
 The same patterns run on the result.  A match counts when it holds a rewritten
 stretch and its source span does not touch a plain one; spans are mapped back to
-the source's code points.
+the source's code points.  A text that no transducer changes is not searched again.
 
-Map-only; whole texts; time linear in a text's length (a spoken address has up to
-nine labels on each side).  Defined results: a null
-or empty text has no spans; repeated rows are searched each; an empty table gives
-an empty result; other columns are ignored by ``find`` and passed through by
-``redact``.
+Map-only; whole texts; names, labels, chains and gaps of any length, each read
+once, so time is linear in a text's length.  Defined results: a null or empty text
+has no spans; repeated rows are searched each; an empty table gives an empty
+result; other columns are ignored by ``find`` and passed through by ``redact``.
 """
 
 from __future__ import annotations
@@ -26,6 +29,7 @@ import re
 import unicodedata
 from bisect import bisect_right
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
@@ -119,8 +123,21 @@ def ascii_of(ch: str) -> str | None:
     digit = unicodedata.decimal(ch, None)
     if digit is not None:
         return str(digit)
+    if unicodedata.category(ch) == "Zs":
+        return " "
     plain = unicodedata.normalize("NFKC", ch)
-    return plain if len(plain) == 1 and "!" <= plain <= "~" else None
+    return plain if plain and all("!" <= x <= "~" for x in plain) else None
+
+
+class _Characters(dict):
+    """The character transducer: every character outside ASCII with its output, made on demand."""
+
+    def __missing__(self, ch: str) -> str | None:
+        self[ch] = new = ascii_of(ch)
+        return new
+
+
+_OUTPUT = _Characters()
 
 
 class _Rewritten:
@@ -152,15 +169,19 @@ class _Rewritten:
         return first, last, any(x[2] for x in self.sources[i : j + 1])
 
 
-def rewrite_characters(text: str) -> _Rewritten:
+def rewrite_characters(text: str) -> _Rewritten | None:
+    """The text in ASCII look; None where no character is rewritten."""
+    if text.isascii():
+        return None
+    odd = [ch for ch in set(text) if ch > "\x7f" and _OUTPUT[ch] is not None]
+    if not odd:
+        return None
     out, at = _Rewritten(), 0
-    for i, ch in enumerate(text):
-        if ch > "\x7f":
-            new = ascii_of(ch)
-            if new is not None:
-                out.put(text[at:i], at, i, False)
-                out.put(new, i, i + 1, True)
-                at = i + 1
+    for m in re.finditer("[" + "".join(map(re.escape, odd)) + "]", text):
+        i = m.start()
+        out.put(text[at:i], at, i, False)
+        out.put(_OUTPUT[m[0]], i, i + 1, True)
+        at = i + 1
     out.put(text[at:], at, len(text), False)
     return out
 
@@ -173,77 +194,167 @@ _SPELLED = {
     "cinq": "5", "sept": "7", "huit": "8", "neuf": "9", "cero": "0", "uno": "1", "dos": "2", "tres": "3",
     "cuatro": "4", "cinco": "5", "seis": "6", "siete": "7", "ocho": "8", "nueve": "9", "un": "1",
 }
-_TWICE = {"double": 2, "triple": 3}
-_NAMED = {"plus": "+", "dot": ".", "point": ".", "dash": "-"}
+_TIMES = {"double": 2, "triple": 3, "doble": 2}
+# Words for the signs, in the same languages.
+_DOT_WORDS = ("dot", "punkt", "point", "punto")
+_AT_WORDS = ("at", "ät", "arobase", "arobas", "arroba", "klammeraffe")
+_NAMED = {"plus": "+", "más": "+", "dash": "-", "tiret": "-", "strich": "-", "guion": "-", **dict.fromkeys(_DOT_WORDS, ".")}
+#: Digits that a chain must spell to be rewritten.
+_LEAST = 3
 _ONE = "|".join(sorted(_SPELLED, key=len, reverse=True))
-_GAP = r"[ \t,\-]{1,3}"
-_SPOKEN = (
-    rf"(?<!\w)(?:plus{_GAP})?(?:(?:double|triple){_GAP})?(?:{_ONE})"
-    rf"(?:{_GAP}(?:(?:dot|point|dash){_GAP})?(?:(?:double|triple){_GAP})?(?:{_ONE})(?!\w))+(?!\w)"
-)
-_NAME = r"[A-Za-z0-9._%+\-]{1,64}"
-_LABEL = r"[A-Za-z0-9\-]{1,63}"
-_AT = r"\s{0,2}[\[({<]\s?at\s?[\])}>]\s{0,2}"
-_DOT = r"\s{0,2}[\[({<]\s?dot\s?[\])}>]\s{0,2}"
-_SAID = rf"(?<![A-Za-z0-9._%+\-]){_NAME}(?: dot {_NAME}){{0,8}} at {_LABEL}(?:(?: dot |\.){_LABEL}){{0,8}} dot {_LABEL}(?![A-Za-z0-9\-])"
-_HALF = rf"@{_LABEL}(?:(?: dot |\.){_LABEL}){{0,8}} dot {_LABEL}(?![A-Za-z0-9\-])"
-_DISGUISE = re.compile(rf"(?P<spoken>{_SPOKEN})|(?P<said>{_SAID})|(?P<half>{_HALF})|(?P<at>{_AT})|(?P<dot>{_DOT})", re.I)
-_WORD = re.compile(r"[^\W\d_]+")
-_SIGN_WORD = re.compile(r" (at|dot) ", re.I)
-_THREE = re.compile(rf"\b(?:{_ONE})(?:{_GAP}(?:double |triple |dot |point )?(?:{_ONE})){{2}}", re.I)
-_BRACKETED = re.compile(r"[\[({<]\s?(?:at|dot)\s?[\])}>]", re.I)
-
-
-def rewrite_words(text: str) -> _Rewritten:
-    out, at = _Rewritten(), 0
-    for m in _DISGUISE.finditer(text):
-        if m.start() < at:
+_TOKEN = re.compile(r"[^\W_]+")
+_GAP = " \t,-"
+_SEVERAL = re.compile(rf"(?<!\w)(?:{_ONE})(?!\w)(?:[ \t,\-]+(?:\w+[ \t,\-]+)?(?:{_ONE})(?!\w)){{2}}", re.I)
+
+
+def _number_edits(text: str) -> Iterator[tuple[int, int, str]]:
+    """Spelled digits as numerals: ``start, end, new`` of each word and the gap before it."""
+    if not _SEVERAL.search(text):
+        return
+    chain: list[tuple[int, int, str]] = []
+    spelled = end = useful = 0
+    times = 1
+    for m in _TOKEN.finditer(text):
+        word = m[0].lower()
+        new = _SPELLED.get(word)
+        sign = _NAMED.get(word)
+        known = new is not None or sign is not None or word in _TIMES or (word.isascii() and word.isdigit())
+        gap = text[end : m.start()]
+        if chain and not (known and gap and not gap.strip(_GAP)):
+            if spelled >= _LEAST:
+                yield from chain[:useful]
+            chain, spelled, useful, times = [], 0, 0, 1
+        if not known:
+            end = m.end()
             continue
-        out.put(text[at : m.start()], at, m.start(), False)
-        at = m.end()
-        if m["at"] or m["dot"]:
-            out.put("@" if m["at"] else ".", m.start(), m.end(), True)
-        elif m["spoken"]:
-            times, end = 1, m.start()
-            for w in _WORD.finditer(text, m.start(), m.end()):
-                word = w[0].lower()
-                times_next = _TWICE.get(word, 1)
-                new = _NAMED.get(word) or _SPELLED.get(word, "") * times
-                out.put(new, end, w.end(), True)
-                times, end = times_next, w.end()
+        if new is not None:
+            out, spelled = new * times, spelled + 1
+        elif word in _TIMES:
+            out = ""
         else:
-            end = m.start()
-            for s in _SIGN_WORD.finditer(text, m.start(), m.end()):
-                out.put(text[end : s.start()], end, s.start(), False)
-                out.put("@" if s[1].lower() == "at" else ".", s.start(), s.end(), True)
-                end = s.end()
-            out.put(text[end : m.end()], end, m.end(), False)
+            out = sign or m[0]
+        times = _TIMES.get(word, 1)
+        # what stands before the first word of a chain is not part of it
+        chain.append((end if chain else m.start(), m.end(), out))
+        if out and out != "." and out != "-":
+            useful = len(chain)
+        end = m.end()
+    if spelled >= _LEAST:
+        yield from chain[:useful]
+
+
+_AT = "|".join(_AT_WORDS)
+_DOT = "|".join(_DOT_WORDS)
+_OPEN, _CLOSE = r"[\[({<]", r"[\])}>]"
+
+
+def _boxed(words: str) -> str:
+    """A word in brackets, or between dashes that stand apart, with the space around it."""
+    return rf"(?<!\s)\s*+(?:{_OPEN}\s*+(?:{words})\s*+{_CLOSE}|(?<=\s)[-_*]++(?:{words})[-_*]++(?=\s))\s*+"
+
+
+def _bare(words: str) -> str:
+    return rf"(?<!\s)\s++(?:{words})\s++"
+
+
+_AT_SIGN = re.compile(rf"(?P<boxed>{_boxed(_AT + '|@')})|(?P<bare>{_bare(_AT)})|@", re.I)
+_DOT_SIGN = re.compile(rf"(?P<boxed>{_boxed(_DOT + '|[.]')})|(?P<bare>{_bare(_DOT)})|[.]", re.I)
+_BOXED_DOT = re.compile(_boxed(_DOT + "|[.]"), re.I)
+_LABEL = re.compile(r"[A-Za-z0-9-]++")
+_NAME_SIGNS = _LOCAL - {"."}
+_SIGN_WORD = re.compile(rf"(?<!\w)(?:{_AT}|{_DOT})(?!\w)|{_OPEN}\s*[@.]\s*{_CLOSE}", re.I)
+
+
+def _labels_after(text: str, at: int) -> list[tuple[int, int, bool]]:
+    """Dots between the labels that begin at ``at``: ``start, end, disguised``; empty without a disguised one."""
+    dots: list[tuple[int, int, bool]] = []
+    label = _LABEL.match(text, at)
+    while label:
+        dot = _DOT_SIGN.match(text, label.end())
+        if dot is None:
+            break
+        label = _LABEL.match(text, dot.end())
+        if label:
+            dots.append((dot.start(), dot.end(), dot[0] != "."))
+    return dots if any(d for _, _, d in dots) else []
+
+
+def _dots_before(text: str, at: int, least: int) -> list[tuple[int, int]] | None:
+    """Disguised dots of the name that ends at ``at``; None without a name."""
+    dots: list[tuple[int, int]] = []
+    start = at
+    while True:
+        end = start
+        while start > least and text[start - 1] in _LOCAL:
+            start -= 1
+        if start == end:
+            return dots[:-1] if dots else None
+        # a word for a dot, between spaces, and a name before it
+        right = start
+        while right > least and text[right - 1].isspace():
+            right -= 1
+        left = right
+        while left > least and text[left - 1].isalpha():
+            left -= 1
+        outer = left
+        while outer > least and text[outer - 1].isspace():
+            outer -= 1
+        spaced = right < start and outer < left
+        if not spaced or text[left:right].lower() not in _DOT_WORDS or outer == least or text[outer - 1] not in _NAME_SIGNS:
+            return dots
+        dots.append((outer, start))
+        start = outer
+
+
+def _sign_edits(text: str) -> Iterator[tuple[int, int, str]]:
+    """Words and boxes for *at* and *dot* as signs."""
+    if not _SIGN_WORD.search(text):
+        return
+    for m in _BOXED_DOT.finditer(text):
+        yield m.start(), m.end(), "."
+    least = 0
+    for m in _AT_SIGN.finditer(text):
+        dots = _labels_after(text, m.end())
+        if m["bare"]:
+            before = _dots_before(text, m.start(), least) if dots else None
+            if before is None:
+                continue
+            yield from ((a, b, ".") for a, b in before)
+        if m["bare"] or m["boxed"]:
+            yield m.start(), m.end(), "@"
+        for a, b, disguised in dots:
+            if disguised:
+                yield a, b, "."
+            least = b
+
+
+def rewrite_words(text: str) -> _Rewritten | None:
+    """The text with signs and numerals for words; None where nothing is rewritten."""
+    edits = sorted({*_number_edits(text), *_sign_edits(text)})
+    if not edits:
+        return None
+    out, at = _Rewritten(), 0
+    for start, end, new in edits:
+        if start >= at:
+            out.put(text[at:start], at, start, False)
+            out.put(new, start, end, True)
+            at = end
     out.put(text[at:], at, len(text), False)
     return out
 
 
-def _is_latin(text: str) -> bool:
-    try:
-        text.encode("latin-1")
-    except UnicodeEncodeError:
-        return False
-    return "­" not in text and "·" not in text
-
-
 def disguised_spans(text: str, plain: dict[str, list[Span]]) -> dict[str, list[Span]]:
     """Spans that only the rewritten text shows, apart from the plain ones."""
     found: dict[str, list[Span]] = {k: [] for k in KINDS}
-    first = None if _is_latin(text) else rewrite_characters(text)
+    first = rewrite_characters(text)
     seen = first.text() if first else text
-    folded = seen.lower()
-    words = None
-    if " dot " in folded or _BRACKETED.search(seen) or _THREE.search(seen):
-        words = rewrite_words(seen)
+    words = rewrite_words(seen)
     if first is None and words is None:
         return found
     final = words.text() if words else seen
     taken = sorted(s for spans in plain.values() for s in spans)
     starts = [s for s, _ in taken]
+    furthest = list(accumulate((e for _, e in taken), max))
     for kind, spans in plain_spans(final).items():
         for start, end in spans:
             changed = False
@@ -254,7 +365,7 @@ def disguised_spans(text: str, plain: dict[str, list[Span]]) -> dict[str, list[S
             if not changed:
                 continue
             i = bisect_right(starts, start)
-            before = i and max(e for _, e in taken[max(0, i - 4) : i]) > start
+            before = i and furthest[i - 1] > start
             if not before and not (i < len(taken) and taken[i][0] < end):
                 found[kind].append((start, end))
     return found
