@@ -55,30 +55,26 @@ class BatchEncoder:
     def __init__(self, rules: BpeRules, lexicon):
         self.rules, self.pairs, self.width = rules, PairTable(rules), rules.width
         self.of_byte = np.array(rules.of_byte, np.int64)
-        first = np.frombuffer(lexicon.first, np.uint32).astype(np.int64)
-        self.targets = np.frombuffer(lexicon.targets, np.uint32).astype(np.int64)
-        self.skips = np.frombuffer(lexicon.skips, np.uint32).astype(np.int64)
-        self.starts = np.frombuffer(lexicon.starts, np.uint32).astype(np.int64)
-        self.ids = np.frombuffer(lexicon.ids, np.uint32).astype(np.int64)
-        self.finals = np.frombuffer(lexicon.finals, np.uint8).astype(bool)
-        labels = np.frombuffer(lexicon.block, np.uint8, len(self.targets), lexicon.labels_at)
-        state = np.repeat(np.arange(len(first) - 1), np.diff(first))
-        self.arcs = np.append(state * 256 + labels, np.iinfo(np.int64).max)
+        # views of the mapped file: nothing of the automaton is copied
+        view = lambda part, kind: np.frombuffer(part, kind)
+        self.arcs, self.targets, self.skips = (view(x, np.uint32) for x in (lexicon.arcs, lexicon.targets, lexicon.skips))
+        self.starts, self.ids = view(lexicon.starts, np.uint32), view(lexicon.ids, np.uint32)
+        self.finals = view(lexicon.finals, np.uint8)
         self.root = lexicon.root
 
     def _walk(self, words: np.ndarray) -> np.ndarray:
         """Rank of each word of a matrix in the lexicon, or -1."""
         alive = np.arange(len(words))
-        state = np.full(len(words), self.root)
+        state = np.full(len(words), self.root, np.uint32)
         rank = np.zeros(len(words), np.int64)
-        for j in range(words.shape[1]):
-            wanted = state * 256 + words[alive, j]
-            arc = np.searchsorted(self.arcs, wanted)
+        for j in range(words.shape[1] if len(self.arcs) else 0):
+            wanted = (state << np.uint32(8)) | words[alive, j]
+            arc = np.minimum(np.searchsorted(self.arcs, wanted), len(self.arcs) - 1)
             known = self.arcs[arc] == wanted
             arc, alive = arc[known], alive[known]
             state, rank = self.targets[arc], rank[known] + self.skips[arc]
         out = np.full(len(words), -1)
-        final = self.finals[state] if len(self.finals) else np.zeros(len(alive), bool)
+        final = self.finals[state] != 0 if len(self.arcs) else np.zeros(len(alive), bool)
         out[alive[final]] = rank[final]
         return out
 
@@ -133,10 +129,10 @@ class BatchEncoder:
             words = block[ends[rows][:, None] + np.arange(size)]
             rank = self._walk(words)
             known = rank >= 0
-            lengths = self.starts[rank[known] + 1] - self.starts[rank[known]]
+            lengths = self.starts[rank[known] + 1].astype(np.int64) - self.starts[rank[known]]
             for n in np.unique(lengths).tolist():
                 which = rank[known][lengths == n]
-                emit(rows[known][lengths == n], self.ids[self.starts[which][:, None] + np.arange(n)])
+                emit(rows[known][lengths == n], self.ids[self.starts[which][:, None].astype(np.int64) + np.arange(n)])
             self._merge(words[~known], rows[~known], emit)
         flat = np.empty(int(counts.sum()), np.int64)
         starts = np.cumsum(counts) - counts

@@ -61,7 +61,8 @@ def compile_lexicon(words: dict[bytes, tuple[int, ...]]) -> bytes:
     Words are added in sorted order.  When the next word leaves a branch, the
     branch is complete: each of its states, from the end, is replaced by an
     equal one seen before, if any.  States are numbered children first, so a
-    state is known by its finality and its labelled targets.
+    state is known by its finality and its labelled targets.  Arcs are kept as
+    sorted numbers, state and label in one, so that many words take a step at once.
     """
     known: dict[tuple, int] = {}
     states: list[tuple[bool, list[tuple[int, int]]]] = []
@@ -115,9 +116,12 @@ def compile_lexicon(words: dict[bytes, tuple[int, ...]]) -> bytes:
         starts.append(starts[-1] + len(x))
     flat = list(chain.from_iterable(ids))
     head = _HEAD.pack(_MAGIC, root, len(states), len(labels), len(ordered))
+    if len(states) >= 1 << 24:
+        raise ValueError("too many states for arcs of 32 bits; lower the number of words")
+    arcs = [(state << 8) | label for state in range(len(states)) for label in labels[first[state] : first[state + 1]]]
     pad = lambda b: bytes(b) + b"\0" * (-len(b) % 4)
     return b"".join(
-        [head, *(struct.pack(f"<{len(x)}I", *x) for x in (first, targets, skips, starts, flat)), pad(finals), bytes(labels)]
+        [head, *(struct.pack(f"<{len(x)}I", *x) for x in (first, arcs, targets, skips, starts, flat)), pad(finals), bytes(labels)]
     )
 
 
@@ -137,7 +141,7 @@ class Lexicon:
             at += 4 * n
             return view
 
-        self.first, self.targets, self.skips = take(n_states + 1), take(n_arcs), take(n_arcs)
+        self.first, self.arcs, self.targets, self.skips = take(n_states + 1), take(n_arcs), take(n_arcs), take(n_arcs)
         self.starts = take(n_words + 1)
         self.ids = take(self.starts[n_words])
         self.finals = numbers[at : at + n_states]
@@ -280,8 +284,8 @@ class Codec:
         decoded = pa.concat_arrays([decoded, pa.array([t[2] for t in told], pa.binary())]).take(order)
         return odd, n, spelled, decoded
 
-    def digests(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
-        """For each text: number of ids, digest of the ids, digest of the decoded text.
+    def told(self, texts: pa.Array) -> tuple[np.ndarray, pa.Array, pa.Array]:
+        """For each text: number of ids, their decimal list, and what they decode to.
 
         Each distinct word of the batch is encoded and decoded once; what the
         texts have of it is put together by Arrow.
@@ -310,18 +314,32 @@ class Codec:
         ends = pa.array(offsets.astype(np.int32))
         spelled = pc.binary_join(pa.ListArray.from_arrays(ends, spelled.take(taken)), ",")
         decoded = pc.binary_join(pa.ListArray.from_arrays(ends, decoded.take(taken)), b"")
-        of_ids, of_text = [], []
-        for i, (by_itself, ids, text) in enumerate(zip(whole.tolist(), spelled, decoded)):
-            if by_itself:
-                counts[i], ids, text = self._told(self._pieces(texts[i].as_py()))
-                ids = ids.encode()
-            else:
-                ids, text = ids.as_buffer(), text.as_buffer()
-            of_ids.append(hashlib.sha256(ids).hexdigest())
-            # whole words were cut at code points, so what they decode to is valid
-            of_text.append(hashlib.sha256(bytes(text).decode("utf-8", "replace").encode()).hexdigest())
+        alone = np.flatnonzero(whole)
+        if len(alone):
+            found = [self._told(self._pieces(t)) for t in texts.take(pa.array(alone)).to_pylist()]
+            counts[alone] = [f[0] for f in found]
+            order = np.arange(len(texts))
+            order[alone] = len(texts) + np.arange(len(alone))
+            order = pa.array(order)
+            spelled = pa.concat_arrays([spelled, pa.array([f[1] for f in found], pa.string())]).take(order)
+            decoded = pa.concat_arrays([decoded, pa.array([f[2] for f in found], pa.binary())]).take(order)
+        return counts, spelled, decoded
+
+    def digests(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
+        """For each text: number of ids, digest of the ids, digest of the decoded text."""
+        counts, spelled, decoded = self.told(texts)
+        of_ids = [hashlib.sha256(x.as_buffer()).hexdigest() for x in spelled]
+        of_text = [hashlib.sha256(x.as_py().decode("utf-8", "replace").encode()).hexdigest() for x in decoded]
         return pa.array(counts, pa.int64()), pa.array(of_ids), pa.array(of_text)
 
+    def checked(self, texts: pa.Array) -> tuple[pa.Array, pa.Array, pa.Array]:
+        """For each text: number of ids, the ids, and whether they decode to the text."""
+        counts, spelled, decoded = self.told(texts)
+        some = pc.split_pattern(spelled.filter(pa.array(counts > 0)), ",").flatten().cast(pa.int32())
+        ends = pa.array(np.concatenate([[0], np.cumsum(counts)]), pa.int32())
+        same = pc.equal(decoded, texts.cast(pa.binary()))
+        return pa.array(counts, pa.int64()), pa.ListArray.from_arrays(ends, some), same
+
     def encode(self, text: str) -> list[int]:
         if any(s in text for s in self.rules.special):
             return self._pieces(text)
@@ -459,12 +477,8 @@ class BpeCodec:
             codec = opened()
             for batch in batches:
                 for part in sliced(batch, 1, SLICE):
-                    texts = part.column(1).to_pylist()
-                    ids = [codec.encode(t) for t in texts]
-                    same = [codec.decode(x) == t for x, t in zip(ids, texts)]
                     yield pa.RecordBatch.from_arrays(
-                        [part.column(0), pa.array(map(len, ids), pa.int64()), pa.array(ids, pa.list_(pa.int32())), pa.array(same)],
-                        names=["doc_id", "n_tokens", "ids", "decodes"],
+                        [part.column(0), *codec.checked(part.column(1))], names=["doc_id", "n_tokens", "ids", "decodes"]
                     )
 
         return doc_text(docs).mapInArrow(trimmed(run), "doc_id long, n_tokens long, ids array<int>, decodes boolean")
