@@ -69,6 +69,8 @@ def shared_root(spark: SparkSession) -> str:
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("name a folder that all executors share in spark.checkpoint.dir")
     app = spark.sparkContext.applicationId
     if app not in _own_root:
         _own_root[app] = "file://" + tempfile.mkdtemp(prefix="condrules-shared-")
@@ -112,6 +114,16 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+def repeatable(df: DataFrame, tag: str) -> DataFrame:
+    """``df`` if it is read from files with filters and expressions alone, else a written copy.
+
+    A shuffled plan may deal its rows in another order when a task runs again.
+    """
+    plan = df._jdf.queryExecution().sparkPlan().toString()
+    moved = ("Exchange", "Join", "Aggregate", "Window", "Sort", "Limit", "ExistingRDD", "InArrow", "InPandas", "Sample", "InMemory")
+    return materialise(df, tag) if any(word in plan for word in moved) else df
+
+
 def sliced(batch: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordBatch]:
     """Parts of a batch with about ``most`` bytes in a text column, one row at least."""
     ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(column)), 0).to_numpy(zero_copy_only=False))

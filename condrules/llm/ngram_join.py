@@ -31,8 +31,9 @@ How the work is laid out:
 6. Components of all links give the result.
 
 No pairs of a group are ever written out, and a token or a group of copies of
-any share is spread over chunks, salted ranges and units.  The input must be a
-repeatable plan (a scan or a written table), as chunks are named by partition.
+any share is spread over chunks, salted ranges and units.  Chunks are named by
+partition and order, so an input that is not read from files as it stands is
+written first: a task that runs again sees the same rows.
 
 Defined results: a null text, or one without words, is an empty set: 0 shingles,
 linked with nothing; fewer than five words are one shingle; a null ``doc_id``
@@ -54,7 +55,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from condrules.llm.common import doc_text, fresh, materialise, sliced, text_bytes, trimmed
+from condrules.llm.common import doc_text, fresh, materialise, repeatable, sliced, text_bytes, trimmed
 from condrules.llm.components import connected_components
 
 WORDS = 5
@@ -334,7 +335,7 @@ def _survivors(group: pa.Table) -> pa.Table:
 
 def shingle_table(docs: DataFrame) -> DataFrame:
     """``doc_id, n, digest, tokens, dfs``; tokens only of possible partners."""
-    texts = doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID)))
+    texts = repeatable(doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID))), "texts")
     n_ranges = max(MIN_RANGES, text_bytes(docs) // RANGE_BYTES)
     asked = texts.mapInArrow(trimmed(_chunker(n_ranges)), _WIRE)
     answered = asked.groupBy("bucket").applyInArrow(_frequencies, "chunk long, kind int, block binary")
