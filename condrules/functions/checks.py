@@ -48,10 +48,6 @@ def conviction(conf: Column, p_rhs: Column) -> Column:
     return F.when(conf < 1, (1 - p_rhs) / (1 - conf))
 
 
-def convicted(conf: Column, p_rhs: Column, least: float) -> Column:
-    return (conf == 1) | (conviction(conf, p_rhs) >= least)
-
-
 def penalise(counts: Column) -> Column:
     """Inconsistent rows become irrelevant; how many is remembered."""
     return F.struct(

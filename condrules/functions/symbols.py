@@ -13,17 +13,6 @@ def bucketize(col: Column, width: float, digits: int = 0) -> Column:
     return low.cast("long").cast("string") if not digits else F.format_number(low, digits)
 
 
-def date_symbols(col: Column, prefix: str) -> list[Column]:
-    """Year, quarter, month and weekday of a date as symbol columns."""
-    year, quarter = F.year(col).cast("string"), F.quarter(col).cast("string")
-    return [
-        year.alias(f"{prefix}_year"),
-        F.concat(year, F.lit("Q"), quarter).alias(f"{prefix}_quarter"),
-        F.month(col).cast("string").alias(f"{prefix}_month"),
-        F.dayofweek(col).cast("string").alias(f"{prefix}_weekday"),
-    ]
-
-
 def json_symbol(col: Column, path: str) -> Column:
     return F.get_json_object(col, path)
 

@@ -13,7 +13,7 @@ from condrules.operators.stats import value_counts
 from condrules.schema import literal_list, one_text, text_of
 
 
-def with_measures(rules: DataFrame, counts: str = "live", noise: float = 0.0) -> DataFrame:
+def with_measures(rules: DataFrame, counts: str = "adjusted", noise: float = 0.0) -> DataFrame:
     """Support, confidence, inconsistency and conviction of each rule.
 
     ``live`` counters are those of refinement, with penalised rows moved out of
@@ -145,10 +145,10 @@ def keyed_rules(rules: DataFrame, kinds: list[Template]) -> DataFrame:
     return read.join(known, ["__fixed", "__target", "__wild", "__opened"]).select("template", "fixed", "rule_id", "rhs")
 
 
-def laid_out(rel: DataFrame, kinds: list[Template], keep: list[str] = ()) -> DataFrame:
+def laid_out(rel: DataFrame, kinds: list[Template], keep: list[str] = (), whole_only: bool = True) -> DataFrame:
     """``keep..., template, fixed, opened, observed``: each row once for each template.
 
-    Templates of which the row lacks a value are left out.  A relation, or a
+    Templates of which the row lacks a value are left out, unless all are wanted.  A relation, or a
     stream, is read once, however many templates there are.
     """
     attrs = sorted({a for k in kinds for a in (*k.fixed, *k.opened, k.target)})
@@ -166,7 +166,7 @@ def laid_out(rel: DataFrame, kinds: list[Template], keep: list[str] = ()) -> Dat
         F.get("__values", F.col("__t.y")).alias("observed"),
     )
     whole = lambda c: ~F.exists(c, lambda v: v.isNull())
-    return rows.where(whole(F.col("fixed")) & whole(F.col("opened")))
+    return rows.where(whole(F.col("fixed")) & whole(F.col("opened"))) if whole_only else rows
 
 
 def target_of(kinds: list[Template], template: Column) -> Column:

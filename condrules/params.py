@@ -37,8 +37,8 @@ class DiscoveryParams:
     cascade: bool = False
     instantiate: str = "cross"  # or "observed": only combinations of constants that some row has
     min_conviction: float = 5.0
-    conviction_counts: str = "live"  # or "raw", or "adjusted" for an expected share of wrong values
-    noise: float = 0.0  # that share, for "adjusted"
+    conviction_counts: str = "adjusted"  # for an expected share ``noise`` of wrong values; or "raw", or "live" with penalties
+    noise: float = 0.0
     filter_counts: str = "stop"  # or "full"
     generalization: str = "validated"  # or "literal", "none"
     allow_rhs_wildcard: bool = True
@@ -64,5 +64,5 @@ PRESETS = {
 
 
 def for_rate(preset: str, rate: float) -> DiscoveryParams:
-    """A preset with the inconsistency bound that belongs to an injected rate."""
-    return PRESETS[preset].but(max_inconsistency=INCONSISTENCY_BY_RATE[round(rate, 1)])
+    """A preset with the inconsistency bound that belongs to an injected rate, and with that noise."""
+    return PRESETS[preset].but(max_inconsistency=INCONSISTENCY_BY_RATE[round(rate, 1)], noise=rate)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import time
 from dataclasses import dataclass, replace
 from math import prod
 
@@ -35,6 +36,7 @@ class RuleSet:
     n_combinations: int
     n_kept: int
     context: refine.Context
+    seconds: float = 0.0  # of discover_variants: what is shared, and the variant's own
 
 
 def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] | None = None) -> DataFrame:
@@ -157,19 +159,45 @@ def discover_variants(rel: DataFrame, variants: dict[str, DiscoveryParams]) -> d
     for p in variants.values():
         if any(getattr(p, k) != getattr(first, k) for k in shared):
             raise ValueError("variants must have the same combinations, constants and checkpoints")
+    start = time.perf_counter()
     n_attrs = len(stats.attributes(rel))
     combos, context = prepare(rel, first)
     batched = batches_of(rel, first)
     _checkpoints(batched, context)
     patterns = settled(patterns_in(batched, context)) if context.combos else None
+    shared_seconds = time.perf_counter() - start
     out = {}
     for name, p in variants.items():
+        start = time.perf_counter()
         own = replace(context, params=p, cross=p.instantiate == "cross")
         refined = settled(refined_rules(patterns, own)) if context.combos else _nothing(rel)
         out[name] = _finish(rel, p, combos, own, refined, n_attrs)
+        out[name].seconds = shared_seconds + time.perf_counter() - start
     return out
 
 
+def run_metrics(found: RuleSet) -> DataFrame:
+    """What a run looked at, in one row.
+
+    ``rows, checkpoints, combinations, pruned, candidates``; rules after
+    refinement, how many of them were stable, and the rows that these and all
+    rules had seen, on the mean; rules at the end.
+    """
+    context, stable = found.context, F.col("state") == "STABLE"
+    seen = found.refined.agg(
+        F.count(F.lit(1)).alias("refined"), F.count(F.when(stable, 1)).alias("stable"),
+        F.avg(F.when(stable, F.col("rows_seen"))).alias("rows_until_stable"), F.avg("rows_seen").alias("rows_examined"),
+    )
+    ended = found.rules.agg(F.count(F.lit(1)).alias("rules"))
+    known = [
+        (context.rows_seen[-1] if context.rows_seen else 0, "rows"), (len(context.batches), "checkpoints"),
+        (found.n_combinations, "combinations"), (found.n_combinations - found.n_kept, "pruned"),
+        (candidates_in(context.combos, context.frequent), "candidates"),
+    ]
+    one = seen.join(ended)  # one row each
+    return one.select(*[F.lit(v).cast("long").alias(k) for v, k in known], *seen.columns, "rules")
+
+
 def _finish(rel, params, combos, context, refined, n_attrs) -> RuleSet:
     from math import comb
 
@@ -186,9 +214,10 @@ def _finish(rel, params, combos, context, refined, n_attrs) -> RuleSet:
 
 def generalized(rel: DataFrame, rules: DataFrame, params: DiscoveryParams) -> DataFrame:
     """Final rules: literal merging, or merging that is kept where it holds on the data."""
-    base = rules.select("rule_id", "lhs", "rhs", "support", "confidence", "conviction")
+    measures = ["support", "confidence", "raw_confidence", "conviction"]
+    base = rules.select("rule_id", "lhs", "rhs", *measures)
     if params.generalization == "none":
-        return base.select("rule_id", "lhs", "rhs", F.array("rule_id").alias("members"), "support", "confidence", "conviction")
+        return base.select("rule_id", "lhs", "rhs", F.array("rule_id").alias("members"), *measures)
     merged = generalize.generalize(rules, params.allow_rhs_wildcard)
     named = merged.withColumn("rule_id", generalize.identity(F.col("lhs"), F.col("rhs")))
     kept_alone = named.where(F.size("members") == 1)
@@ -196,6 +225,9 @@ def generalized(rel: DataFrame, rules: DataFrame, params: DiscoveryParams) -> Da
     if params.generalization == "validated":
         counts = filtering.measure_on(rel, new)
         conf = checks.confidence(F.col("n_xy"), F.col("n_x") - F.col("n_xy"))
+        if params.conviction_counts == "adjusted" and params.noise:
+            read = F.size(F.filter("lhs", lambda x: ~x["is_wild"])) + 1
+            conf = F.least(F.lit(1.0), conf / F.pow(F.lit(1 - params.noise), read))
         p_rhs = F.col("n_y") / F.col("n")
         support = checks.support(F.col("n_xy"), F.col("n") - F.col("n_x"))
         holds = (support >= params.min_support) & (conf >= 1 - params.max_inconsistency)
@@ -211,11 +243,12 @@ def generalized(rel: DataFrame, rules: DataFrame, params: DiscoveryParams) -> Da
         new = good.unionByName(back)
     alone = kept_alone.select(F.col("members")[0].alias("rule_id"), "lhs", "rhs", "members")
     final = alone.unionByName(new.select("rule_id", "lhs", "rhs", "members"))
-    best = base.select(F.col("rule_id").alias("member"), "support", "confidence", "conviction")
+    best = base.select(F.col("rule_id").alias("member"), *measures)
     each = final.withColumn("member", F.explode("members")).join(best, "member")
     return each.groupBy("rule_id").agg(
         F.first("lhs").cast(f"array<{ITEM}>").alias("lhs"), F.first("rhs").alias("rhs"), F.first("members").alias("members"),
-        F.sum("support").alias("support"), F.min("confidence").alias("confidence"), F.min("conviction").alias("conviction"),
+        F.sum("support").alias("support"), F.min("confidence").alias("confidence"),
+        F.min("raw_confidence").alias("raw_confidence"), F.min("conviction").alias("conviction"),
     )
 
 

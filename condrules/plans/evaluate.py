@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
@@ -140,34 +141,37 @@ def paired_t(pairs: DataFrame, a: str, b: str, by: list[str] = ()) -> DataFrame:
     return stats.select(*by, "n", F.round("mean", 6).alias("mean"), F.round(t, 6).alias("t"), (F.abs(t) > T_CRITICAL_9).alias("significant"))
 
 
-def cross_validate(rel: DataFrame, methods: dict[str, Callable[[DataFrame], tuple[DataFrame, int]]], rate: float, folds: int = 10, used: int | None = None, seed: int = 1, unit: str = "cell"):
+#: A method of one training relation: name -> (rules, combinations pruned, seconds).
+Methods = Callable[[DataFrame], dict[str, tuple[DataFrame, int, float]]]
+
+
+def cross_validate(
+    rel: DataFrame, methods: Methods, rate: float, folds: int = 10, used: list[int] | None = None, seed: int = 1,
+    unit: str = "cell", at_once: int = 4,
+) -> list[tuple]:
     """Accuracy and seconds of discovery methods on held-out folds of a corrupted relation.
 
-    A method takes a training relation and gives ``(rules, combinations
-    pruned)``.  ``used`` limits the folds that are run.  Returns rows ``(method,
-    rate, fold, precision, recall, seconds, pruned, n_rules)``.
+    ``used`` names the folds that are run (all by default), ``at_once`` how many of
+    them side by side.  Returns rows of ``FOLD``.
     """
     from condrules.operators.detect import detect
 
     dirty, truth = inject_inconsistencies(rel, rate, seed)
     parted, truth = settled(with_folds(dirty, folds, seed)), settled(truth)
-    out = []
-    for fold in range(used or folds):
-        train = parted.where(F.col("fold") != fold).drop("fold").cache()
-        test = parted.where(F.col("fold") == fold).drop("fold").cache()
-        own = settled(truth.join(test.select(F.col(ROW).alias("row_id")), "row_id", "left_semi"))
-        for name, method in methods.items():
-            (rules, pruned, n), seconds = timed(lambda m=method, t=train: _counted(*m(t)))
-            got = score(detect(test, rules), own, unit, rules).first()
-            out.append((name, rate, fold, got["precision"], got["recall"], seconds, pruned, n))
-        for df in (train, test):
-            df.unpersist()
-    return out
 
+    def run(fold: int) -> list[tuple]:
+        train = settled(parted.where(F.col("fold") != fold).drop("fold"))
+        test = parted.where(F.col("fold") == fold).drop("fold")
+        own = truth.join(test.select(F.col(ROW).alias("row_id")), "row_id", "left_semi")
+        out = []
+        for name, (rules, pruned, seconds) in methods(train).items():
+            rules = settled(rules)
+            got = score(detect(test, rules), own, unit, rules).first()
+            out.append((name, rate, fold, got["precision"], got["recall"], seconds, pruned, rules.count()))
+        return out
 
-def _counted(rules: DataFrame, pruned: int) -> tuple[DataFrame, int, int]:
-    rules = settled(rules)
-    return rules, pruned, rules.count()
+    with ThreadPoolExecutor(at_once) as pool:
+        return [row for rows in pool.map(run, range(folds) if used is None else used) for row in rows]
 
 
 FOLD = "method string, rate double, fold int, precision double, recall double, seconds double, pruned long, n_rules long"

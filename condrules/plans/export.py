@@ -55,12 +55,3 @@ def export_rule_file(rules: DataFrame, path: str) -> None:
     pair = lambda x: F.struct(x["attr"].alias("field"), F.when(~x["is_wild"], x["value"]).alias("equals"))
     flat = rules.select(F.col("rule_id").alias("id"), F.transform("lhs", pair).alias("if"), pair(F.col("rhs")).alias("then"))
     flat.write.mode("overwrite").json(path)
-
-
-def sql_text(attr, value, y_attr, y_value):
-    """The statement of a rule with one condition, as a column."""
-    return F.concat(
-        F.lit("SELECT row_id FROM t WHERE "), attr, F.lit(" = '"), value, F.lit("' AND "), y_attr, F.lit(" <> '"), y_value, F.lit("'")
-    )
-
-

@@ -866,7 +866,7 @@ def _lattice_sql() -> str:
 @query("lattice_rules", _lattice_sql())
 def lattice_rules(spark: SparkSession, d: str) -> DataFrame:
     """The level-wise baseline to level 4 on all twelve attributes."""
-    rules = lattice.lattice_discover(W.flat12(spark, d).cache(), 0.03, 5.0, 0.05)
+    rules = lattice.lattice_discover(W.flat12(spark, d), 0.03, 5.0, 0.05)
     return rules.select(text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), "level", "n_x", "n_xy")
 
 

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -13,9 +12,10 @@ from condrules.functions import sqlfuncs
 from condrules.functions.symbols import bucketize, json_symbol
 from condrules.operators import stats
 from condrules.operators.detect import detect
-from condrules.params import PRESETS
-from condrules.plans import catalog, evaluate, export
-from condrules.plans.discover import discover, discover_waves
+from condrules.operators.settle import settled, shared_folder
+from condrules.params import INCONSISTENCY_BY_RATE, PRESETS
+from condrules.plans import catalog, evaluate, experiments, export, tool
+from condrules.plans.discover import discover, discover_variants, discover_waves, run_metrics
 from condrules.queries import core
 from condrules.queries.core import customers, query
 from condrules.queries.sql import with_
@@ -29,8 +29,7 @@ QUERIES = core.QUERIES
 
 def _scratch(spark: SparkSession, tag: str) -> str:
     """A new path in the folder that driver and executors share."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="condrules-")
-    return f"{root.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/{tag}-{uuid.uuid4().hex}"
 
 
 def _nation_rules(spark: SparkSession, d: str) -> DataFrame:
@@ -524,14 +523,42 @@ def stream_violations(spark: SparkSession, d: str) -> DataFrame:
     return _streamed(spark, d, lambda e: _violations(spark)(e).select("row_id", "rule_id"), "append")
 
 
+def _with_event_time(events: DataFrame) -> DataFrame:
+    """Watermarks want a time with a zone: the session's."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp"))
+
+
+@query(
+    "stream_once_per_row",
+    f"WITH {_VIOL_EVENTS} SELECT event_id AS row_id, rule_id FROM v",
+)
+def stream_once_per_row(spark: SparkSession, d: str) -> DataFrame:
+    """Violations that are delivered twice count once."""
+
+    def twice(e: DataFrame) -> DataFrame:
+        again = _with_event_time(e).withColumn("copy", F.explode(F.array(F.lit(1), F.lit(2)))).drop("copy")
+        return monitor.once_per_row(_violations(spark)(again)).select("row_id", "rule_id")
+
+    return _streamed(spark, d, twice, "append")
+
+
+@query(
+    "stream_pairs_within",
+    f"WITH {_VIOL_EVENTS} SELECT a.user_id, a.rule_id AS rule_a, b.rule_id AS rule_b, a.ts AS ts_a, b.ts AS ts_b FROM v a JOIN v b "
+    "ON a.user_id = b.user_id AND a.rule_id <> b.rule_id AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 600 MINUTE",
+)
+def stream_pairs_within(spark: SparkSession, d: str) -> DataFrame:
+    """Violations of two rules by one user within ten hours: a stream-stream join."""
+    found = lambda e: _violations(spark)(_with_event_time(e))
+    pairs = _streamed(spark, d, lambda e: monitor.pairs_within(found(e), found(e), 600), "append")
+    own = [F.col(c).cast("timestamp_ntz").alias(c) for c in ("ts_a", "ts_b")]
+    return pairs.select("user_id", "rule_a", "rule_b", *own)
+
+
 @query("stream_stateful_counters")
 def stream_stateful_counters(spark: SparkSession, d: str) -> DataFrame:
-    def classes(e: DataFrame) -> DataFrame:
-        same = F.col("channel") == F.concat(F.lit("via-"), F.col("event_type"))
-        rows = e.select(F.concat(F.lit("type-"), F.col("event_type")).alias("rule_id"), F.when(same, "consistent").otherwise("inconsistent").alias("class"))
-        return monitor.stateful_counters(rows, PRESETS["smoke"])
-
-    return _streamed(spark, d, classes, "append")
+    rules = _event_rules(spark)
+    return _streamed(spark, d, lambda e: monitor.stateful_counters(e, rules, PRESETS["smoke"]), "append")
 
 
 # ---- whole discoveries ------------------------------------------------------
@@ -544,37 +571,37 @@ _NARROW = PRESETS["operations"]
 def _final(rules: DataFrame) -> DataFrame:
     return rules.select(
         text_of(F.col("lhs")).alias("lhs"), one_text(F.col("rhs")).alias("rhs"), F.round("support", 6).alias("support"),
-        F.round("confidence", 6).alias("confidence"),
+        F.round("confidence", 6).alias("confidence"), F.round("raw_confidence", 6).alias("raw_confidence"),
     )
 
 
 @query("discover_main")
 def discover_main(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.flat12(spark, d).cache()
+    rel = settled(W.flat12(spark, d))
     return _final(discover(rel, _NARROW).rules)
 
 
 @query("discover_nostable")
 def discover_nostable(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.flat12(spark, d).cache()
+    rel = settled(W.flat12(spark, d))
     return _final(discover(rel, _NARROW.but(stability_threshold=None)).rules)
 
 
-@query("discover_raw_conviction")
-def discover_raw_conviction(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _NARROW.but(conviction_counts="raw")).rules)
+@query("discover_live_conviction")
+def discover_live_conviction(spark: SparkSession, d: str) -> DataFrame:
+    """The final filter on counters that penalties have changed."""
+    return _final(discover(settled(W.flat12(spark, d)), _NARROW.but(conviction_counts="live")).rules)
 
 
 @query("discover_literal_generalization")
 def discover_literal(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.flat12(spark, d).cache()
-    return _final(discover(rel, _NARROW.but(conviction_counts="raw", generalization="literal")).rules)
+    rel = settled(W.flat12(spark, d))
+    return _final(discover(rel, _NARROW.but(generalization="literal")).rules)
 
 
 @query("discover_waves")
 def discover_in_waves(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.flat12(spark, d).cache()
+    rel = settled(W.flat12(spark, d))
 
     def keep(df: DataFrame) -> DataFrame:
         path = _scratch(spark, "wave")
@@ -586,30 +613,127 @@ def discover_in_waves(spark: SparkSession, d: str) -> DataFrame:
 
 @query("discover_turn_role")
 def discover_turn_role(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.turn_role(spark, d).cache()
+    rel = settled(W.turn_role(spark, d))
     params = PRESETS["clean"].but(combo_size=3, min_strength=0.0, min_support=0.05, check_every=50)
     return _final(discover(rel, params).rules)
 
 
 @query("discover_page_lang")
 def discover_page_lang(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.page_lang(spark, d).cache()
+    rel = settled(W.page_lang(spark, d))
     params = PRESETS["clean"].but(combo_size=3, min_strength=0.1, min_support=0.05, check_every=25)
     return _final(discover(rel, params).rules)
 
 
 @query("discover_doc_source")
 def discover_doc_source(spark: SparkSession, d: str) -> DataFrame:
-    rel = W.doc_source(spark, d).cache()
+    rel = settled(W.doc_source(spark, d))
     params = PRESETS["clean"].but(combo_size=3, min_strength=0.1, min_support=0.03, check_every=100)
     return _final(discover(rel, params).rules)
 
 
-@query("discover_wide41_combinations")
-def discover_wide41_combinations(spark: SparkSession, d: str) -> DataFrame:
+@query("discover_wide41")
+def discover_wide41(spark: SparkSession, d: str) -> DataFrame:
+    """Rules of all lines over 41 attributes."""
+    return _final(discover(settled(W.wide41(spark, d)), PRESETS["grants"]).rules)
+
+
+def _pruned(spark: SparkSession, rel: DataFrame, preset: str) -> DataFrame:
     from math import comb
 
     from condrules.plans.discover import combinations_of
 
-    rel = W.wide41(spark, d).cache()
-    return evaluate.prune_report(combinations_of(rel, PRESETS["grants"]), comb(41, 4))
+    return evaluate.prune_report(combinations_of(settled(rel), PRESETS[preset]), comb(len(stats.attributes(rel)), 4))
+
+
+@query("discover_wide41_combinations")
+def discover_wide41_combinations(spark: SparkSession, d: str) -> DataFrame:
+    return _pruned(spark, W.wide41(spark, d), "grants")
+
+
+@query("discover_wide102_combinations")
+def discover_wide102_combinations(spark: SparkSession, d: str) -> DataFrame:
+    return _pruned(spark, W.wide102(spark, d), "manifest")
+
+
+@query("discover_metrics")
+def discover_metrics(spark: SparkSession, d: str) -> DataFrame:
+    """What the main method looks at on the narrow relation."""
+    return run_metrics(discover(settled(W.flat12(spark, d)), _NARROW))
+
+
+# ---- experiments on the customers' relation ----------------------------------
+
+_SMALL = PRESETS["smoke"].but(combo_size=3, min_support=0.02, check_every=50, min_strength=0.1)
+
+
+@query("discover_ablations")
+def discover_ablations(spark: SparkSession, d: str) -> DataFrame:
+    """The method without one of its parts, on a tenth of wrong values: rules and their accuracy."""
+    clean = settled(customers(spark, d))
+    dirty, truth = evaluate.inject_inconsistencies(clean, 0.1)
+    base = _SMALL.but(noise=0.1, max_inconsistency=0.025)
+    changes = {
+        "whole": {}, "k=1": {"top_k": 1}, "k=3": {"top_k": 3}, "no chi2": {"use_chi2": False}, "no penalty": {"use_penalty": False},
+        "no early stop": {"stability_threshold": None}, "history not inherited": {"inherit_history": False},
+        "literal generalisation": {"generalization": "literal"}, "not generalised": {"generalization": "none"},
+    }
+    found = discover_variants(dirty, {k: base.but(**c) for k, c in changes.items()})
+    out = None
+    for name, f in found.items():
+        one = evaluate.score(detect(dirty, f.rules), truth).select("detected", "hits", "precision", "recall")
+        one = one.join(f.rules.agg(F.count(F.lit(1)).alias("rules"))).select(F.lit(name).alias("variant"), "rules", "detected", "hits", "precision", "recall")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+_RUN_FOLDS: dict[tuple[str, str], DataFrame] = {}
+
+
+def _folds(spark: SparkSession, d: str) -> DataFrame:
+    """Ten folds of the customers' relation at one rate with all methods, run once in a session."""
+    key = (spark.sparkContext.applicationId, d)
+    if key not in _RUN_FOLDS:
+        rate = 0.1
+        params = _SMALL.but(noise=rate, max_inconsistency=INCONSISTENCY_BY_RATE[rate])
+        rows = evaluate.cross_validate(settled(customers(spark, d)), experiments.methods(params, rate, 3), rate)
+        _RUN_FOLDS[key] = settled(spark.createDataFrame(rows, evaluate.FOLD))
+    return _RUN_FOLDS[key]
+
+
+@query("experiment_accuracy")
+def experiment_accuracy(spark: SparkSession, d: str) -> DataFrame:
+    return _folds(spark, d).select("method", "rate", "fold", "precision", "recall", "n_rules")
+
+
+@query("experiment_runtime")
+def experiment_runtime(spark: SparkSession, d: str) -> DataFrame:
+    return _folds(spark, d).select("method", "rate", "fold", F.round("seconds", 3).alias("seconds"))
+
+
+@query("experiment_pruned")
+def experiment_pruned(spark: SparkSession, d: str) -> DataFrame:
+    return _folds(spark, d).groupBy("method", "rate").agg(F.avg("pruned").alias("pruned"), F.count(F.lit(1)).alias("folds"))
+
+
+@query("experiment_significance")
+def experiment_significance(spark: SparkSession, d: str) -> DataFrame:
+    parts = [
+        experiments.significance(_folds(spark, d), measure, "main", other).select(F.lit(measure).alias("measure"), F.lit(other).alias("against"), "*")
+        for measure in ("precision", "recall") for other in ("level-wise", "no early stop")
+    ]
+    out = parts[0]
+    for p in parts[1:]:
+        out = out.unionByName(p)
+    return out
+
+
+@query("tool_flow")
+def tool_flow(spark: SparkSession, d: str) -> DataFrame:
+    """A file, its rules, a review that accepts exact ones, and the statements to deploy."""
+    path = _scratch(spark, "tool")
+    customers(spark, d).write.option("header", True).csv(path)
+    accept = lambda proposed: proposed.where("rhs.attr = 'region' AND NOT rhs.is_wild")
+    reviewed, statements = tool.rules_for(spark, path, "row_id", _SMALL, accept, name="customers")
+    told = spark.createDataFrame([(s,) for s in statements], "statement string")
+    return told.join(reviewed.groupBy().agg(F.count_if(F.col("status") == "accepted").alias("accepted"), F.count(F.lit(1)).alias("proposed")))

@@ -37,6 +37,10 @@ def open_relation(spark: SparkSession, source: str, kind: str = "parquet", colum
         df = spark.read.format(kind).load(source)
     elif kind == "table":
         df = spark.table(source)
+    elif kind == "jdbc":
+        df = read_jdbc(spark, source, **options)
+    elif kind == "stream":
+        df = read_stream(spark, source, **options)
     else:
         raise ValueError(f"unknown kind of source: {kind}")
     return df.select(*[F.col(f"`{c}`") for c in columns]) if columns else df

@@ -207,17 +207,6 @@ def doc_source(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
-def part_price(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Price band by key band, with attributes that say nothing about it."""
-    return table(spark, sf_dir, "part").select(
-        F.col("p_partkey").alias("row_id"),
-        bucketize(F.pmod("p_partkey", F.lit(1000)), 100).alias("key_band"),
-        bucketize(F.col("p_retailprice") - 900, 10).alias("price_band"),
-        "p_brand",
-        "p_type",
-    )
-
-
 def event_symbols(events: DataFrame) -> DataFrame:
     """Symbols of events; ``channel`` follows the type but for 5 % of the rows."""
     draw = F.pmod(_digit_hash(F.lit("channel"), F.col("event_id").cast("string")), F.lit(100))

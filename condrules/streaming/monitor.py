@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
+from math import log2
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -12,6 +14,7 @@ from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 from condrules.operators.filtering import BROADCAST_RULES, keyed_rules, laid_out, target_of, templates
 from condrules.operators.settle import settled
 from condrules.params import DiscoveryParams
+from condrules.schema import MISSING
 
 
 def _matched(stream: DataFrame, rules: DataFrame, extra: list[str]) -> tuple[DataFrame, list]:
@@ -72,38 +75,65 @@ def pairs_within(first: DataFrame, second: DataFrame, minutes: int = 10, delay:
     return a.join(b, (F.col("user_id") == F.col("u")) & near & (F.col("rule_a") != F.col("rule_b"))).drop("u")
 
 
-COUNTERS = "rule_id string, rows_seen long, rc long, ri long, rv long, support double, score_cv double, stable boolean"
-_STATE = "seen long, rc long, ri long, history array<double>"
+def dropped_late(query) -> int:
+    """Rows that a query's stateful operators passed over as too late, so far."""
+    return sum(int(o.get("numRowsDroppedByWatermark", 0)) for p in query.recentProgress for o in p["stateOperators"])
 
 
-def stateful_counters(classes: DataFrame, params: DiscoveryParams) -> DataFrame:
-    """Counters and stability of rules over a stream of ``rule_id, class``.
+COUNTERS = "rule_id string, rows_seen long, rc long, ri long, rv long, support double, score double, score_cv double, stable boolean"
+_STATE = "json string"
 
-    State is four numbers and the last scores of each rule.  A score is taken
-    after every ``check_every`` rows of a rule, as in batch.
+
+def stateful_counters(stream: DataFrame, rules: DataFrame, params: DiscoveryParams) -> DataFrame:
+    """Counters and stability of constant rules over a stream of rows, as in batch.
+
+    All rows go to all rules of a template, irrelevant ones too.  The state of a
+    template holds its attributes' value counts, from which entropies follow, and
+    three numbers and the last scores of each rule: it is bounded by domains and
+    rules.  A score is taken after every ``check_every`` rows.
     """
-    window, bound = params.stability_window, params.stability_threshold or -1.0
+    own = settled(rules.where(~F.col("rhs.is_wild")).select("rule_id", "lhs", "rhs"))
+    kinds = templates(own)
+    if own.count() > BROADCAST_RULES:
+        raise ValueError("too many rules to go with a stream")
+    by_template: dict[int, dict[tuple, list[tuple[str, str]]]] = {}
+    for r in keyed_rules(own, kinds).select("template", "fixed", "rule_id", "rhs.value").collect():
+        by_template.setdefault(r["template"], {}).setdefault(tuple(r["fixed"]), []).append((r["rule_id"], r["value"]))
+    window, bound = params.stability_window, params.stability_threshold if params.stability_threshold is not None else -1.0
+
+    def bits(counts: dict[str, int], total: int) -> float:
+        return -sum(n / total * log2(n / total) for n in counts.values())
 
     def step(key: tuple, parts: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        seen, rc, ri, history = state.get if state.exists else (0, 0, 0, [])
-        history, out = list(history), []
+        asked = by_template[key[0]]
+        if state.exists:
+            now = json.loads(state.get[0])
+        else:
+            now = {"seen": 0, "values": [{} for _ in range(len(kinds[key[0]].fixed) + 1)], "rules": {}}
+            now["rules"] = {rule: [0, 0, []] for own_rules in asked.values() for rule, _ in own_rules}
+        out = []
         for part in parts:
-            for kind in part["class"]:
-                seen += 1
-                rc += kind == "consistent"
-                ri += kind == "inconsistent"
+            for fixed, observed in zip(part["fixed"], part["observed"]):
+                now["seen"] += 1
+                for counts, value in zip(now["values"], (*fixed, observed)):
+                    value = MISSING if value is None else value
+                    counts[value] = counts.get(value, 0) + 1
+                for rule, wanted in asked.get(tuple(fixed), ()):
+                    now["rules"][rule][observed != wanted] += 1
+                seen = now["seen"]
                 if seen % params.check_every == 0:
-                    rv = seen - rc - ri
-                    support = rc / (rc + rv) if rc + rv else 0.0
-                    history = [*history, support][-window:]
-                    mean = sum(history) / len(history)
-                    spread = (sum((h - mean) ** 2 for h in history) / len(history)) ** 0.5
-                    cv = spread / mean if mean > 0 else float("inf")
-                    stable = len(history) == window and cv <= bound
-                    out.append((key[0], seen, rc, ri, rv, support, cv, stable))
-        state.update((seen, rc, ri, history))
+                    certainty = sum(bits(c, seen) for c in now["values"])
+                    for rule, about in now["rules"].items():
+                        rc, ri, history = about
+                        rv = seen - rc - ri
+                        support = rc / (rc + rv) if rc + rv else 0.0
+                        about[2] = history = [*history, support * certainty][-window:]
+                        mean = sum(history) / len(history)
+                        spread = (sum((h - mean) ** 2 for h in history) / len(history)) ** 0.5
+                        cv = spread / mean if mean > 0 else float("inf")
+                        out.append((rule, seen, rc, ri, rv, support, history[-1], cv, len(history) == window and cv <= bound))
+        state.update((json.dumps(now),))
         yield pd.DataFrame(out, columns=[c.split(" ")[0] for c in COUNTERS.split(", ")])
 
-    return classes.groupBy("rule_id").applyInPandasWithState(
-        step, COUNTERS, _STATE, "append", GroupStateTimeout.NoTimeout
-    )
+    rows = laid_out(stream, kinds, whole_only=False).select("template", "fixed", "observed")
+    return rows.groupBy("template").applyInPandasWithState(step, COUNTERS, _STATE, "append", GroupStateTimeout.NoTimeout)

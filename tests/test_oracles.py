@@ -8,8 +8,8 @@ from condrules import registry
 
 duckdb = pytest.importorskip("duckdb")
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-#: Whole discoveries take long; the main one is run by test_discovery.
-LONG = {k for k in registry.queries() if k.startswith("discover_")}
+#: Variants of the whole discovery on the widest or longest relations; ``test_entry`` runs the main one.
+LONG = {f"discover_{k}" for k in ("main", "nostable", "live_conviction", "literal_generalization", "waves", "wide41", "wide102_combinations")}
 
 
 @pytest.fixture(scope="module")

@@ -5,9 +5,10 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
+from condrules import registry
 from condrules.operators import alternatives, filtering, generalize, lattice, stats
-from condrules.operators.detect import apply_repairs, detect, suggest_repairs
-from condrules.params import PRESETS, for_rate
+from condrules.operators.detect import apply_repairs, class_counts, detect, suggest_repairs
+from condrules.params import PRESETS
 from condrules.plans import catalog, evaluate, export
 from condrules.plans.discover import discover
 from condrules.queries import surface
@@ -64,7 +65,8 @@ def test_injection(spark, sf):
     assert 0.25 < len(rows) / (4 * rel.count()) < 0.35
     assert dirty.count() == rel.count() and dirty.columns == rel.columns
     one = rel.select("row_id", F.lit("only").alias("a"))
-    assert evaluate.corrupted_cells(one, 0.9).count() == 0
+    same, none = evaluate.inject_inconsistencies(one, 0.9)
+    assert none.count() == 0 and same.count() == one.count()
 
 
 def test_repairs_bring_values_back(spark, sf):
@@ -82,24 +84,41 @@ def test_folds_and_t(spark, sf):
     assert evaluate.paired_t(flat, "a", "b").first()["t"] is None
 
 
-def test_cross_validation_favours_refinement(spark, sf):
-    rel = W.flat12(spark, sf).cache()
-    params = for_rate("smoke", 0.2).but(min_strength=0.05, conviction_counts="adjusted", noise=0.2)
+def test_ten_folds_and_their_tests(spark, sf):
+    folds = registry.queries()["experiment_accuracy"](spark, sf).collect()
+    methods = {r["method"] for r in folds}
+    assert methods == {"main", "main, live counters", "no early stop", "level-wise"}
+    assert all(sum(r["method"] == m for r in folds) == 10 for m in methods)
+    tested = registry.queries()["experiment_significance"](spark, sf).collect()
+    assert len(tested) == 4 and all(r["n"] == 10 for r in tested)
 
-    def main(train):
-        found = discover(train, params)
-        return found.rules, found.n_combinations - found.n_kept
 
-    def level_wise(train):
-        return lattice.lattice_discover(train, 0.03, 5.0, 0.05, 2), 0
+def test_tool_flow(spark, sf):
+    rows = registry.queries()["tool_flow"](spark, sf).collect()
+    assert rows and all("SELECT" in r["statement"] and r["accepted"] == len(rows) for r in rows)
 
-    rows = {r[0]: r for r in evaluate.cross_validate(rel, {"main": main, "lattice": level_wise}, 0.2, used=1)}
-    assert rows["main"][4] > rows["lattice"][4]
-    assert rows["main"][6] > 0.95 * 495
+
+def test_streamed_counters_equal_batch(spark, tmp_path):
+    draw = random.Random(3)
+    rows = [(i, draw.choice("ab"), draw.choice("xy") if draw.random() < 0.5 else None) for i in range(400)]
+    schema = "row_id long, a string, b string"
+    rules = rule(spark, ({"a": "a"}, ("b", "x")), ({"a": "b"}, ("b", "y")), ({"b": "x"}, ("a", "a")))
+    stream = _stream(spark, [rows[i : i + 100] for i in range(0, 400, 100)], schema, f"{tmp_path}/in")
+    out = monitor.stateful_counters(stream, rules, PRESETS["smoke"].but(check_every=200, stability_window=2, stability_threshold=0.5))
+    out.writeStream.format("memory").queryName("counted").outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    last = {r["rule_id"]: r for r in spark.table("counted").where("rows_seen = 400").collect()}
+    rel = spark.createDataFrame(rows, schema)
+    want = {(r["rule_id"], r["class"]): r["n"] for r in class_counts(rel, rules).collect()}
+    values = {r["attr"]: r["bits"] for r in stats.attribute_entropy(stats.value_counts(rel)).collect()}
+    for k, r in last.items():
+        assert (r["rc"], r["ri"], r["rv"]) == tuple(want[k, c] for c in ("consistent", "inconsistent", "irrelevant"))
+        assert r["score"] == pytest.approx(r["support"] * (values["a"] + values["b"]))
+        assert r["stable"]
+    assert len(last) == 3
 
 
 @pytest.mark.parametrize("size", ["sf0.001", "sf0.1"])
-@pytest.mark.parametrize("name", ["main", "nostable", "raw_conviction", "literal_generalization", "waves"])
+@pytest.mark.parametrize("name", ["main", "nostable", "live_conviction", "literal_generalization", "waves"])
 def test_checkpoints_do_not_follow_size(spark, sf, monkeypatch, name, size):
     seen = []
 
@@ -173,6 +192,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
     query.awaitTermination()
     counts = {r["start"].hour: r["n"] for r in spark.table("late").collect()}
     assert counts.get(10) == 1 and counts.get(15) == 2
+    assert monitor.dropped_late(query) == 1
 
 
 def test_incremental_discovery_equals_batch(spark, tmp_path):
