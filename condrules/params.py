@@ -57,6 +57,8 @@ PRESETS = {
     "grants": DiscoveryParams(min_support=0.05, check_every=200),
     "manifest": DiscoveryParams(min_support=0.02, check_every=1000),
     "operations": DiscoveryParams(min_support=0.03, check_every=2000),
+    # the given tables' narrow relation has few values in an attribute, so its strengths are low under noise
+    "operations_weak": DiscoveryParams(min_support=0.03, check_every=2000, min_strength=0.05),
     "smoke": DiscoveryParams(min_support=0.03, check_every=200),
     "worked_example": DiscoveryParams(min_support=0.20, check_every=8),
     "clean": DiscoveryParams(min_support=0.03, check_every=2000, max_inconsistency=0.01, conviction_counts="raw"),

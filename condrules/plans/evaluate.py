@@ -134,11 +134,11 @@ def cv_summary(folds: DataFrame) -> DataFrame:
 
 
 def paired_t(pairs: DataFrame, a: str, b: str, by: list[str] = ()) -> DataFrame:
-    """Paired t statistic of ``a - b`` and whether it is significant with ten pairs."""
+    """Paired t statistic of ``a - b``, and whether it is significant; null without just ten pairs."""
     d = F.col(a) - F.col(b)
     stats = pairs.groupBy(*by).agg(F.avg(d).alias("mean"), F.stddev_samp(d).alias("sd"), F.count(d).alias("n"))
     t = F.when(F.col("sd") > 0, F.col("mean") / (F.col("sd") / F.sqrt("n")))
-    return stats.select(*by, "n", F.round("mean", 6).alias("mean"), F.round(t, 6).alias("t"), (F.abs(t) > T_CRITICAL_9).alias("significant"))
+    return stats.select(*by, "n", F.round("mean", 6).alias("mean"), F.round(t, 6).alias("t"), F.when(F.col("n") == 10, F.abs(t) > T_CRITICAL_9).alias("significant"))
 
 
 #: A method of one training relation: name -> (rules, combinations pruned, seconds).

@@ -27,6 +27,7 @@ WORKLOADS: dict[str, tuple[Callable[[SparkSession, str], DataFrame], str]] = {
     "grants": (lambda spark, d: W.wide41(spark, d, 2916), "grants"),
     "manifest": (lambda spark, d: W.wide102(spark, d, 21182), "manifest"),
     "operations": (W.flat12, "operations"),
+    "operations_weak": (W.flat12, "operations_weak"),
 }
 
 
