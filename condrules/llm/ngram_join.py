@@ -16,7 +16,11 @@ How the work is laid out:
    handed on once, with its count.
 2. *Frequencies.*  A bucket counts its tokens over all chunks and answers each
    chunk with the tokens that at least two documents have.  Only those can be
-   shared, so tokens of one document end here.
+   shared, so tokens of one document end here.  Where the input asks for more
+   than ``FANOUT`` ranges, blocks go there in two passes: tasks merge the blocks
+   of many chunks for one wide range before they cut it, count common tokens
+   anew, and take the answers apart again, so blocks keep their size and their
+   number grows as the input does.
 3. *Survivors.*  A chunk puts the answers together.  A document of which less
    than 80 % of the tokens occur elsewhere has no partner; the others keep their
    shared tokens, ordered by frequency, and are written to the shared folder.
@@ -44,6 +48,7 @@ empty result; other columns are ignored by ``components_of``.
 from __future__ import annotations
 
 import hashlib
+import math
 import struct
 from collections.abc import Iterator
 
@@ -70,6 +75,10 @@ COMMON = 64
 #: Input bytes for each token range.
 RANGE_BYTES = 4 << 20
 MIN_RANGES = 256
+#: Most ranges that a block is cut into at once.
+FANOUT = 8192
+#: Input bytes behind one merged block of the first of two passes.
+MERGE_BYTES = 16 << 20
 #: Members and tokens of one block of a cluster.
 BLOCK_DOCS = 384
 BLOCK_TOKENS = 2_000_000
@@ -162,7 +171,7 @@ def _unpack_sorted(block: bytes) -> list[np.ndarray]:
 
 # ---- steps 1 to 3 -----------------------------------------------------------
 
-_TOKENS, _CHUNK = 0, 1
+_TOKENS, _CHUNK, _CELL = 0, 1, 2
 _WIRE = "bucket int, chunk long, kind int, block binary"
 
 
@@ -193,14 +202,14 @@ class _Chunk:
         else:
             self.place.append(-1)
 
-    def rows(self, number: int, n_ranges: int) -> pa.RecordBatch:
+    def rows(self, number: int, n_ranges: int, common_from: int) -> pa.RecordBatch:
         flat = np.concatenate([_EMPTY, *self.sets])
         owner = np.repeat(np.arange(len(self.sets), dtype=_U), np.array([len(x) for x in self.sets], np.int64))
         keys = np.sort((flat >> _U(16) << _U(16)) | owner)
         token, owner = keys >> _U(16), (keys & _U(0xFFFF)).astype(np.uint16)
         new = np.flatnonzero(np.diff(token, prepend=~_U(0)))
         runs = np.diff(new, append=len(token))
-        often = runs >= COMMON
+        often = runs >= common_from
         is_common = np.repeat(often, runs)
         common, counts = token[new][often], runs[often].astype(np.uint32)
         common_owner = owner[is_common]
@@ -245,10 +254,10 @@ def _chunker(n_ranges: int):
                 for doc_id, tokens in zip(part.column(0).to_pylist(), shingle_sets(part.column(1))):
                     chunk.add(doc_id, tokens)
                     if chunk.tokens >= CHUNK_TOKENS or len(chunk.ids) >= CHUNK_DOCS:
-                        yield chunk.rows(base + made, n_ranges)
+                        yield chunk.rows(base + made, n_ranges, COMMON)
                         made, chunk = made + 1, _Chunk()
         if chunk.ids:
-            yield chunk.rows(base + made, n_ranges)
+            yield chunk.rows(base + made, n_ranges, COMMON)
 
     return run
 
@@ -261,7 +270,7 @@ def _frequencies(group: pa.Table) -> pa.Table:
     chunks, kinds, out = [], [], []
     asked = []
     for chunk, kind, block in zip(*(group.column(c).to_pylist() for c in ("chunk", "kind", "block"))):
-        if kind == _CHUNK:
+        if kind != _TOKENS:
             chunks.append(chunk)
             kinds.append(kind)
             out.append(block)
@@ -292,6 +301,112 @@ def _frequencies(group: pa.Table) -> pa.Table:
     return pa.table([chunks, kinds, out], schema=_ANSWER)
 
 
+def _merger(n_wide: int, n_narrow: int, n_groups: int):
+    """Blocks of many chunks for one wide range, as one block for each narrow range.
+
+    Merged blocks name a token's place by ``index of the chunk << 16 | owner``.
+    What the way back needs, the chunks and the places of common tokens, follows
+    the blocks in one ``_CELL`` row.
+    """
+
+    def run(key: tuple, group: pa.Table) -> pa.Table:
+        wide, cell = key[0].as_py(), key[0].as_py() * n_groups + key[1].as_py()
+        first, last = (wide << 32) // n_wide, ((wide + 1) << 32) // n_wide
+        buckets, kinds, blocks, parts = [], [], [], []
+        home = wide * n_narrow + key[1].as_py() % n_narrow
+        for chunk, kind, block in zip(*(group.column(c).to_pylist() for c in ("chunk", "kind", "block"))):
+            if kind == _CHUNK:
+                buckets.append(home)
+                kinds.append(_CHUNK)
+                blocks.append(struct.pack("<q", chunk) + block)
+            else:
+                parts.append((chunk, block))
+        parts.sort()
+        token, tag = [_EMPTY], [np.empty(0, np.uint32)]
+        heavy, weight, heavy_of = [_EMPTY], [np.empty(0, np.int64)], [np.empty(0, np.uint32)]
+        for i, (_, block) in enumerate(parts):
+            light, common = _part(block)
+            t, owner = _unpack_sorted(light)
+            token.append(t)
+            tag.append(owner.astype(np.uint32) | np.uint32(i << 16))
+            t, counts = _unpack(common)
+            heavy.append(t)
+            weight.append(counts.astype(np.int64))
+            heavy_of.append(np.full(len(t), i, np.uint32))
+        token, tag, heavy, weight, heavy_of = (np.concatenate(x) for x in (token, tag, heavy, weight, heavy_of))
+        order = np.lexsort((tag, token))
+        token, tag = token[order], tag[order]
+        new = np.flatnonzero(np.diff(token, prepend=~_U(0)))
+        runs = np.diff(new, append=len(token))
+        often = (runs >= COMMON) | np.isin(token[new], heavy)
+        much = np.unique(np.concatenate([token[new][often], heavy]))
+        counts = np.zeros(len(much), np.int64)
+        counts[np.searchsorted(much, token[new][often])] = runs[often]
+        np.add.at(counts, np.searchsorted(much, heavy), weight)
+        counts = np.minimum(counts, 0xFFFFFFFF).astype(np.uint32)
+        stays = np.repeat(often, runs)
+        about = _pack(np.array([c for c, _ in parts], np.int64), token[stays], tag[stays], heavy, heavy_of)
+        buckets.append(home)
+        kinds.append(_CELL)
+        blocks.append(about)
+        token, tag = token[~stays], tag[~stays]
+        cuts = np.array([first + (last - first) * f // n_narrow for f in range(1, n_narrow)], _U)
+        at = [0, *np.searchsorted(token >> _U(16), cuts), len(token)]
+        of_much = [0, *np.searchsorted(much >> _U(16), cuts), len(much)]
+        for f in range(n_narrow):
+            i, j, k, m = at[f], at[f + 1], of_much[f], of_much[f + 1]
+            if i < j or k < m:
+                buckets.append(wide * n_narrow + f)
+                kinds.append(_TOKENS)
+                blocks.append(_join(_pack_sorted(token[i:j], tag[i:j]), _pack(much[k:m], counts[k:m])))
+        return pa.table(
+            [pa.array(buckets, pa.int32()), pa.array([cell] * len(buckets), pa.int64()), pa.array(kinds, pa.int32()), pa.array(blocks, pa.binary())],
+            names=["bucket", "chunk", "kind", "block"],
+        )
+
+    return run
+
+
+def _taken_apart(group: pa.Table) -> pa.Table:
+    """The answers to a merged block, as answers to each of its chunks."""
+    chunks, kinds, out = [], [], []
+    token, tag, df = [_EMPTY], [np.empty(0, np.uint32)], [np.empty(0, np.uint32)]
+    much, much_df, about = [_EMPTY], [np.empty(0, np.uint32)], None
+    for kind, block in zip(group.column("kind").to_pylist(), group.column("block").to_pylist()):
+        if kind == _CHUNK:
+            chunks.append(struct.unpack_from("<q", block)[0])
+            kinds.append(kind)
+            out.append(block[8:])
+        elif kind == _CELL:
+            about = _unpack(block)
+        else:
+            light, common = _part(block)
+            for into, x in zip((token, tag, df), _unpack_sorted(light)):
+                into.append(x)
+            for into, x in zip((much, much_df), _unpack(common)):
+                into.append(x)
+    names, kept, kept_tag, heavy, heavy_of = about
+    much, much_df = np.concatenate(much), np.concatenate(much_df)
+    order = np.argsort(much)
+    much, much_df = much[order], much_df[order]
+    token = np.concatenate([*token, kept])
+    tag = np.concatenate([*tag, kept_tag])
+    df = np.concatenate([*df, much_df[np.searchsorted(much, kept)]])
+    order = np.lexsort((token, tag >> np.uint32(16)))
+    token, tag, df = token[order], tag[order], df[order]
+    ends = np.searchsorted(tag >> np.uint32(16), np.arange(len(names) + 1))
+    of_heavy = np.searchsorted(heavy_of, np.arange(len(names) + 1))
+    heavy_df = much_df[np.searchsorted(much, heavy)]
+    for i, name in enumerate(names.tolist()):
+        a, b, k, m = ends[i], ends[i + 1], of_heavy[i], of_heavy[i + 1]
+        if a < b or k < m:
+            chunks.append(name)
+            kinds.append(_TOKENS)
+            owner = (tag[a:b] & np.uint32(0xFFFF)).astype(np.uint16)
+            out.append(_join(_pack_sorted(token[a:b], owner, df[a:b]), _pack(heavy[k:m], heavy_df[k:m])))
+    return pa.table([chunks, kinds, out], schema=_ANSWER)
+
+
 _SETS = pa.schema(
     [("doc_id", pa.int64()), ("n", pa.int64()), ("digest", pa.binary()), ("tokens", pa.binary()), ("dfs", pa.binary())]
 )
@@ -336,9 +451,21 @@ def _survivors(group: pa.Table) -> pa.Table:
 def shingle_table(docs: DataFrame) -> DataFrame:
     """``doc_id, n, digest, tokens, dfs``; tokens only of possible partners."""
     texts = repeatable(doc_text(docs).withColumn("doc_id", F.coalesce("doc_id", F.lit(_NO_ID))), "texts")
-    n_ranges = max(MIN_RANGES, text_bytes(docs) // RANGE_BYTES)
-    asked = texts.mapInArrow(trimmed(_chunker(n_ranges)), _WIRE)
-    answered = asked.groupBy("bucket").applyInArrow(_frequencies, "chunk long, kind int, block binary")
+    size = text_bytes(docs)
+    n_ranges = max(MIN_RANGES, size // RANGE_BYTES)
+    answer = "chunk long, kind int, block binary"
+    if n_ranges <= FANOUT:
+        asked = texts.mapInArrow(trimmed(_chunker(n_ranges)), _WIRE)
+        answered = asked.groupBy("bucket").applyInArrow(_frequencies, answer)
+    else:
+        n_wide = math.isqrt(n_ranges - 1) + 1
+        n_narrow = -(-n_ranges // n_wide)
+        n_groups = max(1, size // (MERGE_BYTES * n_wide))
+        asked = texts.mapInArrow(trimmed(_chunker(n_wide)), _WIRE)
+        group = F.pmod(F.xxhash64("chunk"), F.lit(n_groups)).alias("cell")
+        merged = asked.groupBy("bucket", group).applyInArrow(_merger(n_wide, n_narrow, n_groups), _WIRE)
+        answered = merged.groupBy("bucket").applyInArrow(_frequencies, answer)
+        answered = answered.groupBy("chunk").applyInArrow(_taken_apart, answer)
     return answered.groupBy("chunk").applyInArrow(
         _survivors, "doc_id long, n long, digest binary, tokens binary, dfs binary"
     )

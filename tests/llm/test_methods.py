@@ -230,7 +230,7 @@ def test_lexicon_is_walked_where_it_is_mapped():
 # ---- similarity join over chunks and blocks ----------------------------------
 
 
-@pytest.mark.parametrize("small", [{"CHUNK_TOKENS": 300}, {"CHUNK_DOCS": 7, "COMMON": 2}, {"BLOCK_DOCS": 5, "COMMON": 3}])
+@pytest.mark.parametrize("small", [{"CHUNK_TOKENS": 300}, {"CHUNK_DOCS": 7, "COMMON": 2}, {"BLOCK_DOCS": 5, "COMMON": 3}, {"FANOUT": 4, "MIN_RANGES": 30, "MERGE_BYTES": 500, "CHUNK_TOKENS": 300, "COMMON": 3}])
 def test_join_over_chunks_and_blocks(spark, monkeypatch, small):
     draw = random.Random(11)
     words = vocabulary(600, draw)
