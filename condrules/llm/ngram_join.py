@@ -228,7 +228,8 @@ class _Chunk:
             np.array(self.ids, np.int64), np.array(self.sizes, np.int64), np.array(self.place, np.int32),
             np.frombuffer(b"".join(self.digests), np.uint8), common, counts, common_owner,
         )
-        buckets.append(number % n_ranges)
+        part, nth = divmod(number, 1 << 32)
+        buckets.append((part * 97 + nth) % n_ranges)
         kinds.append(_CHUNK)
         blocks.append(documents)
         return pa.RecordBatch.from_arrays(

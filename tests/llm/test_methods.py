@@ -254,6 +254,17 @@ def test_join_over_chunks_and_blocks(spark, monkeypatch, small):
 # ---- shards -----------------------------------------------------------------
 
 
+def test_chunks_of_many_tasks_are_dealt_over_all_ranges():
+    homes = []
+    for task in range(200):
+        chunk = ngram_join._Chunk()
+        chunk.add(task, ngram_join.shingle_sets(pa.array(["one two three four five six"]))[0])
+        rows = chunk.rows(task << 32, 256, ngram_join.COMMON).to_pylist()
+        homes += [r["bucket"] for r in rows if r["kind"] == ngram_join._CHUNK]
+    assert len(homes) == 200
+    assert max(homes.count(b) for b in homes) == 1
+
+
 def test_shards_are_written_and_read_back(spark, tmp_path):
     docs = documents(spark, [f"text {i}" for i in range(50)] + [None, (None, "x")])
     path = f"file://{tmp_path}/shards"
