@@ -114,14 +114,23 @@ def materialise(df: DataFrame, tag: str) -> DataFrame:
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
 
+#: Nodes of a plan whose rows come in the same order whenever a task runs again.
+_STEADY = {"FileSourceScanExec", "ProjectExec", "FilterExec"}
+
+
+def _nodes(plan) -> Iterator[str]:
+    yield plan.getClass().getSimpleName()
+    children = plan.children()
+    for i in range(children.size()):
+        yield from _nodes(children.apply(i))
+
+
 def repeatable(df: DataFrame, tag: str) -> DataFrame:
     """``df`` if it is read from files with filters and expressions alone, else a written copy.
 
     A shuffled plan may deal its rows in another order when a task runs again.
     """
-    plan = df._jdf.queryExecution().sparkPlan().toString()
-    moved = ("Exchange", "Join", "Aggregate", "Window", "Sort", "Limit", "ExistingRDD", "InArrow", "InPandas", "Sample", "InMemory")
-    return materialise(df, tag) if any(word in plan for word in moved) else df
+    return df if _STEADY.issuperset(_nodes(df._jdf.queryExecution().sparkPlan())) else materialise(df, tag)
 
 
 def sliced(batch: pa.RecordBatch, column: int, most: int) -> Iterator[pa.RecordBatch]:

@@ -7,7 +7,7 @@ from itertools import groupby
 import pyarrow as pa
 import pytest
 
-from condrules.llm import bpe_batch, bpe_lexicon, decontam, html_blocks, line_dedup, ngram_join, pii, sharding
+from condrules.llm import bpe_batch, bpe_lexicon, common, decontam, html_blocks, line_dedup, ngram_join, pii, sharding
 from condrules.llm.bpe_rules import BpeRules, read_file
 from condrules.llm.queries import tokenizer_path
 from tests.llm.helpers import components, deleted_lines, documents
@@ -251,6 +251,17 @@ def test_join_over_chunks_and_blocks(spark, monkeypatch, small):
     assert got == components(dict(enumerate(texts, 1)))
 
 
+def test_only_inputs_that_may_change_are_written(spark, sf):
+    read = spark.read.parquet(f"{sf}/documents.parquet").where("doc_id % 2 = 0").select("doc_id", common.F.upper("text").alias("text"))
+    assert common.repeatable(read, "t") is read
+    held = read.where("doc_id > 0").cache()
+    for other in (read.repartition(3, "doc_id"), read.limit(5), read.distinct(), held.select("doc_id"), spark.range(3).toDF("doc_id"), read.join(read.select("doc_id"), "doc_id")):
+        written = common.repeatable(other, "t")
+        assert written is not other
+        assert written.count() == other.count()
+    held.unpersist()
+
+
 # ---- shards -----------------------------------------------------------------
 
 
