@@ -44,8 +44,28 @@ def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] |
     attrs = eligible(rel, params) if attrs is None else attrs
     if len(attrs) < params.combo_size:
         return rel.sparkSession.createDataFrame([], _DECIDED)
-    strength = stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs]))
-    listed = C.list_combinations(rel.sparkSession, attrs, params.combo_size)
+    return _decided(stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs])), attrs, params)
+
+
+def combinations_in_one_scan(rel: DataFrame, params: DiscoveryParams) -> DataFrame:
+    """``combinations_of`` a relation that is read once, and not written.
+
+    Values, eligible attributes and strengths all follow from the counts of all
+    pairs of values; so pairs of attributes that are not eligible are counted too.
+    """
+    attrs = stats.attributes(rel)
+    if len(attrs) < max(2, params.combo_size):
+        return combinations_of(rel, params)
+    both = settled(stats.pair_counts(rel))
+    values = settled(stats.values_of_pairs(both, attrs))
+    able = sorted(r["attr"] for r in stats.frequent_of(values, params.min_support).select("attr").distinct().collect())
+    if len(able) < params.combo_size:
+        return rel.sparkSession.createDataFrame([], _DECIDED)
+    return _decided(stats.strength_of(values, both), able, params)
+
+
+def _decided(strength: DataFrame, attrs: list[str], params: DiscoveryParams) -> DataFrame:
+    listed = C.list_combinations(strength.sparkSession, attrs, params.combo_size)
     scored = C.score_combinations(listed, strength, params.combo_size)
     if params.prune_by_strength:
         scored = C.prune_weak(scored, params.min_strength)

@@ -2,6 +2,7 @@
 
 import random
 
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -10,7 +11,7 @@ from condrules.operators import alternatives, filtering, generalize, lattice, st
 from condrules.operators.detect import apply_repairs, class_counts, detect, suggest_repairs
 from condrules.params import PRESETS
 from condrules.plans import catalog, evaluate, export
-from condrules.plans.discover import discover
+from condrules.plans.discover import combinations_in_one_scan, combinations_of, discover
 from condrules.queries import surface
 from condrules.queries.core import customers
 from condrules.registry import queries
@@ -211,3 +212,43 @@ def test_incremental_discovery_equals_batch(spark, tmp_path):
     stream.writeStream.foreachBatch(live).option("checkpointLocation", f"{tmp_path}/ck").trigger(availableNow=True).start().awaitTermination()
     pick = lambda df: {(r["rule_id"], r["state"], r["rows_seen"], tuple(r["counts"])) for r in df.collect()}
     assert live.version == 3 and pick(live.rules()) == pick(batch.refined)
+
+
+def test_tables_of_pairs_grow_with_a_task(spark, monkeypatch):
+    draw = random.Random(11)
+    names = "abcdefgh"
+    rows = [(i, *[draw.choice([None, "u", *map(str, range(1 + i // 200))]) for _ in names[1:]], str(i)) for i in range(900)]
+    rel = spark.createDataFrame(rows, "row_id long, " + ", ".join(f"{c} string" for c in names)).repartition(2)
+    plain = rel.select(F.inline(F.array(*[
+        F.struct(F.lit(a).alias("a"), F.lit(b).alias("b"), stats.symbol(a).alias("va"), stats.symbol(b).alias("vb")) for a, b in stats._pairs(list(names))
+    ]))).groupBy("a", "b", "va", "vb").count()
+    want = {tuple(r) for r in plain.collect()}
+    for together, table, tables in ((50, 1 << 16, 1 << 23), (64, 30, 1 << 23), (100, 200, 500)):
+        monkeypatch.setattr(stats, "_TOGETHER", together)
+        monkeypatch.setattr(stats, "_TABLE", table)
+        monkeypatch.setattr(stats, "_TABLES", tables)
+        held = stats._Tables(stats._pairs(list(names)), list(names))
+        part = pa.table({c: [r[k + 1] or "none" for r in rows] for k, c in enumerate(names)}).to_batches(max_chunksize=together)
+        got = [x for b in part for x in held.add([c.of(b.column(k)) for k, c in enumerate(held.codes)])] + list(held.rest())
+        counted = {}
+        for b in got:
+            for a, c, x, y, n in zip(*(col.to_pylist() for col in b.columns)):
+                counted[a, c, x.replace("none", "∅"), y.replace("none", "∅")] = counted.get((a, c, x.replace("none", "∅"), y.replace("none", "∅")), 0) + n
+        assert {(*k, n) for k, n in counted.items()} == want
+    monkeypatch.undo()
+    both = stats.pair_counts(rel).cache()
+    assert {tuple(r) for r in both.collect()} == want
+    assert {tuple(r) for r in stats.values_of_pairs(both, list(names)).collect()} == {tuple(r) for r in stats.value_counts(rel).collect()}
+
+
+def test_wide_combinations_read_the_relation_once(spark, sf, monkeypatch):
+    rel = W.wide41(spark, sf, 400)
+    params = PRESETS["grants"]
+    want = combinations_of(rel, params).orderBy("rank").collect()
+    monkeypatch.setattr(surface, "settled", lambda df: pytest.fail("the relation is written"))
+    got = surface._pruned(spark, rel, "grants").first()
+    assert (got["strong"], got["kept"]) == (len(want), sum(r["decision"] == "kept" for r in want))
+    own = combinations_in_one_scan(rel, params).orderBy("rank").collect()
+    known = {tuple(r["attrs"]): r for r in want}
+    assert len(own) == len(known) and all(r["decision"] == known[tuple(r["attrs"])]["decision"] for r in own)
+    assert all(r["strength"] == pytest.approx(known[tuple(r["attrs"])]["strength"], abs=1e-11) for r in own)
