@@ -252,3 +252,17 @@ def test_wide_combinations_read_the_relation_once(spark, sf, monkeypatch):
     known = {tuple(r["attrs"]): r for r in want}
     assert len(own) == len(known) and all(r["decision"] == known[tuple(r["attrs"])]["decision"] for r in own)
     assert all(r["strength"] == pytest.approx(known[tuple(r["attrs"])]["strength"], abs=1e-11) for r in own)
+
+
+def _given(spark, sf, path, **changed):
+    """A folder of the rule engine's tables, some of them changed."""
+    for name in ("region", "nation", "customer", "supplier", "part", "orders", "lineitem"):
+        df = spark.read.parquet(f"{sf}/{name}.parquet")
+        changed.get(name, lambda x: x)(df).write.parquet(f"{path}/{name}.parquet")
+    return str(path)
+
+
+def test_combinations_are_of_attributes_with_values(spark, sf, tmp_path):
+    listed = queries()["combinations_4"]
+    assert listed(spark, _given(spark, sf, tmp_path / "none", lineitem=lambda x: x.limit(0))).count() == 0
+    assert listed(spark, _given(spark, sf, tmp_path / "few", lineitem=lambda x: x.limit(5))).count() == 495
