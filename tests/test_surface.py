@@ -266,3 +266,36 @@ def test_combinations_are_of_attributes_with_values(spark, sf, tmp_path):
     listed = queries()["combinations_4"]
     assert listed(spark, _given(spark, sf, tmp_path / "none", lineitem=lambda x: x.limit(0))).count() == 0
     assert listed(spark, _given(spark, sf, tmp_path / "few", lineitem=lambda x: x.limit(5))).count() == 495
+
+
+def test_fold_summaries_follow_the_table(spark, sf, tmp_path):
+    other = _given(spark, sf, tmp_path, customer=lambda x: x.where("c_custkey % 3 > 0"))
+    for name in ("cv_summary", "paired_t_stat"):
+        assert any("customer" in f for f in queries()[name](spark, sf).inputFiles())
+        assert sorted(queries()[name](spark, sf).collect()) != sorted(queries()[name](spark, other).collect())
+
+
+def test_majority_folds_row_by_row(spark, sf):
+    rel = customers(spark, sf)
+    dirty, truth = evaluate.inject_inconsistencies(rel, 0.3)
+    wrong = {(r["row_id"], r["attr"]) for r in truth.collect()}
+    rows = evaluate.with_folds(dirty).collect()
+    for got in evaluate.majority_folds(rel, ["nation", "nationkey"], "region", 0.3).collect():
+        m, f, seen = got["method"], got["fold"], {}
+        for r in rows:
+            if r["fold"] != f:
+                seen.setdefault(r[m], []).append(r["region"])
+        rules = {x: max(set(ys), key=ys.count) for x, ys in seen.items() if 2 * max(map(ys.count, ys)) > len(ys)}
+        test = [r for r in rows if r["fold"] == f]
+        found = [r["row_id"] for r in test if r[m] in rules and r["region"] != rules[r[m]]]
+        hits = sum((k, "region") in wrong for k in found)
+        injected = sum((r["row_id"], a) in wrong for r in test for a in ("nation", "nationkey", "region", "segment"))
+        assert got["precision"] == (pytest.approx(hits / len(found)) if found else None)
+        assert got["recall"] == pytest.approx(hits / injected)
+        assert (got["n_rules"], got["pruned"]) == (len(rules), sum(len(set(ys)) for ys in seen.values()) - len(rules))
+
+
+def test_summary_of_made_up_folds(spark):
+    rows = [("m", 0.1, f, 0.5 + f / 100, 0.25, 10.0 + f, 490, 20) for f in range(10)]
+    (got,) = evaluate.cv_summary(spark.createDataFrame(rows, evaluate.FOLD)).collect()
+    assert (got["precision"], got["recall"], got["seconds"], got["pruned"], got["folds"]) == (0.545, 0.25, 14.5, 490.0, 10)
