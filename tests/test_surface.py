@@ -299,3 +299,17 @@ def test_summary_of_made_up_folds(spark):
     rows = [("m", 0.1, f, 0.5 + f / 100, 0.25, 10.0 + f, 490, 20) for f in range(10)]
     (got,) = evaluate.cv_summary(spark.createDataFrame(rows, evaluate.FOLD)).collect()
     assert (got["precision"], got["recall"], got["seconds"], got["pruned"], got["folds"]) == (0.545, 0.25, 14.5, 490.0, 10)
+
+
+def test_folds_are_run_for_each_query(spark, sf, monkeypatch):
+    seen = []
+
+    def run(rel, methods, rate):
+        seen.append(rel.count())
+        return [(m, rate, f, 0.5, 0.5, float(len(seen)), 1, 1) for m in ("main", "level-wise", "no early stop") for f in range(10)]
+
+    monkeypatch.setattr(evaluate, "cross_validate", run)
+    every = ["experiment_accuracy", "experiment_runtime", "experiment_pruned", "experiment_significance"]
+    for name in every:
+        assert queries()[name](spark, sf).count() > 0
+    assert seen == [customers(spark, sf).count()] * len(every)
