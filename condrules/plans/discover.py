@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import time
+from collections.abc import Iterator
+from contextlib import contextmanager
 from dataclasses import dataclass, replace
 from math import prod
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from condrules.functions import checks
@@ -47,6 +49,21 @@ def combinations_of(rel: DataFrame, params: DiscoveryParams, attrs: list[str] |
     return _decided(stats.pair_strength(rel.select(stats.ROW, *[F.col(f"`{a}`") for a in attrs])), attrs, params)
 
 
+@contextmanager
+def _compilable(spark: SparkSession) -> Iterator[None]:
+    """Within it, Spark makes no methods larger than the JVM compiles (8000 bytes).
+
+    The stage that builds a relation of very many columns is one such method.
+    """
+    key = "spark.sql.codegen.hugeMethodLimit"
+    before = spark.conf.get(key)
+    spark.conf.set(key, min(int(before), 8000))
+    try:
+        yield
+    finally:
+        spark.conf.set(key, before)
+
+
 def combinations_in_one_scan(rel: DataFrame, params: DiscoveryParams) -> DataFrame:
     """``combinations_of`` a relation that is read once, and not written.
 
@@ -56,7 +73,8 @@ def combinations_in_one_scan(rel: DataFrame, params: DiscoveryParams) -> DataFra
     attrs = stats.attributes(rel)
     if len(attrs) < max(2, params.combo_size):
         return combinations_of(rel, params)
-    both = settled(stats.pair_counts(rel))
+    with _compilable(rel.sparkSession):
+        both = settled(stats.pair_counts(rel))
     values = settled(stats.values_of_pairs(both, attrs))
     able = sorted(r["attr"] for r in stats.frequent_of(values, params.min_support).select("attr").distinct().collect())
     if len(able) < params.combo_size:

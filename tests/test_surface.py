@@ -313,3 +313,13 @@ def test_folds_are_run_for_each_query(spark, sf, monkeypatch):
     for name in every:
         assert queries()[name](spark, sf).count() > 0
     assert seen == [customers(spark, sf).count()] * len(every)
+
+
+def test_wide_scans_are_compiled_in_small_methods(spark, sf, monkeypatch):
+    key, seen = "spark.sql.codegen.hugeMethodLimit", []
+    before = spark.conf.get(key)
+    count = stats.pair_counts
+    monkeypatch.setattr(stats, "pair_counts", lambda rel: (seen.append(int(spark.conf.get(key))), count(rel))[1])
+    rel = spark.createDataFrame([(i, *["u", "v"] * 2) for i in range(20)], "row_id long, a string, b string, c string, d string")
+    assert combinations_in_one_scan(rel, PRESETS["smoke"]).count() == 0
+    assert seen == [8000] and spark.conf.get(key) == before
